@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import os
 import tempfile
 import uuid
@@ -58,6 +59,12 @@ def drop_written(*frames: DataFrame) -> None:
             at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of steps whose results are written."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def ship_code(spark: SparkSession) -> None:
     """Let workers import this package from where the driver did."""
     root = str(Path(__file__).resolve().parents[2])

@@ -60,6 +60,13 @@ FROM h JOIN n ON h.source IS NOT DISTINCT FROM n.source LEFT JOIN edge ON h.sour
 """
 
 
+def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .substring import dedup
+
+    out = dedup(table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .token_counts import token_counts
 
@@ -81,12 +88,21 @@ def op5_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan(table(spark, sf_dir, "documents")).drop("expressions")
 
 
+def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .jaccard import jaccard_groups
+
+    out = jaccard_groups(table(spark, sf_dir, "documents"), size=3, percent=90)
+    return out.select(F.col("doc").alias("doc_id"), "n_shingles", "component_id")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_mix": op1_mix,
+        "op2_substring_dedup": op2_substring_dedup,
         "op3_token_counts": op3_token_counts,
         "op4_language_id": op4_language_id,
         "op5_licenses": op5_licenses,
+        "op9_jaccard_join": op9_jaccard_join,
     }
 
 
