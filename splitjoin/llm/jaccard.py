@@ -33,6 +33,7 @@ from pyspark.sql import functions as F
 from .bytewords import Words, gram_hashes, mix64, pieces
 from .common import drop_written, release, ship_code, written
 from .components import components
+from .grouped import groups, tiled
 
 GROUPS = 64
 LEAF = 32
@@ -222,37 +223,6 @@ def _vectors(texts: DataFrame, size: int) -> DataFrame:
     return texts.mapInArrow(run, "node long, n long, vector binary")
 
 
-def _tiles(rows: DataFrame, tiles) -> DataFrame:
-    """Rows of a group that is cut into ``tiles`` parts, each row sent to every pair of parts with its own."""
-    rows = rows.withColumn("tiles", tiles.cast("int")).withColumn("part", F.pmod(F.xxhash64("node"), F.col("tiles")).cast("int"))
-    rows = rows.withColumn("other", F.explode(F.expr("sequence(0, tiles - 1)")))
-    return rows.withColumn("tile", F.least("part", "other") * F.col("tiles") + F.greatest("part", "other")).drop("other")
-
-
-def _groups(batches, keys: int) -> Iterator[pa.Table]:
-    """Consecutive rows with equal first ``keys`` columns, from sorted batches."""
-    held: list[pa.RecordBatch] = []
-    last = None
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        cols = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(keys)]
-        new = np.zeros(batch.num_rows, bool)
-        for c in cols:
-            new[1:] |= c[1:] != c[:-1]
-        new[0] = last is None or any(c[0] != v for c, v in zip(cols, last, strict=True))
-        cuts = np.append(np.flatnonzero(new), batch.num_rows)
-        if cuts[0] > 0:
-            held.append(batch.slice(0, int(cuts[0])))
-        for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-            if held:
-                yield pa.Table.from_batches(held)
-            held = [batch.slice(a, b - a)]
-        last = [c[-1] for c in cols]
-    if held:
-        yield pa.Table.from_batches(held)
-
-
 class _Links:
     """Collects links and hands them out in batches."""
 
@@ -270,7 +240,7 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
 
     def run(batches):
         out = _Links()
-        for group in _groups(batches, 2):
+        for group in groups(batches, 2):
             nodes = group.column("node").to_numpy()
             if len(nodes) > 1:
                 points = np.frombuffer(b"".join(group.column("vector").to_pylist()), np.int32).reshape(len(nodes), -1)
@@ -283,7 +253,7 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
             yield from out.batch(4096)
         yield from out.batch()
 
-    tiled = _tiles(met, F.ceil(F.col("members") / TILE_SETS))
+    tiled = tiled(met, F.ceil(F.col("members") / TILE_SETS))
     sorted_rows = tiled.select("key", "tile", "node", "n", "vector").repartition("key", "tile").sortWithinPartitions("key", "tile", "node")
     return sorted_rows.mapInArrow(run, "a long, b long")
 
@@ -293,7 +263,7 @@ def _verified(texts: DataFrame, size: int, percent: int) -> DataFrame:
 
     def run(batches):
         out = _Links()
-        for group in _groups(batches, 2):
+        for group in groups(batches, 2):
             nodes = group.column("node").to_numpy()
             if len(nodes) > 1:
                 sets = [u for _, u in sets_of(group.column("text").cast(pa.large_binary()).to_pylist(), size)]
@@ -360,7 +330,7 @@ def jaccard_groups(docs: DataFrame, size: int = 5, percent: int = 80, id_col: st
         F.greatest(F.ceil(F.count(F.lit(1)) / TILE_SETS), F.ceil(F.sum("bytes") / TILE_BYTES)).alias("wide")
     )
     maybe = maybe.join(width, "component", "inner").join(picks, "node", "inner")
-    candidates = _tiles(texts_of(maybe.select("doc", "row", "node", "component", "wide"), "component", "wide"), F.col("wide"))
+    candidates = tiled(texts_of(maybe.select("doc", "row", "node", "component", "wide"), "component", "wide"), F.col("wide"))
     links = written(_verified(candidates, size, percent), "verified")
     release(spark)
     linked = written(components(links), "linked").withColumnRenamed("id", "node")
