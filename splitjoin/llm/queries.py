@@ -94,6 +94,12 @@ def op7_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings"))
 
 
+def op8_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .scoring import score_texts
+
+    return score_texts(table(spark, sf_dir, "documents"), F.coalesce(_bucket(10) == 0, F.lit(False)))
+
+
 def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .jaccard import jaccard_groups
 
@@ -115,6 +121,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_language_id": op4_language_id,
         "op5_licenses": op5_licenses,
         "op7_embedding_dedup": op7_embedding_dedup,
+        "op8_score": op8_score,
         "op9_jaccard_join": op9_jaccard_join,
         "op10_nearest": op10_nearest,
     }
