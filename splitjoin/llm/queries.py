@@ -88,6 +88,12 @@ def op5_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan(table(spark, sf_dir, "documents")).drop("expressions")
 
 
+def op6_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .sentencepieces import encoding_report
+
+    return encoding_report(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 def op7_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .embedding_dedup import near_duplicates
 
@@ -120,6 +126,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_token_counts": op3_token_counts,
         "op4_language_id": op4_language_id,
         "op5_licenses": op5_licenses,
+        "op6_sentencepiece": op6_sentencepiece,
         "op7_embedding_dedup": op7_embedding_dedup,
         "op8_score": op8_score,
         "op9_jaccard_join": op9_jaccard_join,
