@@ -11,6 +11,7 @@ from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DataType, StructField, StructType
 
 #: Rows of a side that may be broadcast once they are counted: at some 100 bytes a row, about 10 MB.
 BROADCAST_ROWS = 100_000
@@ -80,5 +81,10 @@ def broadcast_if_small(df: DataFrame, rows: int | None = None) -> DataFrame:
     return F.broadcast(df) if n <= BROADCAST_ROWS else df
 
 
+def added(df: DataFrame, keep: list[str], **new: DataType) -> StructType:
+    """Schema of the columns ``keep`` of ``df`` followed by new ones."""
+    return StructType([df.schema[c] for c in keep] + [StructField(name, kind) for name, kind in new.items()])
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

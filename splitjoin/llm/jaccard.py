@@ -253,8 +253,8 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
             yield from out.batch(4096)
         yield from out.batch()
 
-    tiled = tiled(met, F.ceil(F.col("members") / TILE_SETS))
-    sorted_rows = tiled.select("key", "tile", "node", "n", "vector").repartition("key", "tile").sortWithinPartitions("key", "tile", "node")
+    cut = tiled(met, F.ceil(F.col("members") / TILE_SETS))
+    sorted_rows = cut.select("key", "tile", "node", "n", "vector").repartition("key", "tile").sortWithinPartitions("key", "tile", "node")
     return sorted_rows.mapInArrow(run, "a long, b long")
 
 

@@ -23,8 +23,9 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType
 
-from .common import ship_code
+from .common import added, ship_code
 
 SEGMENT = 40
 DOCS_PER_LANG = 256
@@ -222,9 +223,10 @@ def labeller_of(net: ByteGru) -> Labeller:
 def train(docs: DataFrame, usable, id_col: str = "doc_id", **fit) -> ByteGru | None:
     """Learn from rows where ``usable`` holds and lang is not null; None if there are none."""
     ship_code(docs.sparkSession)
+    docs = docs.where(usable).select(id_col, "lang", "text")
     h = F.xxhash64(F.lit(5), F.col(id_col))
     drawn = (
-        docs.where(usable & F.col("lang").isNotNull() & F.col(id_col).isNotNull())
+        docs.where(F.col("lang").isNotNull() & F.col(id_col).isNotNull())
         .groupBy("lang", F.pmod(h, F.lit(DOCS_PER_LANG)).alias("part"))
         .agg(F.min_by(id_col, h).alias("pick"))
         .limit(DOCS_PER_LANG * LANGUAGES + 1)
@@ -262,11 +264,11 @@ def train(docs: DataFrame, usable, id_col: str = "doc_id", **fit) -> ByteGru | N
     return net
 
 
-def label_languages(docs: DataFrame, net: ByteGru | None, keep: list[str]) -> DataFrame:
-    """The columns ``keep`` of ``docs`` with lang_pred and score."""
+def label_languages(docs: DataFrame, net: ByteGru | None, keep: list[str], prefix: str = "") -> DataFrame:
+    """The columns ``keep`` of ``docs`` with lang_pred and score, whose names get ``prefix``."""
     spark = docs.sparkSession
     ship_code(spark)
-    kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
+    schema = added(docs, keep, **{f"{prefix}lang_pred": StringType(), f"{prefix}score": DoubleType()})
 
     def run(batches):
         labeller = labeller_of(net) if net else None
@@ -285,7 +287,7 @@ def label_languages(docs: DataFrame, net: ByteGru | None, keep: list[str]) -> Da
                     best = int(row.argmax())
                     preds[i], scores[i] = labeller.net.labels[best], min(1.0, float(row[best]))
             yield pa.RecordBatch.from_arrays(
-                [*batch.columns[:-1], pa.array(preds, pa.string()), pa.array(scores, pa.float64())], names=[*keep, "lang_pred", "score"]
+                [*batch.columns[:-1], pa.array(preds, pa.string()), pa.array(scores, pa.float64())], names=schema.names
             )
 
-    return docs.select(*[F.col(c) for c in keep], F.col("text").alias("_read")).mapInArrow(run, f"{kinds}, lang_pred string, score double")
+    return docs.select(*[F.col(c) for c in keep], F.col("text").alias("_read")).mapInArrow(run, schema)

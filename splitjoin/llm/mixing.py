@@ -104,26 +104,32 @@ def thresholds(slim: DataFrame, targets: DataFrame) -> DataFrame:
     return joined.select(*targets.columns, F.coalesce("edge", F.lit(0)).cast("long").alias("threshold"))
 
 
-def mix(docs: DataFrame, shares=(1.5,), weights=(5.0, 2.0, 1.0), stop: float = 2.0, id_col: str = "doc_id", keep: list[str] | None = None) -> DataFrame:
-    """A row for each document and budget: size, source_size, target, copies and taken (= copies x size).
-
-    ``keep``: columns of ``docs`` to carry to the result beside the id.
-    """
-    sized = docs.select(F.col(id_col).alias("id"), "source", word_count(F.col("text")).alias("size"))
-    slim = written(sized.withColumn("h", id_hash("id", "size")), "mix-sizes")
+def _plan(docs: DataFrame, shares, weights, stop: float, id_col: str) -> tuple[DataFrame, DataFrame]:
+    """(id, source, size, h of each row; a row for each source and budget with its targets and threshold)."""
+    slim = written(docs.select(F.col(id_col).alias("id"), "source", word_count(F.col("text")).alias("size")).withColumn("h", id_hash("id", "size")), "mix-sizes")
     sizes = slim.groupBy("source").agg(F.sum("size").alias("source_size"))
     targets = written(source_targets(sizes, list(shares), list(weights), stop), "mix-targets")
     plan = written(thresholds(slim, targets), "mix-plan")
     drop_written(targets)
+    return slim, plan
+
+
+def _copies(hash_col: str) -> F.Column:
+    return F.col("whole") + (F.col(hash_col) < F.col("threshold")).cast("int")
+
+
+def mix(docs: DataFrame, shares=(1.5,), weights=(5.0, 2.0, 1.0), stop: float = 2.0, id_col: str = "doc_id") -> DataFrame:
+    """A row for each document and budget: id, size, source_size, target, taken (= copies x size), copies, budget."""
+    slim, plan = _plan(docs, shares, weights, stop, id_col)
     small = broadcast_if_small(plan.withColumnRenamed("source", "of"))
-    if keep:
-        rows = docs.select(F.col(id_col).alias("id"), "source", word_count(F.col("text")).alias("size"), *[F.col(c).alias(f"_{c}") for c in keep])
-        rows = rows.withColumn("h", id_hash("id", "size"))
-    else:
-        rows = slim
-    out = rows.join(small, F.col("source").eqNullSafe(F.col("of")), "inner")
-    out = out.withColumn("copies", F.col("whole") + (F.col("h") < F.col("threshold")).cast("int"))
-    return out.select(
-        F.col("id").alias(id_col), "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"), "copies", "budget",
-        *([F.col(f"_{c}").alias(c) for c in keep or [] if c != id_col]),
-    )
+    out = slim.join(small, F.col("source").eqNullSafe(F.col("of")), "inner").withColumn("copies", _copies("h"))
+    return out.select(F.col("id").alias(id_col), "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"), "copies", "budget")
+
+
+def mixed_documents(docs: DataFrame, share: float = 1.5, weights=(5.0, 2.0, 1.0), stop: float = 2.0, id_col: str = "doc_id") -> DataFrame:
+    """The rows of ``docs``, each as often as the mix of one budget takes it."""
+    _, plan = _plan(docs, (share,), weights, stop, id_col)
+    small = broadcast_if_small(plan.select(F.col("source").alias("of"), "whole", "threshold"))
+    keyed = docs.select(F.struct(*[F.col(c) for c in docs.columns]).alias("row"), F.col("source").alias("from"), F.col(id_col).alias("id"), word_count(F.col("text")).alias("size"))
+    rows = keyed.withColumn("h", id_hash("id", "size")).join(small, F.col("from").eqNullSafe(F.col("of")), "inner").withColumn("copies", _copies("h"))
+    return rows.where("copies > 0").select("row", F.explode(F.expr("sequence(1, copies)"))).select("row.*")

@@ -30,8 +30,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StringType
 
-from .common import ship_code
+from .common import added, ship_code
 
 MARK = "▁"
 #: Positions between two looks for a common boundary.
@@ -238,13 +239,10 @@ def codec(path: str) -> Codec:
     return Codec(path)
 
 
-def _kinds(df: DataFrame, keep: list[str]) -> str:
-    return "".join(f"`{c}` {df.schema[c].dataType.simpleString()}, " for c in keep)
-
-
-def encode_texts(docs: DataFrame, path: str, keep: list[str]) -> DataFrame:
-    """The columns ``keep`` of ``docs`` and ids."""
+def encode_texts(docs: DataFrame, path: str, keep: list[str], name: str = "ids") -> DataFrame:
+    """The columns ``keep`` of ``docs`` and their texts' ids as a column ``name``."""
     ship_code(docs.sparkSession)
+    schema = added(docs, keep, **{name: ArrayType(IntegerType())})
 
     def run(batches):
         encode = codec(path).encode
@@ -252,27 +250,29 @@ def encode_texts(docs: DataFrame, path: str, keep: list[str]) -> DataFrame:
             blobs = [encode(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
             offsets = np.concatenate([[0], np.cumsum([len(b) // 4 for b in blobs])]).astype(np.int32)
             ids = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(blobs), np.int32)))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], ids], names=[*keep, "ids"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], ids], names=schema.names)
 
-    return docs.select(*keep, F.col("text").alias("_text")).mapInArrow(run, f"{_kinds(docs, keep)}ids array<int>")
+    return docs.select(*keep, F.col("text").alias("_text")).mapInArrow(run, schema)
 
 
 def decode_ids(rows: DataFrame, path: str, keep: list[str]) -> DataFrame:
     """The columns ``keep`` of ``rows`` and text, decoded from its column ids."""
     ship_code(rows.sparkSession)
+    schema = added(rows, keep, text=StringType())
 
     def run(batches):
         decode = codec(path).decode
         for batch in batches:
             texts = [decode(i or []) for i in batch.column(batch.num_columns - 1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(texts, pa.string())], names=[*keep, "text"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(texts, pa.string())], names=schema.names)
 
-    return rows.select(*keep, F.col("ids").alias("_ids")).mapInArrow(run, f"{_kinds(rows, keep)}text string")
+    return rows.select(*keep, F.col("ids").alias("_ids")).mapInArrow(run, schema)
 
 
 def encoding_report(docs: DataFrame, path: str, id_col: str = "doc_id") -> DataFrame:
     """id, n_bytes, n_tokens, ids_sha256 (of the ids as little-endian 32-bit numbers), round_trip."""
     ship_code(docs.sparkSession)
+    schema = added(docs, [id_col], n_bytes=LongType(), n_tokens=LongType(), ids_sha256=StringType(), round_trip=BooleanType())
 
     def run(batches):
         c = codec(path)
@@ -286,7 +286,7 @@ def encoding_report(docs: DataFrame, path: str, id_col: str = "doc_id") -> DataF
             n, t, h, b = zip(*rows, strict=True) if rows else ([], [], [], [])
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), pa.array(n, pa.int64()), pa.array(t, pa.int64()), pa.array(h, pa.string()), pa.array(b, pa.bool_())],
-                names=[id_col, "n_bytes", "n_tokens", "ids_sha256", "round_trip"],
+                names=schema.names,
             )
 
-    return docs.select(id_col, "text").mapInArrow(run, f"{_kinds(docs, [id_col])}n_bytes long, n_tokens long, ids_sha256 string, round_trip boolean")
+    return docs.select(id_col, "text").mapInArrow(run, schema)
