@@ -31,7 +31,12 @@ def one(df, *aggs):
     return df.agg(*aggs)
 
 
-n_rows = F.count(lit(1)).alias("n")
+
+
+def n_rows():
+    return F.count(lit(1)).alias("n")
+
+
 
 # scans and formats -------------------------------------------------------------------------------------------
 
@@ -96,9 +101,9 @@ add("q_join_range", "SELECT event_id, b.band FROM events JOIN (SELECT i AS band,
 add("q_join_interval", "SELECT a.event_id, b.event_id AS other FROM events a JOIN events b ON a.user_id = b.user_id AND abs(epoch(a.ts) - epoch(b.ts)) <= 3600 AND a.event_id < b.event_id", lambda s, d: (lambda e: ranges.interval_join(e.select("user_id", "ts", "event_id"), e.select("user_id", c("ts").alias("ts2"), c("event_id").alias("other")), ["user_id"], "ts", "ts2", 3600).where("event_id < other").select("event_id", "other"))(read(s, d, "events")))
 add("q_join_asof", "SELECT user_id, event_id, lag(value) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS last_value FROM events", lambda s, d: (lambda e: ranges.asof_join(e, e, ["user_id"], "ts", "event_id", "value").select("user_id", "event_id", "last_value"))(read(s, d, "events")))
 add("q_join_null_safe", "SELECT a.k, a.v, b.w FROM (VALUES (1, 'a'), (NULL, 'b'), (2, 'c')) a(k, v) JOIN (VALUES (1, 'x'), (NULL, 'y')) b(k, w) ON a.k IS NOT DISTINCT FROM b.k", lambda s, d: (lambda a, b: a.join(b, a.k.eqNullSafe(b.k)).select(a.k, "v", "w"))(s.createDataFrame([(1, "a"), (None, "b"), (2, "c")], "k int, v string"), s.createDataFrame([(1, "x"), (None, "y")], "k int, w string")))
-add("q_join_composite", "SELECT l_orderkey, l_linenumber, n, total FROM (SELECT l_orderkey, l_linenumber, count(*) AS n FROM lineitem GROUP BY 1, 2) JOIN (SELECT l_orderkey, l_linenumber, sum(l_quantity) AS total FROM lineitem GROUP BY 1, 2) USING (l_orderkey, l_linenumber)", lambda s, d: (lambda li: J.staged_bucket(li.groupBy("l_orderkey", "l_linenumber").agg(F.sum("l_quantity").alias("total")), li.groupBy("l_orderkey", "l_linenumber").agg(n_rows), ["l_orderkey", "l_linenumber"]))(read(s, d, "lineitem")))
+add("q_join_composite", "SELECT l_orderkey, l_linenumber, n, total FROM (SELECT l_orderkey, l_linenumber, count(*) AS n FROM lineitem GROUP BY 1, 2) JOIN (SELECT l_orderkey, l_linenumber, sum(l_quantity) AS total FROM lineitem GROUP BY 1, 2) USING (l_orderkey, l_linenumber)", lambda s, d: (lambda li: J.staged_bucket(li.groupBy("l_orderkey", "l_linenumber").agg(F.sum("l_quantity").alias("total")), li.groupBy("l_orderkey", "l_linenumber").agg(n_rows()), ["l_orderkey", "l_linenumber"]))(read(s, d, "lineitem")))
 add("q_join_using", "SELECT doc_id, lang, quality FROM documents JOIN labels USING (doc_id)", lambda s, d: read(s, d, "documents").select("doc_id", "lang").join(read(s, d, "labels").select("doc_id", "quality"), "doc_id"))
-add("q_join_self", "SELECT a.conv_id, count(*) AS n FROM conversations a JOIN conversations b ON a.conv_id = b.conv_id AND a.turn < b.turn GROUP BY 1", lambda s, d: (lambda t: t.alias("a").join(t.alias("b"), (c("a.conv_id") == c("b.conv_id")) & (c("a.turn") < c("b.turn"))).groupBy(c("a.conv_id").alias("conv_id")).agg(n_rows))(read(s, d, "conversations")))
+add("q_join_self", "SELECT a.conv_id, count(*) AS n FROM conversations a JOIN conversations b ON a.conv_id = b.conv_id AND a.turn < b.turn GROUP BY 1", lambda s, d: (lambda t: t.alias("a").join(t.alias("b"), (c("a.conv_id") == c("b.conv_id")) & (c("a.turn") < c("b.turn"))).groupBy(c("a.conv_id").alias("conv_id")).agg(n_rows()))(read(s, d, "conversations")))
 
 
 def _lateral(s, d):
@@ -108,7 +113,7 @@ def _lateral(s, d):
 
 
 add("q_join_lateral", "SELECT c_nationkey AS n_nationkey, c_custkey, c_acctbal FROM customer QUALIFY row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) = 1", _lateral)
-add("q_join_star", "SELECT r_name, count(*) AS n, round(sum(l_quantity), 2) AS quantity FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1", lambda s, d: ranges.star_join(read(s, d, "lineitem").select("l_orderkey", "l_quantity"), [(read(s, d, "orders").select("o_orderkey", "o_custkey"), "l_orderkey", "o_orderkey"), (read(s, d, "customer").select("c_custkey", "c_nationkey"), "o_custkey", "c_custkey"), (read(s, d, "nation"), "c_nationkey", "n_nationkey"), (read(s, d, "region"), "n_regionkey", "r_regionkey")]).groupBy("r_name").agg(n_rows, F.round(F.sum("l_quantity"), 2).alias("quantity")))
+add("q_join_star", "SELECT r_name, count(*) AS n, round(sum(l_quantity), 2) AS quantity FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1", lambda s, d: ranges.star_join(read(s, d, "lineitem").select("l_orderkey", "l_quantity"), [(read(s, d, "orders").select("o_orderkey", "o_custkey"), "l_orderkey", "o_orderkey"), (read(s, d, "customer").select("c_custkey", "c_nationkey"), "o_custkey", "c_custkey"), (read(s, d, "nation"), "c_nationkey", "n_nationkey"), (read(s, d, "region"), "n_regionkey", "r_regionkey")]).groupBy("r_name").agg(n_rows(), F.round(F.sum("l_quantity"), 2).alias("quantity")))
 add("q_exists", "SELECT o_orderkey FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_quantity > 49)", lambda s, d: read(s, d, "orders").join(read(s, d, "lineitem").where("l_quantity > 49"), c("o_orderkey") == c("l_orderkey"), "left_semi").select("o_orderkey"))
 add("q_not_exists", "SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)", lambda s, d: read(s, d, "orders").join(read(s, d, "lineitem"), c("o_orderkey") == c("l_orderkey"), "left_anti").select("o_orderkey"))
 
@@ -131,14 +136,14 @@ for _name, _text, _tables in (
 
 # aggregates -----------------------------------------------------------------------------------------------------
 
-on("q_agg_global", "lineitem", "SELECT count(*) AS n, min(l_quantity) AS low, max(l_quantity) AS high, sum(l_orderkey)::BIGINT AS keys FROM {t}", lambda df: df.agg(n_rows, F.min("l_quantity").alias("low"), F.max("l_quantity").alias("high"), F.sum("l_orderkey").alias("keys")))
-on("q_agg_group", "lineitem", "SELECT l_returnflag, l_linestatus, count(*) AS n, round(sum(l_extendedprice), 2) AS price FROM {t} GROUP BY 1, 2", lambda df: df.groupBy("l_returnflag", "l_linestatus").agg(n_rows, F.round(F.sum("l_extendedprice"), 2).alias("price")))
-on("q_agg_having", "orders", "SELECT o_custkey, count(*) AS n FROM {t} GROUP BY 1 HAVING count(*) > 12", lambda df: df.groupBy("o_custkey").agg(n_rows).where("n > 12"))
+on("q_agg_global", "lineitem", "SELECT count(*) AS n, min(l_quantity) AS low, max(l_quantity) AS high, sum(l_orderkey)::BIGINT AS keys FROM {t}", lambda df: df.agg(n_rows(), F.min("l_quantity").alias("low"), F.max("l_quantity").alias("high"), F.sum("l_orderkey").alias("keys")))
+on("q_agg_group", "lineitem", "SELECT l_returnflag, l_linestatus, count(*) AS n, round(sum(l_extendedprice), 2) AS price FROM {t} GROUP BY 1, 2", lambda df: df.groupBy("l_returnflag", "l_linestatus").agg(n_rows(), F.round(F.sum("l_extendedprice"), 2).alias("price")))
+on("q_agg_having", "orders", "SELECT o_custkey, count(*) AS n FROM {t} GROUP BY 1 HAVING count(*) > 12", lambda df: df.groupBy("o_custkey").agg(n_rows()).where("n > 12"))
 on("q_agg_filter", "lineitem", "SELECT l_returnflag, count(*) FILTER (WHERE l_quantity > 25) AS big FROM {t} GROUP BY 1", lambda df: df.groupBy("l_returnflag").agg(F.expr("count(*) FILTER (WHERE l_quantity > 25)").alias("big")))
 on("q_agg_distinct", "orders", "SELECT count(DISTINCT o_custkey) AS customers FROM {t}", lambda df: df.agg(F.count_distinct("o_custkey").alias("customers")))
 on("q_agg_multi_distinct", "lineitem", "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) AS suppliers FROM {t} GROUP BY 1", lambda df: df.groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("suppliers")))
-on("q_agg_rollup", "orders", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM {t} GROUP BY ROLLUP (o_orderstatus, o_orderpriority)", lambda df: df.rollup("o_orderstatus", "o_orderpriority").agg(n_rows))
-on("q_agg_cube", "orders", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM {t} GROUP BY CUBE (o_orderstatus, o_orderpriority)", lambda df: df.cube("o_orderstatus", "o_orderpriority").agg(n_rows))
+on("q_agg_rollup", "orders", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM {t} GROUP BY ROLLUP (o_orderstatus, o_orderpriority)", lambda df: df.rollup("o_orderstatus", "o_orderpriority").agg(n_rows()))
+on("q_agg_cube", "orders", "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM {t} GROUP BY CUBE (o_orderstatus, o_orderpriority)", lambda df: df.cube("o_orderstatus", "o_orderpriority").agg(n_rows()))
 add("q_agg_pivot", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS \"F\", count(*) FILTER (WHERE o_orderstatus = 'O') AS \"O\" FROM orders GROUP BY 1", lambda s, d: read(s, d, "orders").groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O"]).agg(F.count(lit(1))).na.fill(0))
 on("q_agg_unpivot", "labels", "SELECT doc_id, 'quality' AS what, quality AS v FROM {t} UNION ALL SELECT doc_id, 'toxic', toxic FROM {t}", lambda df: df.unpivot(["doc_id"], ["quality", "toxic"], "what", "v"))
 on("q_agg_stddev_var", "lineitem", "SELECT l_returnflag, round(stddev_samp(l_quantity), 4) AS sd, round(var_pop(l_quantity), 4) AS vp FROM {t} GROUP BY 1", lambda df: df.groupBy("l_returnflag").agg(F.round(F.stddev_samp("l_quantity"), 4).alias("sd"), F.round(F.var_pop("l_quantity"), 4).alias("vp")))
@@ -158,24 +163,33 @@ on("q_agg_bool", "labels", "SELECT bool_and(quality >= 0) AS a, bool_or(toxic =
 on("q_agg_bit", "orders", "SELECT o_orderstatus, bit_or(o_custkey) AS o, bit_and(o_custkey) AS a, bit_xor(o_custkey) AS x FROM {t} GROUP BY 1", lambda df: df.groupBy("o_orderstatus").agg(F.bit_or("o_custkey").alias("o"), F.bit_and("o_custkey").alias("a"), F.bit_xor("o_custkey").alias("x")))
 on("q_agg_bitmap", "orders", "SELECT count(DISTINCT o_custkey) AS n FROM {t}", lambda df: df.groupBy(F.bitmap_bucket_number("o_custkey").alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("o_custkey")).alias("m")).agg(F.sum(F.bitmap_count("m")).alias("n")))
 on("q_agg_sort_based", "part", "SELECT p_brand, min(p_name) AS a, max(p_name) AS z FROM {t} GROUP BY 1", lambda df: df.groupBy("p_brand").agg(F.min("p_name").alias("a"), F.max("p_name").alias("z")))
-on("q_agg_two_phase", "lineitem", "SELECT l_partkey, count(*) AS n FROM {t} GROUP BY 1", lambda df: df.groupBy("l_partkey", F.pmod(F.xxhash64("l_orderkey"), lit(8)).alias("salt")).agg(n_rows).groupBy("l_partkey").agg(F.sum("n").alias("n")))
+on("q_agg_two_phase", "lineitem", "SELECT l_partkey, count(*) AS n FROM {t} GROUP BY 1", lambda df: df.groupBy("l_partkey", F.pmod(F.xxhash64("l_orderkey"), lit(8)).alias("salt")).agg(n_rows()).groupBy("l_partkey").agg(F.sum("n").alias("n")))
 add("q_agg_before_join", "SELECT o_orderpriority, sum(l_quantity) AS quantity FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1", lambda s, d: read(s, d, "orders").select("o_orderkey", "o_orderpriority").join(read(s, d, "lineitem").groupBy(c("l_orderkey").alias("o_orderkey")).agg(F.sum("l_quantity").alias("part")), "o_orderkey").groupBy("o_orderpriority").agg(F.sum("part").alias("quantity")))
 
 # windows ---------------------------------------------------------------------------------------------------------
 
 _W = "OVER (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey)"
-_w = Window.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
-for _name, _fn, _sqlfn in (("row_number", F.row_number(), "row_number()"), ("rank", F.rank(), "rank()"), ("dense_rank", F.dense_rank(), "dense_rank()"), ("ntile", F.ntile(4), "ntile(4)")):
-    on(f"q_win_{_name}", "orders", f"SELECT o_orderkey, ({_sqlfn} {_W})::INT AS r FROM {{t}}", lambda df, f=_fn: df.select("o_orderkey", f.over(_w).alias("r")))
-for _name, _fn in (("percent_rank", F.percent_rank()), ("cume_dist", F.cume_dist())):
-    on(f"q_win_{_name}", "orders", f"SELECT o_orderkey, round({_name}() {_W}, 6) AS r FROM {{t}}", lambda df, f=_fn: df.select("o_orderkey", F.round(f.over(_w), 6).alias("r")))
-_e = Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+
+def _w():
+    return Window.partitionBy("o_custkey").orderBy("o_totalprice", "o_orderkey")
+
+
+def _e():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+
+
+for _name, _fn, _sqlfn in (("row_number", F.row_number, "row_number()"), ("rank", F.rank, "rank()"), ("dense_rank", F.dense_rank, "dense_rank()"), ("ntile", lambda: F.ntile(4), "ntile(4)")):
+    on(f"q_win_{_name}", "orders", f"SELECT o_orderkey, ({_sqlfn} {_W})::INT AS r FROM {{t}}", lambda df, f=_fn: df.select("o_orderkey", f().over(_w()).alias("r")))
+for _name, _fn in (("percent_rank", F.percent_rank), ("cume_dist", F.cume_dist)):
+    on(f"q_win_{_name}", "orders", f"SELECT o_orderkey, round({_name}() {_W}, 6) AS r FROM {{t}}", lambda df, f=_fn: df.select("o_orderkey", F.round(f().over(_w()), 6).alias("r")))
 _E = "(PARTITION BY user_id ORDER BY ts, event_id"
-on("q_win_lag_lead", "events", f"SELECT event_id, lag(value) OVER {_E}) AS a, lead(value, 2) OVER {_E}) AS b FROM {{t}}", lambda df: df.select("event_id", F.lag("value").over(_e).alias("a"), F.lead("value", 2).over(_e).alias("b")))
-on("q_win_first_last", "events", f"SELECT event_id, first_value(value) OVER {_E}) AS a, last_value(value) OVER {_E} ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS b FROM {{t}}", lambda df: df.select("event_id", F.first("value").over(_e).alias("a"), F.last("value").over(_e.rowsBetween(0, Window.unboundedFollowing)).alias("b")))
-on("q_win_nth_value", "events", f"SELECT event_id, nth_value(value, 2) OVER {_E} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS a FROM {{t}}", lambda df: df.select("event_id", F.nth_value("value", 2).over(_e.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("a")))
+on("q_win_lag_lead", "events", f"SELECT event_id, lag(value) OVER {_E}) AS a, lead(value, 2) OVER {_E}) AS b FROM {{t}}", lambda df: df.select("event_id", F.lag("value").over(_e()).alias("a"), F.lead("value", 2).over(_e()).alias("b")))
+on("q_win_first_last", "events", f"SELECT event_id, first_value(value) OVER {_E}) AS a, last_value(value) OVER {_E} ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS b FROM {{t}}", lambda df: df.select("event_id", F.first("value").over(_e()).alias("a"), F.last("value").over(_e().rowsBetween(0, Window.unboundedFollowing)).alias("b")))
+on("q_win_nth_value", "events", f"SELECT event_id, nth_value(value, 2) OVER {_E} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS a FROM {{t}}", lambda df: df.select("event_id", F.nth_value("value", 2).over(_e().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("a")))
 on("q_win_running_sum", "orders", "SELECT o_orderkey, sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS UNBOUNDED PRECEDING)::BIGINT AS r FROM {t}", lambda df: df.select("o_orderkey", F.sum("o_orderkey").over(Window.partitionBy("o_custkey").orderBy("o_orderkey").rowsBetween(Window.unboundedPreceding, 0)).alias("r")))
-on("q_win_rows_frame", "events", f"SELECT event_id, count(value) OVER {_E} ROWS BETWEEN 2 PRECEDING AND 1 FOLLOWING) AS n, max(value) OVER {_E} ROWS BETWEEN 2 PRECEDING AND 1 FOLLOWING) AS m FROM {{t}}", lambda df: df.select("event_id", F.count("value").over(_e.rowsBetween(-2, 1)).alias("n"), F.max("value").over(_e.rowsBetween(-2, 1)).alias("m")))
+on("q_win_rows_frame", "events", f"SELECT event_id, count(value) OVER {_E} ROWS BETWEEN 2 PRECEDING AND 1 FOLLOWING) AS n, max(value) OVER {_E} ROWS BETWEEN 2 PRECEDING AND 1 FOLLOWING) AS m FROM {{t}}", lambda df: df.select("event_id", F.count("value").over(_e().rowsBetween(-2, 1)).alias("n"), F.max("value").over(_e().rowsBetween(-2, 1)).alias("m")))
 on("q_win_range_frame", "orders", "SELECT o_orderkey, count(*) OVER (PARTITION BY o_orderstatus ORDER BY o_orderkey RANGE BETWEEN 50 PRECEDING AND 50 FOLLOWING) AS n FROM {t}", lambda df: df.select("o_orderkey", F.count(lit(1)).over(Window.partitionBy("o_orderstatus").orderBy("o_orderkey").rangeBetween(-50, 50)).alias("n")))
 add("q_win_range_interval", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) AS n FROM events", _sql("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) AS n FROM events", "events"))
 
@@ -219,10 +233,10 @@ on("q_fn_modular", "orders", "SELECT o_orderkey, ((o_orderkey - 100) % 7 + 7) %
 on("q_fn_width_bucket", "lineitem", "SELECT l_orderkey, l_linenumber, CASE WHEN l_quantity < 0 THEN 0 WHEN l_quantity >= 50 THEN 6 ELSE floor(l_quantity / 10) + 1 END::BIGINT AS b FROM {t}", lambda df: df.select("l_orderkey", "l_linenumber", F.width_bucket("l_quantity", lit(0.0), lit(50.0), lit(5)).alias("b")))
 on("q_fn_decimal", "orders", "SELECT o_orderstatus, CAST(sum(CAST(o_totalprice AS DECIMAL(18,2))) AS VARCHAR) AS total FROM {t} GROUP BY 1", lambda df: df.groupBy("o_orderstatus").agg(F.sum(c("o_totalprice").cast("decimal(18,2)")).cast("string").alias("total")))
 on("q_fn_array", "embeddings", "SELECT vec_id, len(embedding)::INT AS n, embedding[1]::DOUBLE AS first, embedding[-1]::DOUBLE AS last FROM {t}", lambda df: df.select("vec_id", F.size("embedding").alias("n"), F.element_at("embedding", 1).cast("double").alias("first"), F.element_at("embedding", -1).cast("double").alias("last")))
-on("q_fn_array_hof", "embeddings", "SELECT vec_id, len(list_filter(embedding, x -> x > 0))::INT AS positive FROM {t}", lambda df: df.select("vec_id", F.size(F.filter("embedding", lambda x: x > 0)).alias("positive")))
-on("q_fn_cosine", "embeddings", "SELECT vec_id, round(list_sum(list_transform(embedding, x -> CAST(x AS DOUBLE) * CAST(x AS DOUBLE))), 6) AS square FROM {t}", lambda df: df.select("vec_id", F.round(F.aggregate(F.zip_with("embedding", "embedding", lambda x, y: x.cast("double") * y.cast("double")), lit(0.0), lambda s, x: s + x), 6).alias("square")))
+on("q_fn_array_hof", "embeddings", "SELECT vec_id, len(list_filter(embedding, lambda x: x > 0))::INT AS positive FROM {t}", lambda df: df.select("vec_id", F.size(F.filter("embedding", lambda x: x > 0)).alias("positive")))
+on("q_fn_cosine", "embeddings", "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * CAST(x AS DOUBLE))), 6) AS square FROM {t}", lambda df: df.select("vec_id", F.round(F.aggregate(F.zip_with("embedding", "embedding", lambda x, y: x.cast("double") * y.cast("double")), lit(0.0), lambda s, x: s + x), 6).alias("square")))
 on("q_fn_explode", "embeddings", "SELECT vec_id, i::INT AS pos, embedding[i + 1]::DOUBLE AS x FROM {t}, range(3) r(i)", lambda df: df.select("vec_id", F.posexplode(F.slice("embedding", 1, 3))).select("vec_id", "pos", c("col").cast("double").alias("x")))
-on("q_fn_map", "labels", "SELECT doc_id, quality + toxic AS total FROM {t}", lambda df: df.select("doc_id", F.map_from_entries(F.array(F.struct(lit("q"), "quality"), F.struct(lit("t"), "toxic"))).alias("m")).select("doc_id", (c("m")["q"] + c("m")["t"]).alias("total")))
+on("q_fn_map", "labels", "SELECT doc_id, quality + toxic AS total FROM {t}", lambda df: df.select("doc_id", F.map_from_entries(F.array(F.struct(lit("q").alias("k"), c("quality").alias("v")), F.struct(lit("t").alias("k"), c("toxic").alias("v")))).alias("m")).select("doc_id", (c("m")["q"] + c("m")["t"]).alias("total")))
 on("q_fn_struct", "labels", "SELECT doc_id, quality AS q FROM {t}", lambda df: df.select("doc_id", F.struct(c("quality").alias("q"), "toxic").alias("s")).select("doc_id", "s.q"))
 on("q_fn_json", "events", "SELECT event_id, length(props)::INT AS n, json_valid(props) AS ok FROM {t}", lambda df: df.select("event_id", F.length("props").alias("n"), F.from_json("props", "map<string,string>").isNotNull().alias("ok")))
 on("q_fn_xxhash", "orders", "", lambda df: df.select("o_orderkey", F.xxhash64("o_orderkey").alias("h")))

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from ..functions.ship import ship_code
+
 SCHEMAS = {
     "region": "r_regionkey int, r_name string",
     "nation": "n_nationkey int, n_name string, n_regionkey int",
@@ -24,6 +26,7 @@ SCHEMAS = {
 
 def scan(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A table as its file has it, checked against the declared columns."""
+    ship_code(spark)
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
     want = [c.strip().split()[0] for c in SCHEMAS[name].split(", ")]
     missing = [c for c in want if c not in df.columns]
