@@ -59,7 +59,7 @@ def test_nearest(spark, rows):
     found = {}
     for r in got:
         found.setdefault(r.query_id, []).append((r["rank"], r.vec_id, r.score))
-    good = {r[0]: np.array(r[1], "f8") for r in rows if _ok(r[1]) and r[0] is not None}
+    good = {r[0]: np.array(r[1], "f4").astype("f8") for r in rows if _ok(r[1]) and r[0] is not None}
     hits = total = 0
     for q in (i for i in good if i % 100 == 0):
         near = sorted((float(np.sqrt(((good[q] - v) ** 2).sum())), i) for i, v in good.items() if i != q and len(v) == len(good[q]))[:10]
