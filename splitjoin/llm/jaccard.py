@@ -8,7 +8,8 @@ others that may still reach the threshold.
 Routing brings sets that may link together without comparing all. Sets that link differ in few shingles; for
 a class of sizes, if the hash space is cut into more parts than can differ, at least one part is equal.
 Every set sends a key for each of its parts (its class's and the next class's); only sets that share a key
-meet in a tree. Empty parts send keys only for sets with more empty parts than the spare ones allow for.
+meet in a tree. There are so many parts that nearly every set fills more than can differ; only a set that
+does not sends keys for its empty parts too.
 Inside a tree only a spanning forest of the surviving pairs is kept, so a group of n near copies costs n
 links. The survivors' components are then read again, and pairs not yet connected are verified exactly.
 
@@ -22,6 +23,7 @@ distinct set and keep the id as their label; other columns are ignored; an empty
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -62,19 +64,31 @@ class CountTree:
     def _reaches(self, shared, mine: int, other):
         return shared * (100 + self.percent) >= self.percent * (mine + other)
 
-    def near(self, i: int) -> np.ndarray:
-        """Indices, without i, of points that may share enough with point i."""
-        point, size, found, stack = self.points[i], int(self.sizes[i]), [], [self.root]
+    def pairs(self):
+        """Arrays (i, j), i before j, of pairs of points that may share enough: leaves met with the tree, box by box."""
+        leaves, stack = [], [self.root]
         while stack:
-            top, least, at, below = stack.pop()
-            if not self._reaches(int(np.minimum(point, top).sum()), size, least):
-                continue
-            if below:
-                stack.extend(below)
-                continue
-            shared = np.minimum(self.points[at], point).sum(1)
-            found.append(at[self._reaches(shared, size, self.sizes[at]) & (at != i)])
-        return np.concatenate(found) if found else np.zeros(0, np.int64)
+            node = stack.pop()
+            if node[3]:
+                stack.extend(node[3])
+            else:
+                leaves.append(node)
+        for top, least, at, _ in leaves:
+            stack = [self.root]
+            while stack:
+                other_top, other_least, other, below = stack.pop()
+                if not self._reaches(int(np.minimum(top, other_top).sum()), least, other_least):
+                    continue
+                if below:
+                    stack.extend(below)
+                    continue
+                if other[0] < at[0]:
+                    continue  # the other leaf brings this pair of leaves
+                shared = np.minimum(self.points[at][:, None], self.points[other][None]).sum(2)
+                i, j = np.nonzero(self._reaches(shared, self.sizes[at][:, None], self.sizes[other][None]))
+                i, j = at[i], other[j]
+                once = i < j if other[0] == at[0] else i != j
+                yield i[once], j[once]
 
 
 class Forest:
@@ -138,6 +152,26 @@ def size_classes(percent: int, upto: int) -> np.ndarray:
     return np.array(bounds)
 
 
+@lru_cache(maxsize=4096)
+def part_plan(least: int, largest: int, percent: int) -> tuple[int, int]:
+    """(parts, parts that a set should fill) for sets of ``least`` to ``largest`` shingles; (0, 0) if only equal sets link.
+
+    As many parts as can differ and one more must be filled, so that an equal part is not an empty one. Parts
+    are added until sets of the smallest size fill that many by three standard deviations.
+    """
+    differ = (100 - percent) * 2 * largest // (100 + percent)
+    if not differ:
+        return 0, 0
+    parts = differ + 2
+    while parts < 20 * (differ + 1):
+        empty = math.exp(-least / parts)
+        spread = math.sqrt(parts * empty * (1 - (1 + least / parts) * empty))
+        if parts * (1 - empty) - 3 * spread >= differ + 1:
+            break
+        parts += 1
+    return parts, differ + 1
+
+
 def part_keys(u: np.ndarray, percent: int) -> np.ndarray:
     """The keys under which a set may meet those it links with."""
     n = len(u)
@@ -146,20 +180,16 @@ def part_keys(u: np.ndarray, percent: int) -> np.ndarray:
     out, place, content = [], (u >> np.uint64(20)).astype(np.int64), mix64(u ^ np.uint64(0xA5A5A5A5A5A5A5A5))
     for c in (own, own + 1):
         largest = int(bounds[c + 1]) - 1
-        if c > own and 100 * n < percent * int(bounds[c]):
+        least = -(-percent * int(bounds[c]) // 100)
+        if n < least:
+            continue
+        parts, fill = part_plan(least, largest, percent)
+        if not parts:
             continue
-        differ = (100 - percent) * 2 * largest // (100 + percent)
-        if not differ:
-            continue  # sets that link are equal
-        spare = max(1, differ // 25)
-        parts = differ + 1 + spare
         at = place % parts
         sums, filled = np.zeros(parts, np.uint64), np.bincount(at, minlength=parts) > 0
         np.add.at(sums, at, content)
-        if parts - int(filled.sum()) <= spare:
-            which = np.flatnonzero(filled)
-        else:
-            which = np.arange(parts)
+        which = np.flatnonzero(filled) if filled.sum() >= fill else np.arange(parts)
         out.append(mix64(sums[which] + mix64(which.astype(np.uint64) + np.uint64((c + 1) << 32))))
     return np.concatenate(out) if out else np.zeros(0, np.uint64)
 
@@ -245,8 +275,8 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
             if len(nodes) > 1:
                 points = np.frombuffer(b"".join(group.column("vector").to_pylist()), np.int32).reshape(len(nodes), -1)
                 tree, forest = CountTree(points, group.column("n").to_numpy(), percent), Forest(len(nodes))
-                for i in range(len(nodes)):
-                    for j in tree.near(i).tolist():
+                for left, right in tree.pairs():
+                    for i, j in zip(left.tolist(), right.tolist(), strict=True):
                         if forest.join(i, j):
                             out.a.append(int(nodes[i]))
                             out.b.append(int(nodes[j]))
@@ -269,8 +299,8 @@ def _verified(texts: DataFrame, size: int, percent: int) -> DataFrame:
                 sets = [u for _, u in sets_of(group.column("text").cast(pa.large_binary()).to_pylist(), size)]
                 tree = CountTree(np.stack([count_vector(u, 4 * GROUPS) for u in sets]), np.array(list(map(len, sets))), percent)
                 forest = Forest(len(nodes))
-                for i in range(len(nodes)):
-                    for j in tree.near(i).tolist():
+                for left, right in tree.pairs():
+                    for i, j in zip(left.tolist(), right.tolist(), strict=True):
                         if forest.top(i) != forest.top(j):
                             shared = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
                             if 100 * shared >= percent * (len(sets[i]) + len(sets[j]) - shared):
