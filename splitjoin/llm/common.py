@@ -9,6 +9,7 @@ import tempfile
 import uuid
 from pathlib import Path
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DataType, StructField, StructType
@@ -18,6 +19,7 @@ BROADCAST_ROWS = 100_000
 
 _OWN_ROOTS: dict[str, str] = {}
 _WRITTEN: dict[str, list[str]] = {}
+_HELD: dict = {}
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -75,6 +77,20 @@ def ship_code(spark: SparkSession) -> None:
         env["PYTHONPATH"] = os.pathsep.join([root, *have])
 
 
+def held(name: str, key, make):
+    """A worker's one large memo: what another name or key held goes first."""
+    if _HELD.get("of") != (name, key):
+        let_go()
+        _HELD.update(of=(name, key), memo=make())
+    return _HELD["memo"]
+
+
+def let_go() -> None:
+    """Give a worker's memo and spare Arrow memory back, as workers serve one operator after another."""
+    _HELD.clear()
+    pa.default_memory_pool().release_unused()
+
+
 def broadcast_if_small(df: DataFrame, rows: int | None = None) -> DataFrame:
     """Hint a broadcast only when the counted rows allow it; else the join is a shuffle that AQE may split."""
     n = df.count() if rows is None else rows

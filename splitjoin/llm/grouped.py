@@ -20,6 +20,13 @@ def tiled(rows: DataFrame, tiles, node: str = "node") -> DataFrame:
     return rows.withColumn("tile", F.least("part", "other") * F.col("tiles") + F.greatest("part", "other")).drop("other")
 
 
+def slices(batches, rows: int) -> Iterator[pa.RecordBatch]:
+    """Batches of at most ``rows`` rows, for steps that make many rows or bytes of one."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
 def groups(batches, keys: int) -> Iterator[pa.Table]:
     """Consecutive rows with equal first ``keys`` columns, from sorted batches."""
     held: list[pa.RecordBatch] = []

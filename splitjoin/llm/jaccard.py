@@ -33,15 +33,17 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bytewords import Words, gram_hashes, mix64, pieces
-from .common import drop_written, release, ship_code, written
+from .common import drop_written, let_go, release, ship_code, written
 from .components import components
-from .grouped import groups, tiled
+from .grouped import groups, slices, tiled
 
 GROUPS = 64
 LEAF = 32
 #: Sets in a tile of a large tree or component, and bytes of text in a tile of a component.
 TILE_SETS = 512
 TILE_BYTES = 8 << 20
+#: Texts read at once: a text of n words makes about n keys, and all keys of a slice are held together.
+SLICE_ROWS = 256
 
 
 class CountTree:
@@ -199,6 +201,7 @@ def shingle_stats(docs: DataFrame, size: int, id_col: str) -> DataFrame:
     ship_code(docs.sparkSession)
 
     def run(batches):
+        let_go()
         for batch in batches:
             texts = batch.column(2).cast(pa.large_binary()).to_pylist()
             n, digest = np.zeros(len(texts), np.int64), np.zeros((len(texts), 2), np.int64)
@@ -224,7 +227,8 @@ def _keys(texts: DataFrame, size: int, percent: int) -> DataFrame:
     """key, node for every part of every set of ``texts`` (node, text)."""
 
     def run(batches):
-        for batch in batches:
+        let_go()
+        for batch in slices(batches, SLICE_ROWS):
             raw = batch.column(1).cast(pa.large_binary()).to_pylist()
             at, keys = [], []
             for d, u in sets_of(raw, size):
@@ -243,6 +247,7 @@ def _vectors(texts: DataFrame, size: int) -> DataFrame:
     """node, n, vector (little-endian 32-bit counts) of ``texts`` (node, text)."""
 
     def run(batches):
+        let_go()
         for batch in batches:
             raw = batch.column(1).cast(pa.large_binary()).to_pylist()
             n, vec = [0] * len(raw), [b""] * len(raw)
@@ -269,6 +274,7 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
     """Links (a, b) that span the pairs whose count vectors leave the threshold in reach, tree by tree."""
 
     def run(batches):
+        let_go()
         out = _Links()
         for group in groups(batches, 2):
             nodes = group.column("node").to_numpy()
@@ -292,6 +298,7 @@ def _verified(texts: DataFrame, size: int, percent: int) -> DataFrame:
     """Links (a, b) that span the pairs of a component whose sets reach the threshold."""
 
     def run(batches):
+        let_go()
         out = _Links()
         for group in groups(batches, 2):
             nodes = group.column("node").to_numpy()

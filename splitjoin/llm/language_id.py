@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType
 
-from .common import added, ship_code
+from .common import added, held, ship_code
 
 SEGMENT = 40
 DOCS_PER_LANG = 256
@@ -208,16 +208,10 @@ class Labeller:
         return out
 
 
-_LABELLERS: dict[bytes, Labeller] = {}
-
-
 def labeller_of(net: ByteGru) -> Labeller:
     """The worker's labeller for a network, so that segments stay known from task to task."""
     key = b"".join(v.tobytes() for v in net.w.values())
-    if key not in _LABELLERS:
-        _LABELLERS.clear()
-        _LABELLERS[key] = Labeller(net)
-    return _LABELLERS[key]
+    return held("labeller", key, lambda: Labeller(net))
 
 
 def train(docs: DataFrame, usable, id_col: str = "doc_id", **fit) -> ByteGru | None:
