@@ -1,7 +1,7 @@
 """N-gram Jaccard join: candidates from a count-vector R-tree, verified on whole shingle sets.
 
-A document's set holds the hashes of its distinct runs of ``size`` words. Hashes fall into ``GROUPS``
-groups; the numbers per group are a point. Two sets share at most the sum of the smaller coordinates, so an
+A document's set holds the hashes of its distinct runs of ``size`` words. Hashes fall into groups, more of
+them for larger sets; the numbers per group are a point. Two sets share at most the sum of the smaller coordinates, so an
 R-tree over points, whose boxes keep the largest coordinate and the smallest set size, finds for a set all
 others that may still reach the threshold.
 
@@ -37,7 +37,9 @@ from .common import drop_written, let_go, release, ship_code, written
 from .components import components
 from .grouped import groups, slices, tiled
 
-GROUPS = 64
+#: Least and most groups, powers of two, and shingles for each group: with few in a group, chance adds little to the bound.
+GROUPS, MOST_GROUPS = 64, 4096
+GROUP_SHINGLES = 4
 LEAF = 32
 #: Sets in a tile of a large tree or component, and bytes of text in a tile of a component.
 TILE_SETS = 512
@@ -141,6 +143,17 @@ def _sets(w: Words, size: int) -> Iterator[tuple[int, np.ndarray]]:
             yield d, np.zeros(0, np.uint64)
 
 
+def groups_for(n: int, shingles: int = GROUP_SHINGLES) -> int:
+    """Groups of a set of ``n`` hashes."""
+    return min(MOST_GROUPS, max(GROUPS, 1 << max(0, n // shingles - 1).bit_length()))
+
+
+def folded(vectors: list[bytes]) -> np.ndarray:
+    """Points of equal length: longer vectors are summed down to the shortest, which keeps the bound a bound."""
+    least = min(map(len, vectors)) // 2
+    return np.stack([np.frombuffer(v, np.uint16).reshape(-1, least).sum(0, dtype=np.int32) for v in vectors])
+
+
 def count_vector(u: np.ndarray, groups: int = GROUPS) -> np.ndarray:
     return np.bincount((u >> np.uint64(8)).astype(np.int64) % groups, minlength=groups).astype(np.int32)
 
@@ -244,7 +257,7 @@ def _keys(texts: DataFrame, size: int, percent: int) -> DataFrame:
 
 
 def _vectors(texts: DataFrame, size: int) -> DataFrame:
-    """node, n, vector (little-endian 32-bit counts) of ``texts`` (node, text)."""
+    """node, n, vector (little-endian 16-bit counts) of ``texts`` (node, text)."""
 
     def run(batches):
         let_go()
@@ -252,7 +265,7 @@ def _vectors(texts: DataFrame, size: int) -> DataFrame:
             raw = batch.column(1).cast(pa.large_binary()).to_pylist()
             n, vec = [0] * len(raw), [b""] * len(raw)
             for d, u in sets_of(raw, size):
-                n[d], vec[d] = len(u), count_vector(u).tobytes()
+                n[d], vec[d] = len(u), count_vector(u, groups_for(len(u))).astype(np.uint16).tobytes()
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(vec, pa.binary())], names=["node", "n", "vector"])
 
     return texts.mapInArrow(run, "node long, n long, vector binary")
@@ -279,7 +292,7 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
         for group in groups(batches, 2):
             nodes = group.column("node").to_numpy()
             if len(nodes) > 1:
-                points = np.frombuffer(b"".join(group.column("vector").to_pylist()), np.int32).reshape(len(nodes), -1)
+                points = folded(group.column("vector").to_pylist())
                 tree, forest = CountTree(points, group.column("n").to_numpy(), percent), Forest(len(nodes))
                 for left, right in tree.pairs():
                     for i, j in zip(left.tolist(), right.tolist(), strict=True):
@@ -304,7 +317,8 @@ def _verified(texts: DataFrame, size: int, percent: int) -> DataFrame:
             nodes = group.column("node").to_numpy()
             if len(nodes) > 1:
                 sets = [u for _, u in sets_of(group.column("text").cast(pa.large_binary()).to_pylist(), size)]
-                tree = CountTree(np.stack([count_vector(u, 4 * GROUPS) for u in sets]), np.array(list(map(len, sets))), percent)
+                width = groups_for(min(map(len, sets)), 1)
+                tree = CountTree(np.stack([count_vector(u, width) for u in sets]), np.array(list(map(len, sets))), percent)
                 forest = Forest(len(nodes))
                 for left, right in tree.pairs():
                     for i, j in zip(left.tolist(), right.tolist(), strict=True):
