@@ -5,6 +5,7 @@ import zlib
 from collections import Counter
 
 import brute
+import numpy as np
 from splitjoin import _tokenizer_assets
 import pytest
 from pyspark.sql import functions as F
@@ -76,6 +77,19 @@ def test_routing_keys_meet_for_every_pair_that_links():
                     assert len(np.intersect1d(jaccard.part_keys(a, percent), jaccard.part_keys(b, percent))), (n, percent)
 
 
+def test_folded_vectors_bound_what_sets_share():
+    rng = np.random.default_rng(3)
+    pool = rng.integers(0, 2**63, 9000, dtype=np.uint64)
+    sets = [np.unique(rng.choice(pool, n, replace=False)) for n in (300, 700, 5000, 8000)]
+    widths = [jaccard.groups_for(len(u)) for u in sets]
+    assert widths == sorted(widths) and jaccard.groups_for(0) == jaccard.GROUPS and jaccard.groups_for(10**7) == jaccard.MOST_GROUPS
+    points = jaccard.folded([jaccard.count_vector(u, w).astype(np.uint16).tobytes() for u, w in zip(sets, widths, strict=True)])
+    assert points.shape == (4, min(widths)) and points.sum(1).tolist() == list(map(len, sets))
+    for i, a in enumerate(sets):
+        for j, b in enumerate(sets):
+            assert len(np.intersect1d(a, b)) <= np.minimum(points[i], points[j]).sum()
+
+
 def test_mix(odd, odd_rows, empty):
     got = mixing.mix(odd, (0.5, 1.5)).collect()
     by = {b: [r for r in got if r.budget == b] for b in (0, 1)}
