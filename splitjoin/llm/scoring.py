@@ -2,17 +2,20 @@
 
 Tokens are words after A-Z is lower-cased, then one end. The unigram level adds ``ADD`` to every count and
 has one slot for all unknown words; its counts cover every word of every training text. Longer n-grams, up
-to three tokens, are counted over all training texts too, between symbols that make up at least
-``SYMBOL_SHARE`` of the tokens, and kept from ``GRAM_SHARE`` of the tokens on (and from two occurrences): as
-counts sum to the number of tokens, there are at most 1 / share of either, however large the corpus. A kept
-n-gram gets its count less ``DISCOUNT``; what is left of a context's mass goes to all other tokens in
-proportion to the shorter context, so every state's distribution sums to 1.
+to three tokens, are counted over all training texts too, and every one that occurs ``LEAST`` times is kept,
+whatever the corpus. A kept n-gram gets its count less ``DISCOUNT``; what is left of a context's mass goes to
+all other tokens in proportion to the shorter context, so every state's distribution sums to 1.
 
 Contexts are states, kept n-grams arcs; a failure arc leads to the context without its first token and
-carries the backoff weight. One traversal from left to right adds up the log10 probabilities.
+carries the backoff weight. A score adds up the log10 probabilities from left to right. :class:`Automaton`
+holds the model of a small corpus in memory; :func:`score_texts` never has the whole of it in one place.
 
 Texts are read once, into blocks of numbered words. Each block's distinct words meet the corpus counts in one
-shuffle by word and go back to their block, so no task holds the vocabulary.
+shuffle by word and go back to their block. Pairs, then triples, do the same as packed arrays: a block sends
+its own n-grams to parts by hash, a part sums them, numbers those that are kept and answers each block, and
+what the kept n-grams of a context add up to is summed by context and answered likewise. An n-gram is sent
+only if both n-grams inside it are kept, as no other can be. Parts grow in number with the corpus, not in
+size; no task holds the vocabulary or the model, and the driver gets sizes only.
 
 Defined cases: a null text is empty and has the end alone; a null id is in the training part; with nothing to
 train on every token is unknown; rows are independent, so repeated rows count repeatedly and score equally;
@@ -30,15 +33,17 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import release, ship_code, written
+from .common import drop_written, release, ship_code, written
 
 ADD = 0.1
-SYMBOL_SHARE = 1 / 20_000
-GRAM_SHARE = 1 / 200_000
+#: Occurrences from which an n-gram of two or three tokens is kept.
+LEAST = 2
 DISCOUNT = 0.75
+#: N-grams of a part, at most some, with repeats in different blocks.
+PART_GRAMS = 2_000_000
 BLOCK_BYTES = 16 << 20
 BLOCK_WORDS = 400_000
-#: Symbols besides frequent words.
+#: Symbols besides words.
 END, BEGIN, FIRST_WORD = 0, 1, 2
 _SHIFT = 20
 
@@ -188,73 +193,263 @@ def build_automaton(symbols: dict[bytes, int], counts: dict[int, int], tokens: i
     return m
 
 
-def _block_symbols(group: pa.Table, symbols: dict[bytes, int], size: int) -> np.ndarray:
-    """local number -> symbol, -1 where there is none."""
-    out = np.full(size, -1, np.int64)
-    for local, word in zip(group.column("local").to_pylist(), group.column("word").to_pylist(), strict=True):
-        if word is not None:
-            out[local] = symbols.get(word, -1)
+#: kind: n-grams of a block, contexts a block asks for, what contexts add up to in a part, a block's symbol counts.
+_GRAMS, _ASKS, _SUMS, _WORDS = 0, 1, 2, 3
+_PACKED = "kind int, part long, block long, at binary, x binary, y binary, n binary, m binary"
+_ANSWERS = "kind int, level int, part long, block long, at binary, x binary, n binary, m binary, k binary"
+#: Numbers of the two symbols that stand for no word.
+_IDS = {END: -2, BEGIN: -1}
+
+
+def _parts_of(x: np.ndarray, y: np.ndarray | int, parts: int) -> np.ndarray:
+    h = x.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.asarray(y).astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)
+    h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return ((h >> np.uint64(20)) % np.uint64(parts)).astype(np.int64)
+
+
+def _by_part(part: np.ndarray, *columns: np.ndarray):
+    """part, then the columns' rows of it in their order."""
+    if not len(part):
+        return
+    order = np.argsort(part, kind="stable")
+    part, columns = part[order], [c[order] for c in columns]
+    cuts = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1]]))
+    for a, b in zip(cuts.tolist(), [*cuts[1:].tolist(), len(part)], strict=True):
+        yield int(part[a]), *(c[a:b] for c in columns)
+
+
+def _packed(x: np.ndarray) -> bytes:
+    """Byte planes, which shuffles and files compress well."""
+    return x.view(np.uint8).reshape(len(x), x.itemsize).T.tobytes()
+
+
+def _unpacked(raw: bytes, kind) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(size, -1).T).reshape(-1).view(kind)
+
+
+def _places(raw: bytes) -> np.ndarray:
+    """Ascending places, kept as steps."""
+    return np.cumsum(_unpacked(raw, np.int32))
+
+
+def _table(rows: list[tuple], schema: str) -> pa.Table:
+    types = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}
+    fields = [f.split() for f in schema.split(", ")]
+    columns = zip(*rows, strict=True) if rows else [[]] * len(fields)
+    packed = {f: [_packed(np.diff(x, prepend=x.dtype.type(0)) if f == "at" else x) if isinstance(x, np.ndarray) else x for x in c] for (f, _), c in zip(fields, columns, strict=True)}
+    return pa.table({f: pa.array(packed[f], types[t]) for f, t in fields})
+
+
+def _joined(column, kind) -> np.ndarray:
+    return np.concatenate([np.zeros(0, kind), *(_unpacked(x, kind) for x in column.to_pylist() if x is not None)])
+
+
+def _in_a_row(docs: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Symbols of all texts, each between ``BEGIN`` and ``END``; where texts start; their lengths with both."""
+    ids = [np.frombuffer(b, np.int32) for b in docs.column("ids").to_pylist()]
+    sizes = np.array([len(i) + 2 for i in ids], np.int64)
+    starts = np.cumsum(sizes) - sizes
+    seq = np.concatenate([x for i in ids for x in ([BEGIN], i.astype(np.int64) + FIRST_WORD, [END])])
+    return seq, starts, sizes
+
+
+def _pairs(seq: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Number of the pair that ends at each place, -1 at a text's begin; left and right symbol of each pair."""
+    base, rank = int(seq.max()) + 1, np.full(len(seq), -1, np.int64)
+    at = np.flatnonzero(seq != BEGIN)
+    code, rank[at] = np.unique(seq[at - 1] * base + seq[at], return_inverse=True)
+    return rank, code // base, code % base
+
+
+def _triples(rank: np.ndarray, kept: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Number of the triple of two kept pairs that ends at each place, or -1; left and right pair of each triple."""
+    out = np.full(len(rank), -1, np.int64)
+    at = np.flatnonzero((rank[1:] >= 0) & (rank[:-1] >= 0)) + 1
+    at = at[kept[rank[at]] & kept[rank[at - 1]]]
+    code, out[at] = np.unique(rank[at - 1] * len(kept) + rank[at], return_inverse=True)
+    return out, code // len(kept), code % len(kept)
+
+
+def _words(words: pa.Table, size: int, texts: int) -> tuple[np.ndarray, np.ndarray]:
+    """Number and count of each symbol of a block."""
+    name, count = np.zeros(size, np.int64), np.zeros(size, np.int64)
+    local = words.column("local").to_numpy() + FIRST_WORD
+    fit = local < size
+    name[local[fit]], count[local[fit]] = words.column("word").to_numpy()[fit], words.column("c").to_numpy()[fit]
+    for s, i in _IDS.items():
+        name[s], count[s] = i, texts
+    return name, count
+
+
+def _filled(answers: pa.Table, column: str, size: int) -> np.ndarray:
+    out = np.zeros(size, np.int64)
+    for at, x in zip(answers.column("at").to_pylist(), answers.column(column).to_pylist(), strict=True):
+        out[_places(at)] = _unpacked(x, np.int64)
     return out
 
 
-def _grams(texts: DataFrame, named: DataFrame, symbols: dict[bytes, int]) -> DataFrame:
-    """size, code, n: n-grams of two and three symbols in training texts, summed by block."""
-    base = len(symbols) + FIRST_WORD
-
-    def count(docs: pa.Table, words: pa.Table) -> pa.Table:
-        ids = [np.frombuffer(b, np.int32) for b in docs.column("ids").to_pylist()]
-        top = 1 + max([int(i.max()) for i in ids if len(i)] + words.column("local").to_pylist(), default=0)
-        to = _block_symbols(words, symbols, top)
-        out = []
-        flat = [x for i in ids for x in ([BEGIN], to[i], [END], [-1])]
-        seq = np.concatenate(flat).astype(np.int64) if flat else np.zeros(0, np.int64)
-        for order in (2, 3):
-            n = len(seq) - order + 1
-            if n <= 0:
-                continue
-            code, ok = np.zeros(n, np.int64), np.ones(n, bool)
-            for k in range(order):
-                part = seq[k : k + n]
-                ok &= part >= 0
-                if k:
-                    ok &= part != BEGIN
-                code = code * base + part
-            codes, sums = np.unique(code[ok], return_counts=True)
-            out.append((np.full(len(codes), order, np.int32), codes, sums))
-        parts = [np.concatenate(p) for p in zip(*out, strict=True)] if out else [np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64)]
-        return pa.table({"size": pa.array(parts[0], pa.int32()), "code": pa.array(parts[1], pa.int64()), "n": pa.array(parts[2], pa.int64())})
-
-    left = texts.where("NOT held").select("block", "ids").groupBy("block")
-    return left.cogroup(named.select("block", "local", "word").groupBy("block")).applyInArrow(count, "size int, code long, n long").groupBy("size", "code").agg(F.sum("n").alias("n"))
-
-
-def _scores(texts: DataFrame, counts: DataFrame, model: Automaton, id_col: str, kind: str) -> DataFrame:
-    shared = texts.sparkSession.sparkContext.broadcast(model)
-
-    def score(docs: pa.Table, words: pa.Table) -> pa.Table:
-        m = shared.value
-        ids = [np.frombuffer(b, np.int32) for b in docs.column("ids").to_pylist()]
-        top = 1 + max([int(i.max()) for i in ids if len(i)], default=0)
-        seen = np.zeros(max(top, 1 + max(words.column("local").to_pylist(), default=0)), np.int64)
-        seen[words.column("local").to_numpy()] = words.column("c").to_numpy()
-        to, lone = _block_symbols(words, m.symbols, len(seen)), m.unigram(seen)
-        end = float(m.unigram(m.end_count))
-        known, base, full = [], [], []
-        for i in ids:
-            here = lone[i]
-            known.append(int((seen[i] > 0).sum()) + (m.end_count > 0))
-            base.append(float(here.sum()) + end)
-            full.append(m.score([*to[i].tolist(), END], [*here.tolist(), end]))
+def _sent(block: int, place: np.ndarray, fits: np.ndarray, left, right, name, count, train: np.ndarray, parts: int) -> pa.Table:
+    """A block's n-grams with their counts in training texts, and all that may be contexts in it, whatever follows."""
+    n = np.bincount(place[train & (place >= 0)], minlength=len(left)).astype(np.int32)
+    at = np.flatnonzero(fits).astype(np.int32)
+    x, y = name[left[at]], name[right[at]]
+    rows = [(_GRAMS, p, block, a, x, y, n, m) for p, a, x, y, n, m in _by_part(_parts_of(x, y, parts), at, x, y, n[at], count[right[at]])]
+    asks = np.flatnonzero(count >= LEAST).astype(np.int32)
+    rows += [(_ASKS, p, block, a, x, None, None, None) for p, a, x in _by_part(_parts_of(name[asks], 0, parts), asks, name[asks])]
+    return _table(rows, _PACKED)
+
+
+def _send_pairs(texts: int, parts: int):
+    def send(docs: pa.Table, words: pa.Table) -> pa.Table:
+        if not docs.num_rows:
+            return _table([], _PACKED)
+        seq, _, sizes = _in_a_row(docs)
+        name, count = _words(words, max(int(seq.max()) + 1, FIRST_WORD), texts)
+        place, left, right = _pairs(seq)
+        fits = (count[left] >= LEAST) & (count[right] >= LEAST)
+        train = np.repeat(~docs.column("held").to_numpy(zero_copy_only=False).astype(bool), sizes)
+        block = docs.column("block")[0].as_py()
+        seen = _table([(_WORDS, None, block, np.arange(len(count), dtype=np.int32), None, None, None, count)], _PACKED)
+        return pa.concat_tables([seen, _sent(block, place, fits, left, right, name, count, train, parts)])
+
+    return send
+
+
+def _send_triples(parts: int):
+    def send(docs: pa.Table, pairs: pa.Table) -> pa.Table:
+        if not docs.num_rows:
+            return _table([], _PACKED)
+        seq, _, sizes = _in_a_row(docs)
+        rank, left, _ = _pairs(seq)
+        name, count = _filled(pairs, "x", len(left)), _filled(pairs, "n", len(left))
+        place, left, right = _triples(rank, count >= LEAST)
+        train = np.repeat(~docs.column("held").to_numpy(zero_copy_only=False).astype(bool), sizes)
+        return _sent(docs.column("block")[0].as_py(), place, np.ones(len(left), bool), left, right, name, count, train, parts)
+
+    return send
+
+
+def _count(level: int, parts: int):
+    """Sums a part's n-grams: the kept ones go back to their blocks, their sums to the parts of their contexts."""
+
+    def count(t: pa.Table) -> pa.Table:
+        x, y, n, m = (_joined(t.column(c), np.int32 if c == "n" else np.int64) for c in ("x", "y", "n", "m"))
+        order = np.lexsort((y, x))
+        new = np.ones(len(x), bool)
+        new[1:] = (x[order[1:]] != x[order[:-1]]) | (y[order[1:]] != y[order[:-1]])
+        first = np.flatnonzero(new)
+        c = np.add.reduceat(n[order].astype(np.int64), first)
+        gram = np.empty(len(x), np.int64)
+        gram[order] = np.cumsum(new) - 1
+        kept, number, rows, a = c >= LEAST, t.column("part")[0].as_py() << 32, [], 0
+        for block, raw in zip(t.column("block").to_pylist(), t.column("at").to_pylist(), strict=True):
+            at = _places(raw).astype(np.int32)
+            here = gram[a : a + len(at)]
+            fit = kept[here]
+            if fit.any():
+                rows.append((_GRAMS, level, None, block, at[fit], here[fit] + number if level == 2 else None, c[here[fit]], None, None))
+            a += len(at)
+        if kept.any():
+            left, c, m = x[order[first[kept]]], c[kept], m[order[first[kept]]]
+            runs = np.flatnonzero(np.concatenate([[True], left[1:] != left[:-1]]))
+            k, left = np.diff(np.append(runs, len(left))).astype(np.int64), left[runs]
+            sums = _by_part(_parts_of(left, 0, parts), left, np.add.reduceat(c, runs), np.add.reduceat(m, runs), k)
+            rows += [(_SUMS, level, p, None, None, x, n, m, k) for p, x, n, m, k in sums]
+        return _table(rows, _ANSWERS)
+
+    return count
+
+
+def _contexts(level: int):
+    """Answers a part's contexts: sums over the kept n-grams that go on from each."""
+
+    def answer(t: pa.Table) -> pa.Table:
+        kind = t.column("kind").to_numpy()
+        sums, asks = t.filter(pa.array(kind == _SUMS)), t.filter(pa.array(kind == _ASKS))
+        x, at = np.unique(_joined(sums.column("x"), np.int64), return_inverse=True)
+        total = []
+        for c in ("n", "m", "k"):
+            total.append(np.zeros(len(x), np.int64))
+            np.add.at(total[-1], at, _joined(sums.column(c), np.int64))
+        rows = []
+        for block, place, raw in zip(*(asks.column(c).to_pylist() for c in ("block", "at", "x")), strict=True) if len(x) else ():
+            asked = _unpacked(raw, np.int64)
+            found = np.minimum(np.searchsorted(x, asked), len(x) - 1)
+            fit = x[found] == asked
+            if fit.any():
+                rows.append((_ASKS, level, None, block, _places(place).astype(np.int32)[fit], None, *(c[found[fit]] for c in total)))
+        return _table(rows, _ANSWERS)
+
+    return answer
+
+
+def _level(sent: DataFrame, level: int, parts: int) -> list[DataFrame]:
+    """The kept n-grams of each block, the sums of the contexts in each block, and for pairs the counts of its symbols."""
+    spark = sent.sparkSession
+    sent = written(sent, "grams")
+    release(spark)
+    seen = [written(sent.where(F.col("kind") == _WORDS), "words")] if level == 2 else []
+    counted = sent.where(F.col("kind") == _GRAMS).groupBy("part").applyInArrow(_count(level, parts), _ANSWERS)
+    counted = written(counted, "kept")
+    release(spark)
+    asks = sent.where(F.col("kind") == _ASKS).select("kind", "part", "block", "at", "x", "n", "m", F.lit(None).cast("binary").alias("k"))
+    sums = counted.where(F.col("kind") == _SUMS).select(*asks.columns)
+    contexts = written(asks.unionByName(sums).groupBy("part").applyInArrow(_contexts(level), _ANSWERS), "contexts")
+    release(spark)
+    drop_written(sent)
+    return [counted.where(F.col("kind") == _GRAMS), contexts, *seen]
+
+
+def _weights(total, below, kinds, count, covered) -> np.ndarray:
+    """log10 backoff weight of contexts, 0 where none goes on from them."""
+    used = (total - DISCOUNT * kinds) / np.maximum(count, 1)
+    return np.where(kinds > 0, np.log10(np.maximum(1 - used, 1e-12) / np.maximum(1 - covered, 1e-12)), 0.0)
+
+
+def _scores(texts: DataFrame, answers: DataFrame, tokens: int, kinds: int, id_col: str, kind: str) -> DataFrame:
+    def score(docs: pa.Table, rest: pa.Table) -> pa.Table:
+        seq, starts, sizes = _in_a_row(docs)
+        where = rest.column("kind").to_numpy(zero_copy_only=False), rest.column("level").to_numpy(zero_copy_only=False)
+
+        def of(kind, level):
+            return rest.filter(pa.array((where[0] == kind) & (where[1] == level)))
+
+        seen = _joined(of(_WORDS, 1).column("m"), np.int64)
+        size, divisor = len(seen), tokens + ADD * (kinds + 1)
+        lone = np.log10((seen[seq] + ADD) / divisor)
+        lone[starts] = 0.0
+        sums = of(_ASKS, 2)
+        total, below, k = (_filled(sums, c, size) for c in "nmk")
+        lower = _weights(total, below, k, seen, (below + ADD * k) / divisor)
+        rank, left, right = _pairs(seq)
+        pairs = _filled(of(_GRAMS, 2), "n", len(left))
+        sums = of(_ASKS, 3)
+        total, below, k = (_filled(sums, c, len(left)) for c in "nmk")
+        upper = _weights(total, below, k, pairs, (below - DISCOUNT * k) / np.maximum(seen[right], 1))
+        place, first, _ = _triples(rank, pairs >= LEAST)
+        triples = _filled(of(_GRAMS, 3), "n", len(first))
+        full = lone.copy()
+        at = np.flatnonzero(rank >= 0)
+        c, before = pairs[rank[at]], seq[at - 1]
+        full[at] = np.where(c > 0, np.log10(np.maximum(c - DISCOUNT, 0.1) / np.maximum(seen[before], 1)), lower[before] + lone[at])
+        at = at[before != BEGIN]
+        context = rank[at - 1]
+        c = np.zeros(len(at), np.int64)
+        c[place[at] >= 0] = triples[place[at][place[at] >= 0]]
+        full[at] = np.where(c > 0, np.log10(np.maximum(c - DISCOUNT, 0.1) / np.maximum(pairs[context], 1)), upper[context] + full[at])
+        known = (seen[seq] > 0).astype(np.int64)
+        known[starts] = 0
         return pa.table(
             {
-                id_col: docs.column("id"), "held_out": docs.column("held"), "n_tokens": pa.array([len(i) + 1 for i in ids], pa.int64()),
-                "n_known": pa.array(known, pa.int64()), "train_tokens": pa.array([m.tokens] * len(ids), pa.int64()),
-                "base_score": pa.array(base, pa.float64()), "score": pa.array(full, pa.float64()),
+                id_col: docs.column("id"), "held_out": docs.column("held"), "n_tokens": pa.array(sizes - 1),
+                "n_known": pa.array(np.add.reduceat(known, starts)), "train_tokens": pa.array([tokens] * len(sizes), pa.int64()),
+                "base_score": pa.array(np.add.reduceat(lone, starts)), "score": pa.array(np.add.reduceat(full, starts)),
             }
         )
 
     left = texts.select("block", "id", "held", "ids").groupBy("block")
-    return left.cogroup(counts.select("block", "local", "word", "c").groupBy("block")).applyInArrow(
+    return left.cogroup(answers.select("block", "kind", "level", "at", "n", "m", "k").groupBy("block")).applyInArrow(
         score, f"{id_col} {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     )
 
@@ -265,26 +460,24 @@ def score_texts(docs: DataFrame, held, id_col: str = "doc_id") -> DataFrame:
     ship_code(spark)
     blocks = written(read_blocks(docs, held, id_col), "blocks")
     texts, words = blocks.where("ids IS NOT NULL"), blocks.where("word IS NOT NULL")
-    train = texts.where("NOT held").agg(F.count(F.lit(1)), F.coalesce(F.sum("size"), F.lit(0))).collect()[0]
-    n_texts, tokens = train[0], train[1] + train[0]
-    frequent = max(2.0, tokens * SYMBOL_SHARE)
+    sizes = {r.held: (r.texts, r.words) for r in texts.groupBy("held").agg(F.count(F.lit(1)).alias("texts"), F.sum("size").alias("words")).collect()}
+    n_texts, tokens = sizes.get(False, (0, 0))[0], sum(sizes.get(False, (0, 0)))
+    parts = sum(map(sum, sizes.values())) // PART_GRAMS + 1
     by_word = Window.partitionBy("word")
-    met = words.select("block", "word", "local", F.sum("seen").over(by_word).alias("c"), (F.min("block").over(by_word) == F.col("block")).alias("fresh"))
-    counts = written(met.withColumn("word", F.when(F.col("c") >= frequent, F.col("word"))), "counts")
+    met = words.select("block", "word", "local", "seen", F.monotonically_increasing_id().alias("nth"))
+    met = met.select("block", "local", "nth", F.sum("seen").over(by_word).alias("c"), F.min("nth").over(by_word).alias("word"))
+    counts = written(met.select("block", "local", "word", "c", (F.col("nth") == F.col("word")).alias("fresh")), "counts")
     release(spark)
     kinds = counts.where("fresh AND c > 0").count() + (n_texts > 0)
-    found = counts.where("fresh AND word IS NOT NULL").select("word", "c").orderBy(F.desc("c"), "word").collect()
-    symbols = {bytes(r.word): FIRST_WORD + i for i, r in enumerate(found)}
-    context = {END: n_texts, BEGIN: n_texts} | {FIRST_WORD + i: r.c for i, r in enumerate(found)}
-    least = max(2.0, tokens * GRAM_SHARE)
-    kept = _grams(texts, counts.where("word IS NOT NULL"), symbols).where(F.col("n") >= least).collect()
+    texts = written(texts, "texts")
+    drop_written(blocks)
+    docs_of = texts.select("block", "held", "ids").groupBy("block")
+    words = counts.select("block", "local", "word", "c").groupBy("block")
+    pairs, pair_sums, seen = _level(docs_of.cogroup(words).applyInArrow(_send_pairs(n_texts, parts), _PACKED), 2, parts)
+    drop_written(counts)
+    known = pairs.select("block", "at", "x", "n").groupBy("block")
+    triples, triple_sums = _level(docs_of.cogroup(known).applyInArrow(_send_triples(parts), _PACKED), 3, parts)
     release(spark)
-    base, pairs, triples = len(symbols) + FIRST_WORD, {}, {}
-    for r in sorted(kept):
-        if r["size"] == 2:
-            pairs[divmod(r.code, base)] = r.n
-        else:
-            rest, w = divmod(r.code, base)
-            triples[(*divmod(rest, base), w)] = r.n
-    model = build_automaton(symbols, context, tokens, kinds, n_texts, pairs, triples)
-    return _scores(texts, counts, model, id_col, docs.schema[id_col].dataType.simpleString())
+    seen = seen.withColumns({"level": F.lit(1), "k": F.lit(None).cast("binary")}).select(*pairs.columns)
+    answers = pairs.unionByName(pair_sums).unionByName(triples).unionByName(triple_sums).unionByName(seen)
+    return _scores(texts, answers, tokens, kinds, id_col, docs.schema[id_col].dataType.simpleString())

@@ -270,3 +270,29 @@ def test_states_sum_to_one():
                 s = m.fail[s]
 
         assert sum(p(w) for w in base) + 10 ** (m.to_root[s] + float(m.unigram(0))) == pytest.approx(1)
+
+
+def test_all_repeated_ngrams_are_kept_whatever_the_corpus(spark, monkeypatch):
+    import random
+
+    monkeypatch.setattr(scoring, "BLOCK_BYTES", 3000)
+    monkeypatch.setattr(scoring, "PART_GRAMS", 3000)
+    rng = random.Random(8)
+    fill = [" ".join(f"w{rng.randint(0, 300)}" for _ in range(60)) for _ in range(1000)]
+    texts = [*fill, "rare pair here", "rare pair here", "rare pair there", "", None]
+    rows = [(i, t, i % 9 == 4) for i, t in enumerate(texts)] + [(5000, "a rare pair here w1 w2 never", True)]
+    got = {r.doc_id: r.score for r in scoring.score_texts(spark.createDataFrame(rows, "doc_id long, text string, held boolean").repartition(5), F.col("held")).collect()}
+    single, pairs, triples, names = Counter(), Counter(), Counter(), {}
+    seqs = {i: [names.setdefault(w, scoring.FIRST_WORD + len(names)) for w in (t or "").split()] for i, t, _ in rows}
+    train = [[scoring.BEGIN, *seqs[i], scoring.END] for i, _, h in rows if not h]
+    for s in train:
+        single.update(s[1:])
+        pairs.update(zip(s, s[1:], strict=False))
+        triples.update(zip(s, s[1:], s[2:], strict=False))
+    n = sum(single.values())
+    keep = [{k: c for k, c in some.items() if c > 1} for some in (pairs, triples)]
+    m = scoring.build_automaton({}, {**single, scoring.BEGIN: len(train)}, n, len(single), len(train), *keep)
+    for i, s in seqs.items():
+        whole = [*s, scoring.END]
+        assert got[i] == pytest.approx(m.score([w if single[w] else -1 for w in whole], [float(m.unigram(single[w])) for w in whole]), abs=1e-6)
+    assert len(got) == len(rows) and n > 40_000
