@@ -1,7 +1,9 @@
 """Approximate nearest neighbours on shifted space-filling curves.
 
-Each of several curves projects the vectors at random to few dimensions, shifts them, and orders them along
-a Hilbert curve; Spark range-partitions the order and every vector gets its rank. A query looks at the blocks
+Each of several curves projects the vectors at random to few dimensions, scales every projection by its own
+quantiles, shifts them, and orders them along a Hilbert curve; so cells follow the rows, wherever these crowd
+and however far others lie, and rows of one cell are ordered by a further projection of their curve. The
+quantiles come from a hashed sample; they place rows and drop none. Spark range-partitions the order and every vector gets its rank. A query looks at the blocks
 of the order that lie within ``share`` of all ranks on either side of its own; the windows of all curves are
 merged and ranked again by exact distance on the original vectors. The windows are a share of the index
 because vectors without cluster structure keep no fixed number of true neighbours near them on a curve;
@@ -29,6 +31,8 @@ SHARE = 0.03
 CURVE_DIMS = 8
 BITS = 6
 BLOCK = 512
+#: Vectors of each length that quantiles are taken from, in the mean, and quantiles kept of each projection.
+SAMPLE, QUANTILES = 8192, 1024
 
 
 def hilbert_keys(cells: np.ndarray, bits: int) -> np.ndarray:
@@ -54,18 +58,45 @@ def hilbert_keys(cells: np.ndarray, bits: int) -> np.ndarray:
     return key
 
 
-def curve_keys(x: np.ndarray, curve: int, spread: float) -> np.ndarray:
-    """Keys of vectors on one curve; ``spread``: root mean square of their components."""
+def projected(x: np.ndarray, curve: int) -> np.ndarray:
+    """The projections of a curve, and last the one that orders rows of a cell."""
     dims = x.shape[1]
     width = min(CURVE_DIMS, dims)
-    shift = np.random.default_rng([17, curve, dims]).uniform(-1, 1, width)
-    y = x @ rotation(dims, 100 + curve)[:, :width] / spread + shift
-    cells = np.clip(np.floor((y + 5) / 10 * (1 << BITS)), 0, (1 << BITS) - 1)
-    return hilbert_keys(cells, BITS)
+    turned = x @ rotation(dims, 100 + curve)
+    return turned[:, [*range(width), width if width < dims else curve % dims]]
 
 
-def _placed(classes: DataFrame, curves: int, spread: float) -> DataFrame:
-    """curve, dims, key, node."""
+def borders(sample: np.ndarray, curves: int) -> np.ndarray:
+    """Quantiles of each projection of each curve: curve, projection, quantile."""
+    at = np.linspace(0, 1, min(QUANTILES, len(sample)))
+    return np.stack([np.quantile(projected(sample, c)[:, :-1], at, axis=0).T for c in range(curves)])
+
+
+def curve_keys(x: np.ndarray, curve: int, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Keys of vectors on one curve and their order in a cell; ``cuts``: the quantiles of its projections."""
+    y = projected(x, curve)
+    shift = np.random.default_rng([17, curve, x.shape[1]]).uniform(0, 0.25, len(cuts))
+    u = np.stack([np.searchsorted(c, y[:, i]) / (len(c) + 1) for i, c in enumerate(cuts)], 1)
+    return hilbert_keys(np.floor((u + shift) / 1.25 * (1 << BITS)), BITS), y[:, -1]
+
+
+def _sample(classes: DataFrame) -> dict[int, np.ndarray]:
+    """Some vectors of each length, all of them where there are few."""
+    sized = classes.select("node", "embedding", F.size("embedding").alias("dims"))
+    rates = {r.dims: min(1.0, SAMPLE / r["count"]) for r in sized.groupBy("dims").count().collect()}
+    if not rates:
+        return {}
+    rate = F.broadcast(classes.sparkSession.createDataFrame(list(rates.items()), "dims int, rate double"))
+    some = sized.join(rate, "dims").where((F.col("rate") >= 1) | (F.pmod(F.xxhash64("node"), F.lit(1 << 40)) < F.col("rate") * (1 << 40)))
+    out: dict[int, list] = {d: [] for d in rates}
+    for r in some.select("dims", "embedding").collect():
+        out[r.dims].append(r.embedding)
+    return {d: np.array(v, np.float64).reshape(-1, d) if v else np.zeros((1, d)) for d, v in out.items()}
+
+
+def _placed(classes: DataFrame, curves: int) -> DataFrame:
+    """curve, dims, key, fine, node."""
+    cuts = classes.sparkSession.sparkContext.broadcast({d: borders(x, curves) for d, x in _sample(classes).items()})
 
     def run(batches):
         for batch in batches:
@@ -75,12 +106,13 @@ def _placed(classes: DataFrame, curves: int, spread: float) -> DataFrame:
                 x, node = matrix(batch.column(1).take(at), d), batch.column(0).take(at)
                 for c in range(curves):
                     n = len(node)
+                    key, fine = curve_keys(x, c, cuts.value[d][c])
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.full(n, c, np.int32)), pa.array(np.full(n, d, np.int32)), pa.array(curve_keys(x, c, spread)), node],
-                        names=["curve", "dims", "key", "node"],
+                        [pa.array(np.full(n, c, np.int32)), pa.array(np.full(n, d, np.int32)), pa.array(key), pa.array(fine), node],
+                        names=["curve", "dims", "key", "fine", "node"],
                     )
 
-    return classes.select("node", "embedding").mapInArrow(run, "curve int, dims int, key long, node long")
+    return classes.select("node", "embedding").mapInArrow(run, "curve int, dims int, key long, fine double, node long")
 
 
 def _ranked(placed: DataFrame) -> DataFrame:
@@ -101,7 +133,7 @@ def _ranked(placed: DataFrame) -> DataFrame:
                 n += b - a
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(at)], names=["curve", "dims", "node", "slice", "at"])
 
-    order = ["curve", "dims", "key", "node"]
+    order = ["curve", "dims", "key", "fine", "node"]
     cut = placed.repartitionByRange(*order).sortWithinPartitions(*order).select("curve", "dims", "node", F.spark_partition_id().alias("slice"))
     cut = written(cut.mapInArrow(number, "curve int, dims int, node long, slice int, at long"), "slices")
     counts = cut.groupBy("curve", "dims", "slice").agg(F.count(F.lit(1)).alias("n"))
@@ -154,11 +186,10 @@ def nearest(vectors: DataFrame, queries, k: int = 10, curves: int = CURVES, shar
     classes = few.groupBy("embedding").agg(F.sort_array(F.collect_list("id")).alias("ids"))
     classes = written(classes.withColumn("node", F.monotonically_increasing_id()), "vectors")
     asked = written(rows.where("asks").join(classes.select("embedding", "node"), "embedding").select("id", "node"), "asked")
-    size = classes.agg(F.count(F.lit(1)), F.avg(F.expr("aggregate(embedding, 0D, (s, x) -> s + x * CAST(x AS DOUBLE)) / size(embedding)"))).collect()[0]
-    spread = float(np.sqrt(size[1])) if size[1] and np.isfinite(size[1]) else 1.0
-    ranked = written(_ranked(_placed(classes, curves, spread)).withColumn("block", F.floor(F.col("rank") / BLOCK)), "ranked")
+    size = classes.count()
+    ranked = written(_ranked(_placed(classes, curves)).withColumn("block", F.floor(F.col("rank") / BLOCK)), "ranked")
     release(spark)
-    reach = -(-max(int(size[0] * share), 1) // BLOCK)
+    reach = -(-max(int(size * share), 1) // BLOCK)
     ask = ranked.join(asked.select("node").distinct(), "node").withColumn("block", F.explode(F.sequence(F.col("block") - reach, F.col("block") + reach)))
     ask = ask.select("curve", "dims", "block", F.lit(True).alias("asks"), "node")
     looked = ranked.join(ask.select("curve", "dims", "block").distinct(), ["curve", "dims", "block"], "left_semi")

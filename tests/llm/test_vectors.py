@@ -89,6 +89,25 @@ def test_recall_on_the_given_table(spark):
     assert hits / (10 * len(got)) >= 0.9
 
 
+def test_recall_in_a_tight_group_and_beside_huge_vectors(spark, monkeypatch):
+    monkeypatch.setattr(curve_search, "BLOCK", 16)  # windows of 3 % of the ranks, not of a block
+    rng = np.random.default_rng(6)
+    x = rng.standard_normal((6000, 32))
+    x[:2000] = x[0] + 2e-4 * rng.standard_normal((2000, 6)) @ rng.standard_normal((6, 32))
+    x[2000:2010] *= 1e4
+    x = x.astype("f4")
+    got = {}
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    for r in curve_search.nearest(df, F.col("vec_id") % 50 == 0).where("query_id < 2000").collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    hits = 0
+    for q in range(0, 2000, 50):
+        d = ((x.astype("f8") - x[q]) ** 2).sum(1)
+        d[q] = np.inf
+        hits += len(set(np.argsort(d, kind="stable")[:10].tolist()) & got[q])
+    assert hits / 400 >= 0.9
+
+
 def test_hilbert_neighbours_are_one_step_apart():
     bits, dims = 3, 3
     cells = np.stack(np.meshgrid(*[np.arange(1 << bits)] * dims), -1).reshape(-1, dims)
