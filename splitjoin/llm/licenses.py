@@ -3,7 +3,7 @@
 Words are runs of digits, letters and non-ASCII characters after A-Z is lower-cased. One automaton holds
 all phrases, each as its words between single spaces, so one pass over a text finds every place. A tag
 (``spdx license identifier``) is followed in the raw text by an expression of identifiers, ``and``, ``or``,
-``with`` and brackets; it is brought to postfix form and evaluated to the sets of licences that satisfy it.
+``with`` and brackets, up to the next tag or the line's end; it is brought to postfix form and evaluated to the sets of licences that satisfy it.
 
 ``labels`` holds what phrases and expressions name; ``score`` is 1 for a text with a valid tag, 0.9 for a
 notice phrase, 0.5 for a weaker mention, else 0.
@@ -61,7 +61,8 @@ IDENTIFIERS = {
 }
 
 _FOLD = bytes(c + 32 if 0x41 <= c <= 0x5A else 0x20 if c < 0x80 and not (0x30 <= c <= 0x39 or 0x61 <= c <= 0x7A) else c for c in range(256))
-_TAG_LINE = re.compile(rb"spdx[^0-9a-z\x80-\xff]+license[^0-9a-z\x80-\xff]+identifier[ \t]*:?[ \t]*([^\r\n]*)", re.I)
+_TAG = re.compile(rb"spdx[^0-9a-z\x80-\xff]+license[^0-9a-z\x80-\xff]+identifier[ \t]*:?[ \t]*", re.I)
+_LINE_END = re.compile(rb"[\r\n]")
 _PIECE = re.compile(r"\(|\)|[A-Za-z0-9][A-Za-z0-9.+-]*|\S")
 _RANK = {"or": 1, "and": 2, "with": 3}
 
@@ -160,9 +161,11 @@ def scan(text: bytes | None) -> tuple[int, int, int | None, int | None, str, str
             strong |= label not in WEAK
     expressions, valid = [], False
     if tagged:
-        for hit in _TAG_LINE.finditer(text):
+        hits = list(_TAG.finditer(text))
+        for hit, stop in zip(hits, [*(h.start() for h in hits[1:]), len(text)], strict=True):
+            line = _LINE_END.search(text, hit.end(), stop)
             try:
-                postfix = to_postfix(hit[1].decode("utf-8", "replace"))
+                postfix = to_postfix(text[hit.end() : line.start() if line else stop].decode("utf-8", "replace"))
                 for need in evaluate(postfix):
                     extra |= {x.replace(",", " ") for x in need}
                 expressions.append(" ".join(postfix))

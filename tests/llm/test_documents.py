@@ -225,6 +225,12 @@ def test_broken_expressions(text):
         licenses.to_postfix(text)
 
 
+def test_every_tag_of_a_line_is_read():
+    tag = "SPDX-License-Identifier:"
+    got = licenses.scan(f"{tag} MIT some prose {tag} AND {tag} (GPL-2.0-only OR ISC) */ {tag} MPL-2.0\n{tag} Unlicense".encode())
+    assert got[5:] == ("gpl-2,isc,mit,mpl-2,unlicense", 1.0, ["MIT", "GPL-2.0-only ISC or", "MPL-2.0", "Unlicense"])
+
+
 def test_scores(spark, odd, odd_rows, empty):
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 10 == 0, F.lit(False))
     got = scoring.score_texts(odd, held).collect()
