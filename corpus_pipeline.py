@@ -41,7 +41,7 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     row = F.xxhash64(F.col("doc_id"), F.col("text"))
     named = docs.withColumn(f"{ADDED}row", row)
     kept = kept.select(F.col("doc").alias(f"{ADDED}kept_doc"), F.col("row").alias(f"{ADDED}kept_row"))
-    same = F.col("doc_id").cast("long").eqNullSafe(F.col(f"{ADDED}kept_doc")) & (F.col(f"{ADDED}row") == F.col(f"{ADDED}kept_row"))
+    same = F.col("doc_id").eqNullSafe(F.col(f"{ADDED}kept_doc")) & (F.col(f"{ADDED}row") == F.col(f"{ADDED}kept_row"))
     out = named.join(kept, same, "left_semi")
     counts = docs.agg(F.count(F.lit(1)), F.count_distinct("doc_id"), F.count_if(F.col("doc_id").isNull())).collect()[0]
     if counts[0] > counts[1] + counts[2]:

@@ -1,17 +1,67 @@
 """Connected components of links held in a DataFrame.
 
-Two steps take turns until nothing changes: every node ties its larger neighbours to its smallest one, and
-every node ties its smaller neighbours to the smallest. Each step is a minimum by key, a join and a
-distinct, so a node with very many links is summed before it is shuffled and its join can be split. Links
-are written to the shared folder after each round; the driver sees two numbers a round.
+First every task ties the nodes of its own links to the smallest node they reach there, in chunks of bounded
+size, so that links which many tasks have in common become equal and fall together. Then two steps take turns
+until nothing changes: every node ties its larger neighbours to its smallest one, and every node ties its
+smaller neighbours to the smallest. Each step is a minimum by key, a join and a distinct, so a node with very
+many links is summed before it is shuffled and its join can be split. Links are written to the shared folder
+after each round; the driver sees two numbers a round.
 """
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import drop_written, release, written
+from .common import drop_written, release, ship_code, written
+
+#: Links that a task contracts at once.
+CHUNK = 1 << 20
+
+
+def star(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(node, smallest node it reaches) of every node of the links a-b that is not the smallest itself."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    left, right, low = at[: len(a)], at[len(a) :], np.arange(len(nodes))
+    while True:
+        x, y = low[left], low[right]
+        apart = x != y
+        if not apart.any():
+            break
+        x, y = x[apart], y[apart]
+        np.minimum.at(low, np.maximum(x, y), np.minimum(x, y))
+        while (low != low[low]).any():
+            low = low[low]
+    tied = np.flatnonzero(low != np.arange(len(nodes)))
+    return nodes[tied], nodes[low[tied]]
+
+
+def _contracted(links: DataFrame) -> DataFrame:
+    """(u, v), u larger: the links of each task as stars."""
+    ship_code(links.sparkSession)
+
+    def run(batches):
+        held: list[pa.RecordBatch] = []
+
+        def out():
+            a, b = (np.concatenate([x.column(c).to_numpy() for x in held]) for c in (0, 1))
+            u, v = star(a, b)
+            held.clear()
+            return pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], names=["u", "v"])
+
+        n = 0
+        for batch in batches:
+            held.append(batch)
+            n += batch.num_rows
+            if n >= CHUNK:
+                yield out()
+                n = 0
+        if n:
+            yield out()
+
+    return links.mapInArrow(run, "u long, v long")
 
 
 def _tie(links: DataFrame, smallest: DataFrame) -> DataFrame:
@@ -37,7 +87,7 @@ def _mark(links: DataFrame) -> tuple:
 
 def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(id, component) for every id with a link to another; component is the smallest id that can be reached."""
-    now = links.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
+    now = _contracted(links.where(F.col(a) != F.col(b)).select(F.col(a).cast("long"), F.col(b).cast("long"))).distinct()
     now = written(now.withColumn("n", F.lit(0)), "links")
     mark = _mark(now)
     while mark[0]:

@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -20,11 +21,19 @@ def tiled(rows: DataFrame, tiles, node: str = "node") -> DataFrame:
     return rows.withColumn("tile", F.least("part", "other") * F.col("tiles") + F.greatest("part", "other")).drop("other")
 
 
-def slices(batches, rows: int) -> Iterator[pa.RecordBatch]:
-    """Batches of at most ``rows`` rows, for steps that make many rows or bytes of one."""
+#: Bytes of text and rows that a step in Python works on at once.
+SLICE_BYTES, SLICE_ROWS = 4 << 20, 2048
+
+
+def slices(batches, column: int, size: int = SLICE_BYTES, rows: int = SLICE_ROWS) -> Iterator[pa.RecordBatch]:
+    """Cuts of batches with at most ``size`` bytes in a text column and ``rows`` rows; a longer text is a cut of its own."""
     for batch in batches:
-        for at in range(0, batch.num_rows, rows):
-            yield batch.slice(at, rows)
+        ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
+        at, before = 0, 0
+        while at < batch.num_rows:
+            stop = max(at + 1, min(at + rows, int(np.searchsorted(ends, before + size, side="right"))))
+            yield batch.slice(at, stop - at)
+            at, before = stop, int(ends[stop - 1])
 
 
 def groups(batches, keys: int) -> Iterator[pa.Table]:

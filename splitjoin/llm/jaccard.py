@@ -10,10 +10,14 @@ a class of sizes, if the hash space is cut into more parts than can differ, at l
 Every set sends a key for each of its parts (its class's and the next class's); only sets that share a key
 meet in a tree. There are so many parts that nearly every set fills more than can differ; only a set that
 does not sends keys for its empty parts too.
-Inside a tree only a spanning forest of the surviving pairs is kept, so a group of n near copies costs n
-links. The survivors' components are then read again, and pairs not yet connected are verified exactly.
+Inside a tree only stars are kept, each node tied to the smallest one that surviving pairs reach, so a group of
+n near copies costs n links, the same ones whichever key brings them. The survivors' components are then read
+again, and pairs not yet connected are verified exactly: a large component is cut into chunks, each with a few
+sets that all chunks have, and only what a chunk does not connect to the component's largest group goes on to
+meet the whole component, tile by tile. So a group of near copies costs chunks, not the square of them.
 
-Equal sets are one class from the start. Large trees and components are cut into tiles of bounded size.
+Equal sets are one class from the start. Large trees and components are cut into tiles of bounded size. A key
+that very many sets send is one group of a window, which spills; no other key of these sets is in its task.
 
 Defined cases: null and empty texts have an empty set and link with nothing; fewer words than ``size`` make
 one shingle of all words; a null id takes no part and has a null component; rows of one id are one node per
@@ -44,8 +48,10 @@ LEAF = 32
 #: Sets in a tile of a large tree or component, and bytes of text in a tile of a component.
 TILE_SETS = 512
 TILE_BYTES = 8 << 20
-#: Texts read at once: a text of n words makes about n keys, and all keys of a slice are held together.
-SLICE_ROWS = 256
+#: Sets of a component that every chunk of it has.
+SHARED = 8
+#: Bytes of text whose keys are held together: a text of n words makes about n keys.
+KEY_BYTES = 1 << 20
 
 
 class CountTree:
@@ -116,31 +122,39 @@ class Forest:
 
 def sets_of(texts: list[bytes | None], size: int) -> Iterator[tuple[int, np.ndarray]]:
     """(place of the text, sorted distinct shingle hashes) of each text."""
-    pending: tuple[int, list[np.ndarray]] | None = None
+    place, held = -1, []
     for w in pieces(texts, overlap=size - 1, lower=True):
-        for d, u in _sets(w, size):
-            if pending and pending[0] == d:
-                pending[1].append(u)
-                continue
-            if pending:
-                yield pending[0], pending[1][0] if len(pending[1]) == 1 else np.unique(np.concatenate(pending[1]))
-            pending = (d, [u])
-    if pending:
-        yield pending[0], pending[1][0] if len(pending[1]) == 1 else np.unique(np.concatenate(pending[1]))
-
-
-def _sets(w: Words, size: int) -> Iterator[tuple[int, np.ndarray]]:
+        for d, short, u in _sets(w, size):
+            if d != place and place >= 0:
+                yield place, _whole(held)
+                held = []
+            place = d
+            held.append((short, u))
+    if place >= 0:
+        yield place, _whole(held)
+
+
+def _whole(parts: list[tuple[bool, np.ndarray]]) -> np.ndarray:
+    """The set of a text from its parts; while a long text has too few words for a shingle, its latest part has all of them."""
+    if len(parts) == 1:
+        return parts[0][1]
+    full = [u for short, u in parts if not short]
+    return np.unique(np.concatenate(full)) if full else parts[-1][1]
+
+
+def _sets(w: Words, size: int) -> Iterator[tuple[int, bool, np.ndarray]]:
+    """(text, whether all words so far are fewer than a shingle has, hashes) of each part."""
     h = w.hashes()
     grams = gram_hashes(h, size)
     first = w.first.tolist()
     for p, d in enumerate(w.docs.tolist()):
         lo, hi = first[p], first[p + 1]
         if hi - lo >= size:
-            yield d, np.unique(grams[lo : hi - size + 1])
+            yield d, False, np.unique(grams[lo : hi - size + 1])
         elif hi > lo and w.offsets[p] == 0:
-            yield d, gram_hashes(h[lo:hi], hi - lo) ^ np.uint64(hi - lo)
+            yield d, True, gram_hashes(h[lo:hi], hi - lo) ^ np.uint64(hi - lo)
         else:
-            yield d, np.zeros(0, np.uint64)
+            yield d, True, np.zeros(0, np.uint64)
 
 
 def groups_for(n: int, shingles: int = GROUP_SHINGLES) -> int:
@@ -215,7 +229,7 @@ def shingle_stats(docs: DataFrame, size: int, id_col: str) -> DataFrame:
 
     def run(batches):
         let_go()
-        for batch in batches:
+        for batch in slices(batches, 2):
             texts = batch.column(2).cast(pa.large_binary()).to_pylist()
             n, digest = np.zeros(len(texts), np.int64), np.zeros((len(texts), 2), np.int64)
             for d, u in sets_of(texts, size):
@@ -229,11 +243,12 @@ def shingle_stats(docs: DataFrame, size: int, id_col: str) -> DataFrame:
                 names=["doc", "row", "n", "node", "check", "bytes"],
             )
 
-    return _keyed(docs, id_col).mapInArrow(run, "doc long, row long, n long, node long, check long, bytes long")
+    kind = docs.schema[id_col].dataType.simpleString()
+    return _keyed(docs, id_col).mapInArrow(run, f"doc {kind}, row long, n long, node long, check long, bytes long")
 
 
 def _keyed(docs: DataFrame, id_col: str) -> DataFrame:
-    return docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(F.col(id_col), F.col("text")).alias("row"), "text")
+    return docs.select(F.col(id_col).alias("doc"), F.xxhash64(F.col(id_col), F.col("text")).alias("row"), "text")
 
 
 def _keys(texts: DataFrame, size: int, percent: int) -> DataFrame:
@@ -241,7 +256,7 @@ def _keys(texts: DataFrame, size: int, percent: int) -> DataFrame:
 
     def run(batches):
         let_go()
-        for batch in slices(batches, SLICE_ROWS):
+        for batch in slices(batches, 1, KEY_BYTES):
             raw = batch.column(1).cast(pa.large_binary()).to_pylist()
             at, keys = [], []
             for d, u in sets_of(raw, size):
@@ -261,7 +276,7 @@ def _vectors(texts: DataFrame, size: int) -> DataFrame:
 
     def run(batches):
         let_go()
-        for batch in batches:
+        for batch in slices(batches, 1):
             raw = batch.column(1).cast(pa.large_binary()).to_pylist()
             n, vec = [0] * len(raw), [b""] * len(raw)
             for d, u in sets_of(raw, size):
@@ -277,6 +292,14 @@ class _Links:
     def __init__(self):
         self.a, self.b = [], []
 
+    def star(self, forest: Forest, nodes: list[int]) -> None:
+        """A link from every node of a tree to the tree's first one."""
+        for i, node in enumerate(nodes):
+            top = forest.top(i)
+            if top != i:
+                self.a.append(node)
+                self.b.append(nodes[top])
+
     def batch(self, least: int = 1):
         if len(self.a) >= least:
             a, b, self.a, self.b = self.a, self.b, [], []
@@ -290,15 +313,14 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
         let_go()
         out = _Links()
         for group in groups(batches, 2):
-            nodes = group.column("node").to_numpy()
+            nodes = group.column("node").to_pylist()
             if len(nodes) > 1:
                 points = folded(group.column("vector").to_pylist())
                 tree, forest = CountTree(points, group.column("n").to_numpy(), percent), Forest(len(nodes))
                 for left, right in tree.pairs():
                     for i, j in zip(left.tolist(), right.tolist(), strict=True):
-                        if forest.join(i, j):
-                            out.a.append(int(nodes[i]))
-                            out.b.append(int(nodes[j]))
+                        forest.join(i, j)
+                out.star(forest, nodes)
             yield from out.batch(4096)
         yield from out.batch()
 
@@ -307,34 +329,75 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
     return sorted_rows.mapInArrow(run, "a long, b long")
 
 
-def _verified(texts: DataFrame, size: int, percent: int) -> DataFrame:
-    """Links (a, b) that span the pairs of a component whose sets reach the threshold."""
+def _verified(rows: DataFrame, size: int, percent: int) -> DataFrame:
+    """Links (a, b) that span the pairs of a (component, tile) whose sets reach the threshold.
+
+    ``rows``: component, tile, node, open, label, text. Nodes of one label are connected already; of two nodes
+    one must be ``open``.
+    """
 
     def run(batches):
         let_go()
         out = _Links()
         for group in groups(batches, 2):
-            nodes = group.column("node").to_numpy()
-            if len(nodes) > 1:
+            nodes = group.column("node").to_pylist()
+            is_open = group.column("open").to_numpy(zero_copy_only=False)
+            if len(nodes) > 1 and is_open.any():
                 sets = [u for _, u in sets_of(group.column("text").cast(pa.large_binary()).to_pylist(), size)]
                 width = groups_for(min(map(len, sets)), 1)
                 tree = CountTree(np.stack([count_vector(u, width) for u in sets]), np.array(list(map(len, sets))), percent)
-                forest = Forest(len(nodes))
+                forest, first = Forest(len(nodes)), {}
+                for i, label in enumerate(group.column("label").to_pylist()):
+                    forest.join(first.setdefault(label, i), i)
                 for left, right in tree.pairs():
-                    for i, j in zip(left.tolist(), right.tolist(), strict=True):
+                    some = is_open[left] | is_open[right]
+                    for i, j in zip(left[some].tolist(), right[some].tolist(), strict=True):
                         if forest.top(i) != forest.top(j):
                             shared = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
                             if 100 * shared >= percent * (len(sets[i]) + len(sets[j]) - shared):
                                 forest.join(i, j)
-                                out.a.append(int(nodes[i]))
-                                out.b.append(int(nodes[j]))
+                                out.a.append(nodes[i])
+                                out.b.append(nodes[j])
             yield from out.batch(4096)
         yield from out.batch()
 
-    sorted_rows = texts.select("component", "tile", "node", "text").repartition("component", "tile").sortWithinPartitions("component", "tile", "node")
+    sorted_rows = rows.select("component", "tile", "node", "open", "label", "text").repartition("component", "tile").sortWithinPartitions("component", "tile", "node")
     return sorted_rows.mapInArrow(run, "a long, b long")
 
 
+def _part(width) -> F.Column:
+    return F.pmod(F.xxhash64("node"), width).cast("int")
+
+
+def _chunks(maybe: DataFrame) -> DataFrame:
+    """component, tile, node, open, label: each node in one chunk of its component, a few nodes in all of them."""
+    own = maybe.select("component", _part(F.col("wide")).alias("tile"), "node")
+    nth = F.row_number().over(Window.partitionBy("component").orderBy("node"))
+    few = maybe.where("wide > 1").withColumn("nth", nth).where(F.col("nth") <= SHARED)
+    few = few.select("component", F.explode(F.sequence(F.lit(0), (F.col("wide") - 1).cast("int"))).alias("tile"), "node")
+    return own.unionByName(few).distinct().select("*", F.lit(True).alias("open"), F.col("node").alias("label"))
+
+
+def _rest(maybe: DataFrame, links: DataFrame) -> DataFrame:
+    """component, tile, node, open, label: what chunks left apart from a component's largest group, against all of it."""
+    wide = maybe.where("wide > 1")
+    tied = written(components(links), "tied")
+    named = wide.join(tied.select(F.col("id").alias("node"), F.col("component").alias("tied")), "node", "left").withColumn("label", F.coalesce("tied", "node"))
+    size = named.groupBy("component", "label").agg(F.count(F.lit(1)).alias("held"), F.sum("bytes").alias("bytes"))
+    home = size.groupBy("component").agg(F.max_by("label", F.struct("held", "label")).alias("home"))
+    left = size.join(home, "component").where("label <> home").groupBy("component").agg(
+        F.first("home").alias("home"), F.greatest(F.ceil(F.sum("held") / TILE_SETS), F.ceil(F.sum("bytes") / TILE_BYTES)).cast("int").alias("slots")
+    )
+    rows = named.join(left, "component").select("component", "node", "label", F.col("wide").cast("int").alias("wide"), "slots", (F.col("label") != F.col("home")).alias("open"))
+    closed = rows.select("*", F.explode(F.sequence(F.lit(0), F.col("slots") - 1)).alias("slot")).select(
+        "component", (_part(F.col("wide")).cast("long") * F.col("slots") + F.col("slot")).alias("tile"), "node", F.lit(False).alias("open"), "label"
+    )
+    asks = rows.where("open").select("*", F.explode(F.sequence(F.lit(0), F.col("wide") - 1)).alias("slot")).select(
+        "component", (F.col("slot").cast("long") * F.col("slots") + _part(F.col("slots"))).alias("tile"), "node", "open", "label"
+    )
+    return closed.unionByName(asks).groupBy("component", "tile", "node").agg(F.bool_or("open").alias("open"), F.first("label").alias("label"))
+
+
 def jaccard_groups(docs: DataFrame, size: int = 5, percent: int = 80, id_col: str = "doc_id") -> DataFrame:
     """doc, row, n_shingles, component_id, kept: a row for each row of ``docs``.
 
@@ -375,15 +438,22 @@ def jaccard_groups(docs: DataFrame, size: int = 5, percent: int = 80, id_col: st
     near = written(_survivors(met.join(vectors, "node", "inner"), percent), "near")
     drop_written(met, vectors)
     release(spark)
-    maybe = written(components(near), "maybe").withColumnRenamed("id", "node")
+    maybe = components(near).withColumnRenamed("id", "node")
     maybe = maybe.join(nodes.select("node", "bytes"), "node", "inner")
     width = maybe.groupBy("component").agg(
         F.greatest(F.ceil(F.count(F.lit(1)) / TILE_SETS), F.ceil(F.sum("bytes") / TILE_BYTES)).alias("wide")
     )
-    maybe = maybe.join(width, "component", "inner").join(picks, "node", "inner")
-    candidates = tiled(texts_of(maybe.select("doc", "row", "node", "component", "wide"), "component", "wide"), F.col("wide"))
-    links = written(_verified(candidates, size, percent), "verified")
+    maybe = written(maybe.join(width, "component", "inner").join(picks, "node", "inner"), "maybe")
+
+    def checked(places: DataFrame) -> DataFrame:
+        asked = places.join(maybe.select("node", "doc", "row"), "node", "inner")
+        return _verified(texts_of(asked, "component", "tile", "open", "label"), size, percent)
+
+    links = written(checked(_chunks(maybe)), "verified")
     release(spark)
+    if maybe.where("wide > 1").take(1):
+        links = links.unionByName(written(checked(_rest(maybe, links)), "verified"))
+        release(spark)
     linked = written(components(links), "linked").withColumnRenamed("id", "node")
     reps = linked.join(nodes, "node", "inner").groupBy("component").agg(F.min("rep").alias("lowest"))
     lowest = linked.join(reps, "component", "inner").select("node", "lowest")
