@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from .common import drop_written, release, ship_code, written
 
 #: Links that a task contracts at once.
-CHUNK = 1 << 20
+CHUNK = 1 << 18
 
 
 def star(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

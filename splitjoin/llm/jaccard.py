@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 
 from .bytewords import Words, gram_hashes, mix64, pieces
 from .common import drop_written, let_go, release, ship_code, written
-from .components import components
+from .components import CHUNK, components, star
 from .grouped import groups, slices, tiled
 
 #: Least and most groups, powers of two, and shingles for each group: with few in a group, chance adds little to the bound.
@@ -287,7 +287,7 @@ def _vectors(texts: DataFrame, size: int) -> DataFrame:
 
 
 class _Links:
-    """Collects links and hands them out in batches."""
+    """Collects links of many groups and hands them out as stars, so that groups with the same nodes send one link a node."""
 
     def __init__(self):
         self.a, self.b = [], []
@@ -302,8 +302,9 @@ class _Links:
 
     def batch(self, least: int = 1):
         if len(self.a) >= least:
-            a, b, self.a, self.b = self.a, self.b, [], []
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+            u, v = star(np.array(self.a, np.int64), np.array(self.b, np.int64))
+            self.a, self.b = [], []
+            yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], names=["a", "b"])
 
 
 def _survivors(met: DataFrame, percent: int) -> DataFrame:
@@ -321,7 +322,7 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
                     for i, j in zip(left.tolist(), right.tolist(), strict=True):
                         forest.join(i, j)
                 out.star(forest, nodes)
-            yield from out.batch(4096)
+            yield from out.batch(CHUNK)
         yield from out.batch()
 
     cut = tiled(met, F.ceil(F.col("members") / TILE_SETS))
@@ -358,7 +359,7 @@ def _verified(rows: DataFrame, size: int, percent: int) -> DataFrame:
                                 forest.join(i, j)
                                 out.a.append(nodes[i])
                                 out.b.append(nodes[j])
-            yield from out.batch(4096)
+            yield from out.batch(CHUNK)
         yield from out.batch()
 
     sorted_rows = rows.select("component", "tile", "node", "open", "label", "text").repartition("component", "tile").sortWithinPartitions("component", "tile", "node")
