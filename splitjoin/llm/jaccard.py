@@ -74,8 +74,11 @@ class CountTree:
     def _reaches(self, shared, mine: int, other):
         return shared * (100 + self.percent) >= self.percent * (mine + other)
 
-    def pairs(self):
-        """Arrays (i, j), i before j, of pairs of points that may share enough: leaves met with the tree, box by box."""
+    def pairs(self, apart=None):
+        """Arrays (i, j), i before j, of pairs of points that may share enough: leaves met with the tree, box by box.
+
+        ``apart(leaf, leaf)`` tells whether two leaves still have something to connect.
+        """
         leaves, stack = [], [self.root]
         while stack:
             node = stack.pop()
@@ -92,7 +95,7 @@ class CountTree:
                 if below:
                     stack.extend(below)
                     continue
-                if other[0] < at[0]:
+                if other[0] < at[0] or (apart and not apart(at, other)):
                     continue  # the other leaf brings this pair of leaves
                 shared = np.minimum(self.points[at][:, None], self.points[other][None]).sum(2)
                 i, j = np.nonzero(self._reaches(shared, self.sizes[at][:, None], self.sizes[other][None]))
@@ -102,7 +105,7 @@ class CountTree:
 
 
 class Forest:
-    """Union-find; ``join`` tells whether two trees became one."""
+    """Union-find; ``join`` tells whether two trees became one, ``apart`` whether some items are in two trees or more."""
 
     def __init__(self, n: int):
         self.up = list(range(n))
@@ -119,6 +122,10 @@ class Forest:
             self.up[max(i, j)] = min(i, j)
         return i != j
 
+    def apart(self, some: np.ndarray, others: np.ndarray) -> bool:
+        first = self.top(int(some[0]))
+        return any(self.top(i) != first for items in (some, others) for i in items.tolist())
+
 
 def sets_of(texts: list[bytes | None], size: int) -> Iterator[tuple[int, np.ndarray]]:
     """(place of the text, sorted distinct shingle hashes) of each text."""
@@ -318,7 +325,7 @@ def _survivors(met: DataFrame, percent: int) -> DataFrame:
             if len(nodes) > 1:
                 points = folded(group.column("vector").to_pylist())
                 tree, forest = CountTree(points, group.column("n").to_numpy(), percent), Forest(len(nodes))
-                for left, right in tree.pairs():
+                for left, right in tree.pairs(forest.apart):
                     for i, j in zip(left.tolist(), right.tolist(), strict=True):
                         forest.join(i, j)
                 out.star(forest, nodes)
@@ -350,7 +357,7 @@ def _verified(rows: DataFrame, size: int, percent: int) -> DataFrame:
                 forest, first = Forest(len(nodes)), {}
                 for i, label in enumerate(group.column("label").to_pylist()):
                     forest.join(first.setdefault(label, i), i)
-                for left, right in tree.pairs():
+                for left, right in tree.pairs(forest.apart):
                     some = is_open[left] | is_open[right]
                     for i, j in zip(left[some].tolist(), right[some].tolist(), strict=True):
                         if forest.top(i) != forest.top(j):

@@ -7,9 +7,10 @@ a Viterbi lattice with one backpointer a position, whose window is the longest p
 positions can still extend end in that window; as soon as all of them run through one boundary, the ids
 before it are committed and their states dropped. Memory does not grow with the text.
 
-No piece continues from a letter into a white-space mark (checked when a file is loaded), so every such
-place is a boundary of all paths; texts are cut there, and equal segments are encoded once while a worker
-remembers them. Characters outside the vocabulary are spelled in byte pieces.
+No piece continues from a letter into a white-space mark and none holds a line's end beside another character
+(both checked when a file is loaded), so every such place is a boundary of all paths; texts are cut there, and
+equal segments go through the lattice once while a worker remembers them. Characters outside the vocabulary are
+spelled in byte pieces.
 
 White space and a leading mark follow the file's normaliser: identity, a mark before the text, spaces become
 marks. Decoding joins pieces and bytes, turns marks to spaces and drops the leading one; a text with the mark
@@ -33,23 +34,32 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StringType
 
 from .common import added, ship_code
+from .grouped import slices
 
 MARK = "▁"
 #: Positions between two looks for a common boundary.
 STRIDE = 64
-REMEMBERED_SEGMENTS = 300_000
-REMEMBERED_PAIRS = 500_000
+#: What a worker remembers of the latest segments and pairs of pieces, twice over.
+REMEMBERED_SEGMENTS = 100_000
+REMEMBERED_PAIRS = 150_000
+#: Rows whose texts are decoded at once.
+DECODED_ROWS = 256
 _SEGMENT = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
 
 
-class _Bounded(dict):
+class _Recent(dict):
+    """Remembers what was made lately: at ``limit`` what is held becomes old, and what is old and not asked for again goes."""
+
     def __init__(self, made, limit: int):
         super().__init__()
-        self.made, self.limit = made, limit
+        self.made, self.limit, self.old = made, limit, {}
 
     def __missing__(self, key):
-        value = self.made(key)
+        value = self.old.get(key)
+        if value is None:
+            value = self.made(key)
         if len(self) >= self.limit:
+            self.old = dict(self)
             self.clear()
         self[key] = value
         return value
@@ -81,6 +91,7 @@ class Codec:
             raise ValueError("the file has no byte pieces")
         self.longest = max(map(len, self.id_of))
         self.cuts = not any(MARK in p.lstrip(MARK) for p in self.id_of)
+        self.line_cuts = not any("\n" in p for p in self.id_of if len(p) > 1)
         self.parts: dict[str, tuple[str, str]] = {}
         self.trie: dict = {}
         for piece in self.id_of:
@@ -91,9 +102,10 @@ class Codec:
                 for c in piece:
                     node = node.setdefault(c, {})
                 node[""] = piece
-        self.fits = _Bounded(lambda pair: self._compatible(*pair), REMEMBERED_PAIRS)
-        self.known = _Bounded(self._segment_ids, REMEMBERED_SEGMENTS)
-        self.word = _Bounded(lambda w: self._segment_ids(MARK + w), REMEMBERED_SEGMENTS)
+        self.fits = _Recent(lambda pair: self._compatible(*pair), REMEMBERED_PAIRS)
+        self.known = _Recent(self._segment_ids, REMEMBERED_SEGMENTS)
+        self.word = _Recent(lambda w: self._segment_ids(MARK + w), REMEMBERED_SEGMENTS)
+        self.line_end = self._segment_ids("\n")
 
     def merged(self, text: str) -> list[str]:
         """The definition: merge the best neighbouring pair, leftmost first, until none is a piece."""
@@ -145,88 +157,103 @@ class Codec:
         i = self.id_of.get(piece)
         return [i] if i is not None else [self.bytes_at[b] for b in piece.encode()]
 
-    def stream(self, chars):
-        """Ids of a segment, given character by character, each as soon as it is certain."""
-        base, text = 0, ""  # text holds the characters from base on
-        start, last = [0], [None]  # backpointer and last piece of each prefix from base on
-        open_at: list[tuple[int, dict]] = []  # walks in the trie: (start, node)
-
-        def commit(upto: int):
-            out, at = [], upto
-            while at > base:
-                out.append(last[at - base])
-                at = start[at - base]
-            for piece in reversed(out):
-                yield from self._spelled(piece)
-
-        for n, c in enumerate(chars, 1):
-            text += c
-            start.append(-1)
-            last.append(None)
-            walks = []
-            for at, node in [*open_at, (n - 1, self.trie)]:
-                node = node.get(c)
-                if node is None:
-                    continue
-                walks.append((at, node))
-                piece = node.get("")
-                if piece is not None and last[-1] is None and (last[at - base] is None or self.fits[last[at - base], piece]):
-                    start[-1], last[-1] = at, piece
-            open_at = walks
-            if last[-1] is None:
-                start[-1], last[-1] = n - 1, c
-            if n % STRIDE == 0:
-                live = {at for at, _ in open_at} | {n}
-                while len(live) > 1:
-                    top = max(live)
-                    live.discard(top)
-                    live.add(start[top - base] if top > base else base)
-                (border,) = live
-                if border > base:
-                    yield from commit(border)
-                    text, start, last = text[border - base :], start[border - base :], last[border - base :]
-                    last[0] = last[0] if border else None
-                    base = border
-        yield from commit(base + len(text))
+    def stream(self, chunks):
+        """Ids of a segment that comes in chunks of characters, each as soon as it is certain.
+
+        A position is closed once the longest piece that starts there has been read. Closed positions and the
+        open ones that pieces from them reach are the window; ids before the one boundary that all of these
+        have in common leave it.
+        """
+        trie, fits, longest = self.trie, self.fits, self.longest
+        text, at, start, last = "", 0, [0], [None]  # backpointer and last piece of each prefix of what is held
+        chunks = iter(chunks)
+        ended = False
+        while not ended:
+            chunk = next(chunks, None)
+            ended = chunk is None
+            if not ended:
+                text += chunk
+                start += [0] * len(chunk)
+                last += [None] * len(chunk)
+            n = len(text)
+            closed = n if ended else n - longest
+            while at < closed:
+                stop = min(closed, at + STRIDE)
+                while at < stop:
+                    before = last[at]
+                    if before is None and at:
+                        start[at], before = at - 1, text[at - 1]
+                        last[at] = before
+                    node, k = trie, at
+                    while k < n:
+                        node = node.get(text[k])
+                        if node is None:
+                            break
+                        k += 1
+                        if "" in node and last[k] is None:
+                            piece = node[""]
+                            if before is None or fits[before, piece]:
+                                start[k], last[k] = at, piece
+                    at += 1
+                if at < n or not ended:
+                    border = self._common(start, last, at, n)
+                    if border:
+                        yield from self._path(start, last, border)
+                        text, at = text[border:], at - border
+                        start, last = [max(0, x - border) for x in start[border:]], last[border:]
+                        n, closed = n - border, closed - border
+        if last[n] is None and n:
+            start[n], last[n] = n - 1, text[n - 1]
+        yield from self._path(start, last, n)
+
+    def _common(self, start: list[int], last: list, at: int, n: int) -> int:
+        """The last boundary that every path goes through which may still be extended: from ``at``, or from beyond it."""
+        live = {at if last[at] is not None else max(0, at - 1)}
+        live.update(start[k] for k in range(at + 1, min(n, at + self.longest) + 1) if last[k] is not None)
+        while len(live) > 1:
+            top = max(live)
+            live.discard(top)
+            live.add(start[top])
+        (border,) = live
+        return border
+
+    def _path(self, start: list[int], last: list, upto: int) -> list[int]:
+        out = []
+        while upto and last[upto] is not None:
+            out.append(last[upto])
+            upto = start[upto]
+        return [i for piece in reversed(out) for i in self._spelled(piece)]
 
     def _segment_ids(self, s: str) -> bytes:
         i = self.id_of.get(s)
         if i is not None and s in self.parts:
             return array("i", [i]).tobytes()
-        if len(s) > 4 * STRIDE:
-            return array("i", self.stream(s)).tobytes()
-        n, trie, fits = len(s), self.trie, self.fits
-        start, last = [0] * (n + 1), [None] * (n + 1)
-        for at in range(n):
-            before = last[at]
-            if at and before is None:
-                start[at], last[at] = at - 1, s[at - 1]
-                before = last[at]
-            node = trie
-            for k in range(at, n):
-                node = node.get(s[k])
-                if node is None:
-                    break
-                piece = node.get("")
-                if piece is not None and last[k + 1] is None and (before is None or fits[before, piece]):
-                    start[k + 1], last[k + 1] = at, piece
-        if n and last[n] is None:
-            start[n], last[n] = n - 1, s[n - 1]
-        out, at = [], n
-        while at:
-            out.append(last[at])
-            at = start[at]
-        return array("i", [i for p in reversed(out) for i in self._spelled(p)]).tobytes()
+        return array("i", self.stream((s[i : i + 4096] for i in range(0, len(s), 4096)) if len(s) > 4096 else (s,))).tobytes()
+
+    def _line(self, line: str, first: bool) -> list[bytes]:
+        """Ids of a line's segments; before the first one of a text stands a mark."""
+        words = line.split(" ")
+        if "" in words:
+            line = line.replace(" ", MARK)
+            return list(map(self.known.__getitem__, _SEGMENT.findall(MARK + line if first else line)))
+        head = (self.word if first else self.known)[words[0]]
+        return [head, *map(self.word.__getitem__, words[1:])]
 
     def encode(self, text: str | None) -> bytes:
         """Ids as 32-bit numbers in machine order."""
         if not text:
             return b""
         if not self.cuts:
-            return array("i", self.stream(MARK + text.replace(" ", MARK))).tobytes()
-        if "  " in text or text[0] == " " or text[-1] == " " or MARK in text:
+            return self._segment_ids(MARK + text.replace(" ", MARK))
+        if MARK in text or not self.line_cuts:
             return b"".join(map(self.known.__getitem__, _SEGMENT.findall(MARK + text.replace(" ", MARK))))
-        return b"".join(map(self.word.__getitem__, text.split(" ")))
+        lines = text.split("\n")
+        out = self._line(lines[0], True)
+        for line in lines[1:]:
+            out.append(self.line_end)
+            if line:
+                out += self._line(line, False)
+        return b"".join(out)
 
     def decode(self, ids) -> str:
         joined = b"".join(map(self.raw.__getitem__, ids))
@@ -246,8 +273,8 @@ def encode_texts(docs: DataFrame, path: str, keep: list[str], name: str = "ids")
 
     def run(batches):
         encode = codec(path).encode
-        for batch in batches:
-            blobs = [encode(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
+        for batch in slices(batches, -1):
+            blobs = [encode(t.as_py()) for t in batch.column(batch.num_columns - 1)]
             offsets = np.concatenate([[0], np.cumsum([len(b) // 4 for b in blobs])]).astype(np.int32)
             ids = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(blobs), np.int32)))
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], ids], names=schema.names)
@@ -263,8 +290,10 @@ def decode_ids(rows: DataFrame, path: str, keep: list[str]) -> DataFrame:
     def run(batches):
         decode = codec(path).decode
         for batch in batches:
-            texts = [decode(i or []) for i in batch.column(batch.num_columns - 1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(texts, pa.string())], names=schema.names)
+            for at in range(0, batch.num_rows, DECODED_ROWS):
+                some = batch.slice(at, DECODED_ROWS)
+                texts = [decode(i.as_py() or []) for i in some.column(some.num_columns - 1)]
+                yield pa.RecordBatch.from_arrays([*some.columns[:-1], pa.array(texts, pa.string())], names=schema.names)
 
     return rows.select(*keep, F.col("ids").alias("_ids")).mapInArrow(run, schema)
 
@@ -276,13 +305,13 @@ def encoding_report(docs: DataFrame, path: str, id_col: str = "doc_id") -> DataF
 
     def run(batches):
         c = codec(path)
-        for batch in batches:
+        for batch in slices(batches, 1):
             rows = []
-            for text in batch.column(1).to_pylist():
-                blob = c.encode(text)
-                ids = np.frombuffer(blob, np.int32)
+            for text in batch.column(1):
+                text = text.as_py() or ""
+                ids = np.frombuffer(c.encode(text), np.int32)
                 back = c.decode(ids.tolist())
-                rows.append((len((text or "").encode()), len(ids), hashlib.sha256(ids.astype("<i4").tobytes()).hexdigest(), back == (text or "").replace(MARK, " ")))
+                rows.append((len(text.encode()), len(ids), hashlib.sha256(ids.astype("<i4").tobytes()).hexdigest(), back == text.replace(MARK, " ")))
             n, t, h, b = zip(*rows, strict=True) if rows else ([], [], [], [])
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), pa.array(n, pa.int64()), pa.array(t, pa.int64()), pa.array(h, pa.string()), pa.array(b, pa.bool_())],

@@ -144,7 +144,7 @@ def test_pieces_equal_the_library(odd, odd_rows, empty):
     for t in texts:
         ids = np.frombuffer(codec.encode(t), np.int32).tolist()
         assert ids == lib.encode(t, num_threads=1)
-        assert not t or ids == list(codec.stream("▁" + t.replace(" ", "▁")))
+        assert not t or all(ids == list(codec.stream(w[i : i + n] for i in range(0, len(w), n))) for w in ["▁" + t.replace(" ", "▁")] for n in (7, 4096))
         assert codec.decode(ids) == t.replace("▁", " ")
     encoded = sentencepieces.encode_texts(odd, path, ["doc_id"])
     assert [r.text for r in sentencepieces.decode_ids(encoded, path, ["doc_id"]).collect()] == [r[1] or "" for r in odd_rows]
