@@ -1,455 +1,305 @@
 """LM scoring with a weighted backoff automaton.
 
-Tokens are words after A-Z is lower-cased, then one end. The unigram level adds ``ADD`` to every count and
-has one slot for all unknown words; its counts cover every word of every training text. Longer n-grams, up
-to three tokens, are counted over all training texts too, and every one that occurs ``LEAST`` times is kept,
-whatever the corpus. A kept n-gram gets its count less ``DISCOUNT``; what is left of a context's mass goes to
-all other tokens in proportion to the shorter context, so every state's distribution sums to 1.
-
-Contexts are states, kept n-grams arcs; a failure arc leads to the context without its first token and
-carries the backoff weight. A score adds up the log10 probabilities from left to right. :class:`Automaton`
-holds the model of a small corpus in memory; :func:`score_texts` never has the whole of it in one place.
-
-Texts are read once, into blocks of numbered words. Each block's distinct words meet the corpus counts in one
-shuffle by word and go back to their block. Pairs, then triples, do the same as packed arrays: a block sends
-its own n-grams to parts by hash, a part sums them, numbers those that are kept and answers each block, and
-what the kept n-grams of a context add up to is summed by context and answered likewise. An n-gram is sent
-only if both n-grams inside it are kept, as no other can be. Parts grow in number with the corpus, not in
-size; no task holds the vocabulary or the model, and the driver gets sizes only.
+Tokens are words after A-Z is lower-cased, then one end. The lowest level adds ``ADD`` to every count and has one
+slot for all unknown words. Above it every n-gram of two and three tokens of the training texts counts, none is
+dropped: after a context seen c times a token has (n + ``PULL`` p) / (c + ``PULL``), where n counts the two
+together and p is its probability after the shorter context. Each level sums to 1.
+
+As an automaton, contexts are states and n-grams arcs; a failure arc leads to the context without its first
+token and carries the weight PULL / (c + PULL). A score adds up log10 probabilities from left to right.
+:class:`Automaton` holds the model of a small corpus in memory. :func:`score_texts` never has the whole of it in
+one place: a block of texts holds the states and arcs that its own texts reach, and walks all of them at once.
+
+Texts are read once, into blocks of numbered words. A block names its words, pairs and triples by hashes, sorts
+them, and sends them with their counts in training texts to parts by hash range; a part sums what blocks send and
+answers each with totals in the order it was asked, so only differences of sorted hashes and small counts are
+shuffled, once there and once back. Parts grow in number with the corpus, not in size; no task holds the
+vocabulary or the model, and the driver gets sizes only. Names have 56 bits: among 10^11 n-grams one in 700,000
+shares its name with another.
 
 Defined cases: a null text is empty and has the end alone; a null id is in the training part; with nothing to
-train on every token is unknown; rows are independent, so repeated rows count repeatedly and score equally;
-other columns are ignored; an empty table gives an empty result.
+train on every token is unknown; rows are independent, so repeated rows count repeatedly and score equally; a
+text is never cut, so a task holds some 50 bytes for each word of the longest one; other columns are ignored;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections import defaultdict
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import drop_written, release, ship_code, written
+from .bytewords import mix64
+from .common import drop_written, let_go, release, ship_code, written
+from .grouped import slices
 
 ADD = 0.1
-#: Occurrences from which an n-gram of two or three tokens is kept.
-LEAST = 2
-DISCOUNT = 0.75
+#: How many observations the shorter context is worth.
+PULL = 4.0
 #: N-grams of a part, at most some, with repeats in different blocks.
 PART_GRAMS = 2_000_000
+#: Bytes of text and different words from which a block is full.
 BLOCK_BYTES = 16 << 20
-BLOCK_WORDS = 400_000
+BLOCK_WORDS = 600_000
 #: Symbols besides words.
 END, BEGIN, FIRST_WORD = 0, 1, 2
-_SHIFT = 20
+NAME_BITS = 56
+LEVELS = (1, 2, 3)
+
+
+@dataclass
+class Automaton:
+    """State 0 is the empty context; ``arcs[state, symbol]`` = (log10 probability, next state); a symbol without an arc there is unknown."""
+
+    unknown: float
+    arcs: dict[tuple[int, int], tuple[float, int]] = field(default_factory=dict)
+    fail: list[int] = field(default_factory=lambda: [0])
+    weight: list[float] = field(default_factory=lambda: [0.0])
+    begin: int = 0
+
+    def step(self, state: int, symbol: int) -> tuple[float, int]:
+        total = 0.0
+        while (arc := self.arcs.get((state, symbol))) is None:
+            if not state:
+                return total + self.unknown, 0
+            total += self.weight[state]
+            state = self.fail[state]
+        return total + arc[0], arc[1]
+
+    def score(self, symbols: list[int]) -> float:
+        state, total = self.begin, 0.0
+        for symbol in symbols:
+            p, state = self.step(state, symbol)
+            total += p
+        return total
+
+
+def build_automaton(single: dict[int, int], pairs: dict[tuple[int, int], int], triples: dict[tuple[int, int, int], int], texts: int) -> Automaton:
+    """``single``: counts of all tokens but ``BEGIN``; ``pairs`` and ``triples`` of texts between ``BEGIN`` and ``END``."""
+    divisor = sum(single.values()) + ADD * (len(single) + 1)
+    m = Automaton(float(np.log10(ADD / divisor)))
+    count = {(s,): c for s, c in single.items() if s != END} | {(BEGIN,): texts} | {p: c for p, c in pairs.items() if p[1] != END}
+    state_of = {(): 0}
+    for context in sorted(count, key=len):
+        state_of[context] = len(m.fail)
+        m.fail.append(state_of[context[1:]])
+        m.weight.append(float(np.log10(PULL / (count[context] + PULL))))
+    m.begin = state_of[BEGIN,]
+
+    def p(context: tuple, w: int) -> float:
+        if not context:
+            return (single.get(w, 0) + ADD) / divisor
+        n = (pairs if len(context) == 1 else triples).get((*context, w), 0)
+        return (n + PULL * p(context[1:], w)) / (count[context] + PULL)
+
+    for gram in [*((s,) for s in single), *pairs, *triples]:
+        follow = next((state_of[c] for c in (gram[-2:], gram[-1:]) if c in state_of), 0)
+        m.arcs[state_of[gram[:-1]], gram[-1]] = (float(np.log10(p(gram[:-1], gram[-1]))), follow)
+    return m
+
+
+def _name(word: bytes) -> bytes:
+    return hashlib.blake2b(word, digest_size=8).digest()
 
 
 def read_blocks(docs: DataFrame, held, id_col: str) -> DataFrame:
-    """Rows of two kinds: a text as block, id, held, size, ids; a word as block, word, local, seen (in training texts)."""
+    """block, ids and held and sizes of its texts, seq (numbers of all words, text after text), names (hashes of the numbered words)."""
     kind = docs.schema[id_col].dataType.simpleString()
+    columns = ["block", "ids", "held", "sizes", "seq", "names"]
 
     def run(batches):
-        task, turn, at, counts, size = TaskContext.get().partitionId(), 0, defaultdict(), np.zeros(1024, np.int64), 0
+        let_go()
+        task, turn, size, some = TaskContext.get().partitionId(), 0, 0, []
+        at: defaultdict = defaultdict()
         at.default_factory = at.__len__
-
-        def names():
-            words = list(at)
-            for i in range(0, len(words), 50_000):
-                some = words[i : i + 50_000]
-                n = len(some)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array(np.full(n, (task << 24) + turn)), pa.nulls(n, id_type), pa.nulls(n, pa.bool_()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.binary()),
-                        pa.array(some, pa.binary()), pa.array(np.arange(i, i + n, dtype=np.int32)), pa.array(counts[i : i + n]),
-                    ],
-                    names=columns,
-                )
-
-        columns = ["block", "id", "held", "size", "ids", "word", "local", "seen"]
-        id_type = None
-        for batch in batches:
-            id_type = batch.schema.field(0).type
-            texts, helds = batch.column(2).cast(pa.large_binary()), batch.column(1).to_pylist()
-            blobs, blocks, sizes = [], [], []
-            for i, text in enumerate(texts):
+        seq: list[np.ndarray] = []
+
+        def block():
+            ids, is_held = (pa.concat_arrays([s.column(c) for s in some]) for c in (0, 1))
+            ends = pa.array([0, len(ids)], pa.int32())
+            sizes = pa.ListArray.from_arrays(ends, pa.array([len(x) for x in seq], pa.int32()))
+            lists = [pa.ListArray.from_arrays(ends, x) for x in (ids, is_held)]
+            binary = [pa.array([x], pa.binary()) for x in (_planes(np.concatenate(seq)), b"".join(map(_name, at)))]
+            out = pa.RecordBatch.from_arrays([pa.array([(task << 24) + turn]), *lists, sizes, *binary], names=columns)
+            for x in (at, seq, some):
+                x.clear()
+            return out
+
+        for batch in slices(batches, 2):
+            for i, text in enumerate(batch.column(2).cast(pa.large_binary())):
                 raw = (text.as_py() or b"").lower()
-                ids = np.fromiter(map(at.__getitem__, raw.split()), np.int32)
-                if len(at) > len(counts):
-                    counts = np.concatenate([counts, np.zeros(max(len(at), len(counts)), np.int64)])
-                if not helds[i]:
-                    np.add.at(counts, ids, 1)
-                blobs.append(ids.tobytes())
-                blocks.append((task << 24) + turn)
-                sizes.append(len(ids))
+                seq.append(np.fromiter(map(at.__getitem__, raw.split()), np.int32))
+                some.append(batch.slice(i, 1))
                 size += len(raw)
                 if size >= BLOCK_BYTES or len(at) >= BLOCK_WORDS:
-                    yield from names()
+                    yield block()
                     turn, size = turn + 1, 0
-                    at.clear()
-                    counts[:] = 0
-            n = len(blobs)
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array(blocks, pa.int64()), batch.column(0), batch.column(1), pa.array(sizes, pa.int64()), pa.array(blobs, pa.binary()),
-                    pa.nulls(n, pa.binary()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.int64()),
-                ],
-                names=columns,
-            )
-        if at:
-            yield from names()
-
-    schema = f"block long, id {kind}, held boolean, size long, ids binary, word binary, local int, seen long"
+        if some:
+            yield block()
+
+    schema = f"block long, ids array<{kind}>, held array<boolean>, sizes array<int>, seq binary, names binary"
     return docs.select(F.col(id_col), held.alias("held"), "text").mapInArrow(run, schema)
 
 
-@dataclass
-class Automaton:
-    """States are contexts; ``arcs[(state << 20) | symbol]`` = (log10 probability, next state)."""
-
-    symbols: dict[bytes, int]
-    add: float
-    tokens: int
-    kinds: int
-    end_count: int
-    arcs: dict[int, tuple[float, int]] = field(default_factory=dict)
-    fail: list[int] = field(default_factory=lambda: [0])
-    weight: list[float] = field(default_factory=lambda: [0.0])
-    state_of: dict[int, int] = field(default_factory=dict)
-    to_root: list[float] = field(default_factory=lambda: [0.0])
-
-    def unigram(self, count):
-        return np.log10((count + self.add) / (self.tokens + self.add * (self.kinds + 1)))
-
-    def score(self, symbols: list[int], unigrams: list[float]) -> float:
-        """Sum over tokens; symbol -1 stands for a token that no n-gram holds."""
-        arcs, fail, weight, to_root, state_of = self.arcs.get, self.fail, self.weight, self.to_root, self.state_of.get
-        s, total = state_of(BEGIN, 0), 0.0
-        for w, lone in zip(symbols, unigrams, strict=True):
-            if w < 0:
-                total += to_root[s] + lone
-                s = 0
-                continue
-            arc = arcs(s << _SHIFT | w)
-            while arc is None and s:
-                total += weight[s]
-                s = fail[s]
-                arc = arcs(s << _SHIFT | w)
-            if arc is None:
-                total += lone
-                s = state_of(w, 0)
-            else:
-                total += arc[0]
-                s = arc[1]
-        return total
+def _planes(x: np.ndarray) -> bytes:
+    """The bytes of numbers, plane by plane, which compress well."""
+    return x.view(np.uint8).reshape(len(x), x.itemsize).T.tobytes()
 
 
-def build_automaton(symbols: dict[bytes, int], counts: dict[int, int], tokens: int, kinds: int, texts: int, pairs: dict, triples: dict) -> Automaton:
-    """``counts``: occurrences of each symbol as a context; ``pairs`` and ``triples``: kept n-grams by their symbols."""
-    m = Automaton(symbols, ADD, tokens, kinds, texts)
-    single = {s: (c + ADD) / (tokens + ADD * (kinds + 1)) for s, c in counts.items() if s != BEGIN}
-
-    def state(failure: int) -> int:
-        m.fail.append(failure)
-        m.weight.append(0.0)
-        return len(m.fail) - 1
-
-    def close(s: int, used: float, covered: float) -> None:
-        m.weight[s] = float(np.log10(max(1 - used, 1e-12) / max(1 - covered, 1e-12)))
-
-    followers: dict[int, list] = {}
-    for (v, w), n in pairs.items():
-        followers.setdefault(v, []).append((w, n))
-    for v in sorted(followers):
-        m.state_of[v] = state(0)
-    given: dict[tuple[int, int], float] = {}
-    for v, some in followers.items():
-        for w, n in some:
-            given[v, w] = (n - DISCOUNT) / counts[v]
-        close(m.state_of[v], sum(given[v, w] for w, _ in some), sum(single[w] for w, _ in some))
-    longer: dict[tuple[int, int], list] = {}
-    for (u, v, w), n in triples.items():
-        if (u, v) in pairs:
-            longer.setdefault((u, v), []).append((w, n))
-    pair_state = {}
-    for u, v in sorted(longer):
-        pair_state[u, v] = state(m.state_of.get(v, 0))
-    for (v, w), p in given.items():
-        m.arcs[m.state_of[v] << _SHIFT | w] = (float(np.log10(p)), pair_state.get((v, w), m.state_of.get(w, 0)))
-    for (u, v), some in longer.items():
-        s, used, covered = pair_state[u, v], 0.0, 0.0
-        for w, n in some:
-            p = (n - DISCOUNT) / pairs[u, v]
-            m.arcs[s << _SHIFT | w] = (float(np.log10(p)), pair_state.get((v, w), m.state_of.get(w, 0)))
-            used += p
-            covered += given.get((v, w), 10 ** m.weight[m.fail[s]] * single[w])
-        close(s, used, covered)
-    m.to_root = [0.0]
-    for s in range(1, len(m.fail)):  # a state's failure comes before it
-        m.to_root.append(m.weight[s] + m.to_root[m.fail[s]])
-    return m
+def _unplaned(raw: bytes, kind) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(size, -1).T).reshape(-1).view(kind)
+
 
+_CODEC = {"codec": "zstd", "asbytes": True}
 
-#: kind: n-grams of a block, contexts a block asks for, what contexts add up to in a part, a block's symbol counts.
-_GRAMS, _ASKS, _SUMS, _WORDS = 0, 1, 2, 3
-_PACKED = "kind int, part long, block long, at binary, x binary, y binary, n binary, m binary"
-_ANSWERS = "kind int, level int, part long, block long, at binary, x binary, n binary, m binary, k binary"
-#: Numbers of the two symbols that stand for no word.
-_IDS = {END: -2, BEGIN: -1}
 
+def _packed(x: np.ndarray) -> bytes:
+    return pa.compress(_planes(x), **_CODEC)
 
-def _parts_of(x: np.ndarray, y: np.ndarray | int, parts: int) -> np.ndarray:
-    h = x.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.asarray(y).astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)
-    h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
-    return ((h >> np.uint64(20)) % np.uint64(parts)).astype(np.int64)
 
+def _unpacked(raw: bytes, n: int, kind) -> np.ndarray:
+    return _unplaned(pa.decompress(raw, n * np.dtype(kind).itemsize, **_CODEC), kind)
 
-def _by_part(part: np.ndarray, *columns: np.ndarray):
-    """part, then the columns' rows of it in their order."""
-    if not len(part):
-        return
-    order = np.argsort(part, kind="stable")
-    part, columns = part[order], [c[order] for c in columns]
-    cuts = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1]]))
-    for a, b in zip(cuts.tolist(), [*cuts[1:].tolist(), len(part)], strict=True):
-        yield int(part[a]), *(c[a:b] for c in columns)
 
+class Block:
+    """The symbols of a block's texts in a row, each text between ``BEGIN`` and ``END``, and the names of its n-grams."""
 
-def _packed(x: np.ndarray) -> bytes:
-    """Byte planes, which shuffles and files compress well."""
-    return x.view(np.uint8).reshape(len(x), x.itemsize).T.tobytes()
+    def __init__(self, row: pa.RecordBatch | pa.Table):
+        self.number = row.column("block")[0].as_py()
+        self.sizes = row.column("sizes")[0].values.to_numpy().astype(np.int64) + 2
+        self.held = row.column("held")[0].values.to_numpy(zero_copy_only=False).astype(bool)
+        self.starts = np.cumsum(self.sizes) - self.sizes
+        words = np.ones(int(self.sizes.sum()), bool)
+        words[self.starts] = words[self.starts + self.sizes - 1] = False
+        self.seq = np.full(len(words), END, np.int32)
+        self.seq[self.starts] = BEGIN
+        self.seq[words] = _unplaned(row.column("seq")[0].as_py(), np.int32) + FIRST_WORD
+        own = np.frombuffer(row.column("names")[0].as_py(), np.uint64)
+        self.names = mix64(np.concatenate([np.array([11, 13], np.uint64), own]))
 
+    def grams(self, level: int) -> tuple[np.ndarray, np.ndarray]:
+        """(places where n-grams of so many tokens end, names of these n-grams); a single ``BEGIN`` is none."""
+        at = self.names[self.seq]
+        name = at
+        for _ in range(level - 1):
+            at, name = at[1:], mix64(name[:-1] * np.uint64(0x9E3779B97F4A7C15) + at[1:])
+        places = np.arange(level - 1, len(self.seq))
+        inside = places - np.repeat(self.starts, self.sizes)[level - 1 :] >= max(1, level - 1)
+        return places[inside], name[inside] >> np.uint64(64 - NAME_BITS)
 
-def _unpacked(raw: bytes, kind) -> np.ndarray:
-    size = np.dtype(kind).itemsize
-    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(size, -1).T).reshape(-1).view(kind)
 
+def _cuts(names: np.ndarray, parts: int) -> np.ndarray:
+    """Where the sorted names of each part begin."""
+    part = (names >> np.uint64(NAME_BITS - 32)) * np.uint64(parts) >> np.uint64(32)
+    return np.searchsorted(part, np.arange(parts + 1, dtype=np.uint64))
 
-def _places(raw: bytes) -> np.ndarray:
-    """Ascending places, kept as steps."""
-    return np.cumsum(_unpacked(raw, np.int32))
+
+_SENT = "part long, block long, " + ", ".join(f"n{i} int, names{i} binary, counts{i} binary" for i in LEVELS)
+_TOTALS = "part long, block long, kinds long, " + ", ".join(f"n{i} int, totals{i} binary" for i in LEVELS)
 
 
 def _table(rows: list[tuple], schema: str) -> pa.Table:
     types = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}
     fields = [f.split() for f in schema.split(", ")]
     columns = zip(*rows, strict=True) if rows else [[]] * len(fields)
-    packed = {f: [_packed(np.diff(x, prepend=x.dtype.type(0)) if f == "at" else x) if isinstance(x, np.ndarray) else x for x in c] for (f, _), c in zip(fields, columns, strict=True)}
-    return pa.table({f: pa.array(packed[f], types[t]) for f, t in fields})
-
-
-def _joined(column, kind) -> np.ndarray:
-    return np.concatenate([np.zeros(0, kind), *(_unpacked(x, kind) for x in column.to_pylist() if x is not None)])
-
-
-def _in_a_row(docs: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Symbols of all texts, each between ``BEGIN`` and ``END``; where texts start; their lengths with both."""
-    ids = [np.frombuffer(b, np.int32) for b in docs.column("ids").to_pylist()]
-    sizes = np.array([len(i) + 2 for i in ids], np.int64)
-    starts = np.cumsum(sizes) - sizes
-    seq = np.concatenate([x for i in ids for x in ([BEGIN], i.astype(np.int64) + FIRST_WORD, [END])])
-    return seq, starts, sizes
-
-
-def _pairs(seq: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Number of the pair that ends at each place, -1 at a text's begin; left and right symbol of each pair."""
-    base, rank = int(seq.max()) + 1, np.full(len(seq), -1, np.int64)
-    at = np.flatnonzero(seq != BEGIN)
-    code, rank[at] = np.unique(seq[at - 1] * base + seq[at], return_inverse=True)
-    return rank, code // base, code % base
-
-
-def _triples(rank: np.ndarray, kept: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Number of the triple of two kept pairs that ends at each place, or -1; left and right pair of each triple."""
-    out = np.full(len(rank), -1, np.int64)
-    at = np.flatnonzero((rank[1:] >= 0) & (rank[:-1] >= 0)) + 1
-    at = at[kept[rank[at]] & kept[rank[at - 1]]]
-    code, out[at] = np.unique(rank[at - 1] * len(kept) + rank[at], return_inverse=True)
-    return out, code // len(kept), code % len(kept)
-
-
-def _words(words: pa.Table, size: int, texts: int) -> tuple[np.ndarray, np.ndarray]:
-    """Number and count of each symbol of a block."""
-    name, count = np.zeros(size, np.int64), np.zeros(size, np.int64)
-    local = words.column("local").to_numpy() + FIRST_WORD
-    fit = local < size
-    name[local[fit]], count[local[fit]] = words.column("word").to_numpy()[fit], words.column("c").to_numpy()[fit]
-    for s, i in _IDS.items():
-        name[s], count[s] = i, texts
-    return name, count
-
-
-def _filled(answers: pa.Table, column: str, size: int) -> np.ndarray:
-    out = np.zeros(size, np.int64)
-    for at, x in zip(answers.column("at").to_pylist(), answers.column(column).to_pylist(), strict=True):
-        out[_places(at)] = _unpacked(x, np.int64)
-    return out
-
-
-def _sent(block: int, place: np.ndarray, fits: np.ndarray, left, right, name, count, train: np.ndarray, parts: int) -> pa.Table:
-    """A block's n-grams with their counts in training texts, and all that may be contexts in it, whatever follows."""
-    n = np.bincount(place[train & (place >= 0)], minlength=len(left)).astype(np.int32)
-    at = np.flatnonzero(fits).astype(np.int32)
-    x, y = name[left[at]], name[right[at]]
-    rows = [(_GRAMS, p, block, a, x, y, n, m) for p, a, x, y, n, m in _by_part(_parts_of(x, y, parts), at, x, y, n[at], count[right[at]])]
-    asks = np.flatnonzero(count >= LEAST).astype(np.int32)
-    rows += [(_ASKS, p, block, a, x, None, None, None) for p, a, x in _by_part(_parts_of(name[asks], 0, parts), asks, name[asks])]
-    return _table(rows, _PACKED)
-
-
-def _send_pairs(texts: int, parts: int):
-    def send(docs: pa.Table, words: pa.Table) -> pa.Table:
-        if not docs.num_rows:
-            return _table([], _PACKED)
-        seq, _, sizes = _in_a_row(docs)
-        name, count = _words(words, max(int(seq.max()) + 1, FIRST_WORD), texts)
-        place, left, right = _pairs(seq)
-        fits = (count[left] >= LEAST) & (count[right] >= LEAST)
-        train = np.repeat(~docs.column("held").to_numpy(zero_copy_only=False).astype(bool), sizes)
-        block = docs.column("block")[0].as_py()
-        seen = _table([(_WORDS, None, block, np.arange(len(count), dtype=np.int32), None, None, None, count)], _PACKED)
-        return pa.concat_tables([seen, _sent(block, place, fits, left, right, name, count, train, parts)])
-
-    return send
-
-
-def _send_triples(parts: int):
-    def send(docs: pa.Table, pairs: pa.Table) -> pa.Table:
-        if not docs.num_rows:
-            return _table([], _PACKED)
-        seq, _, sizes = _in_a_row(docs)
-        rank, left, _ = _pairs(seq)
-        name, count = _filled(pairs, "x", len(left)), _filled(pairs, "n", len(left))
-        place, left, right = _triples(rank, count >= LEAST)
-        train = np.repeat(~docs.column("held").to_numpy(zero_copy_only=False).astype(bool), sizes)
-        return _sent(docs.column("block")[0].as_py(), place, np.ones(len(left), bool), left, right, name, count, train, parts)
-
-    return send
-
-
-def _count(level: int, parts: int):
-    """Sums a part's n-grams: the kept ones go back to their blocks, their sums to the parts of their contexts."""
-
-    def count(t: pa.Table) -> pa.Table:
-        x, y, n, m = (_joined(t.column(c), np.int32 if c == "n" else np.int64) for c in ("x", "y", "n", "m"))
-        order = np.lexsort((y, x))
-        new = np.ones(len(x), bool)
-        new[1:] = (x[order[1:]] != x[order[:-1]]) | (y[order[1:]] != y[order[:-1]])
-        first = np.flatnonzero(new)
-        c = np.add.reduceat(n[order].astype(np.int64), first)
-        gram = np.empty(len(x), np.int64)
-        gram[order] = np.cumsum(new) - 1
-        kept, number, rows, a = c >= LEAST, t.column("part")[0].as_py() << 32, [], 0
-        for block, raw in zip(t.column("block").to_pylist(), t.column("at").to_pylist(), strict=True):
-            at = _places(raw).astype(np.int32)
-            here = gram[a : a + len(at)]
-            fit = kept[here]
-            if fit.any():
-                rows.append((_GRAMS, level, None, block, at[fit], here[fit] + number if level == 2 else None, c[here[fit]], None, None))
-            a += len(at)
-        if kept.any():
-            left, c, m = x[order[first[kept]]], c[kept], m[order[first[kept]]]
-            runs = np.flatnonzero(np.concatenate([[True], left[1:] != left[:-1]]))
-            k, left = np.diff(np.append(runs, len(left))).astype(np.int64), left[runs]
-            sums = _by_part(_parts_of(left, 0, parts), left, np.add.reduceat(c, runs), np.add.reduceat(m, runs), k)
-            rows += [(_SUMS, level, p, None, None, x, n, m, k) for p, x, n, m, k in sums]
-        return _table(rows, _ANSWERS)
-
-    return count
-
-
-def _contexts(level: int):
-    """Answers a part's contexts: sums over the kept n-grams that go on from each."""
-
-    def answer(t: pa.Table) -> pa.Table:
-        kind = t.column("kind").to_numpy()
-        sums, asks = t.filter(pa.array(kind == _SUMS)), t.filter(pa.array(kind == _ASKS))
-        x, at = np.unique(_joined(sums.column("x"), np.int64), return_inverse=True)
-        total = []
-        for c in ("n", "m", "k"):
-            total.append(np.zeros(len(x), np.int64))
-            np.add.at(total[-1], at, _joined(sums.column(c), np.int64))
-        rows = []
-        for block, place, raw in zip(*(asks.column(c).to_pylist() for c in ("block", "at", "x")), strict=True) if len(x) else ():
-            asked = _unpacked(raw, np.int64)
-            found = np.minimum(np.searchsorted(x, asked), len(x) - 1)
-            fit = x[found] == asked
-            if fit.any():
-                rows.append((_ASKS, level, None, block, _places(place).astype(np.int32)[fit], None, *(c[found[fit]] for c in total)))
-        return _table(rows, _ANSWERS)
-
-    return answer
-
-
-def _level(sent: DataFrame, level: int, parts: int) -> list[DataFrame]:
-    """The kept n-grams of each block, the sums of the contexts in each block, and for pairs the counts of its symbols."""
-    spark = sent.sparkSession
-    sent = written(sent, "grams")
-    release(spark)
-    seen = [written(sent.where(F.col("kind") == _WORDS), "words")] if level == 2 else []
-    counted = sent.where(F.col("kind") == _GRAMS).groupBy("part").applyInArrow(_count(level, parts), _ANSWERS)
-    counted = written(counted, "kept")
-    release(spark)
-    asks = sent.where(F.col("kind") == _ASKS).select("kind", "part", "block", "at", "x", "n", "m", F.lit(None).cast("binary").alias("k"))
-    sums = counted.where(F.col("kind") == _SUMS).select(*asks.columns)
-    contexts = written(asks.unionByName(sums).groupBy("part").applyInArrow(_contexts(level), _ANSWERS), "contexts")
-    release(spark)
-    drop_written(sent)
-    return [counted.where(F.col("kind") == _GRAMS), contexts, *seen]
-
-
-def _weights(total, below, kinds, count, covered) -> np.ndarray:
-    """log10 backoff weight of contexts, 0 where none goes on from them."""
-    used = (total - DISCOUNT * kinds) / np.maximum(count, 1)
-    return np.where(kinds > 0, np.log10(np.maximum(1 - used, 1e-12) / np.maximum(1 - covered, 1e-12)), 0.0)
-
-
-def _scores(texts: DataFrame, answers: DataFrame, tokens: int, kinds: int, id_col: str, kind: str) -> DataFrame:
-    def score(docs: pa.Table, rest: pa.Table) -> pa.Table:
-        seq, starts, sizes = _in_a_row(docs)
-        where = rest.column("kind").to_numpy(zero_copy_only=False), rest.column("level").to_numpy(zero_copy_only=False)
-
-        def of(kind, level):
-            return rest.filter(pa.array((where[0] == kind) & (where[1] == level)))
-
-        seen = _joined(of(_WORDS, 1).column("m"), np.int64)
-        size, divisor = len(seen), tokens + ADD * (kinds + 1)
-        lone = np.log10((seen[seq] + ADD) / divisor)
-        lone[starts] = 0.0
-        sums = of(_ASKS, 2)
-        total, below, k = (_filled(sums, c, size) for c in "nmk")
-        lower = _weights(total, below, k, seen, (below + ADD * k) / divisor)
-        rank, left, right = _pairs(seq)
-        pairs = _filled(of(_GRAMS, 2), "n", len(left))
-        sums = of(_ASKS, 3)
-        total, below, k = (_filled(sums, c, len(left)) for c in "nmk")
-        upper = _weights(total, below, k, pairs, (below - DISCOUNT * k) / np.maximum(seen[right], 1))
-        place, first, _ = _triples(rank, pairs >= LEAST)
-        triples = _filled(of(_GRAMS, 3), "n", len(first))
-        full = lone.copy()
-        at = np.flatnonzero(rank >= 0)
-        c, before = pairs[rank[at]], seq[at - 1]
-        full[at] = np.where(c > 0, np.log10(np.maximum(c - DISCOUNT, 0.1) / np.maximum(seen[before], 1)), lower[before] + lone[at])
-        at = at[before != BEGIN]
-        context = rank[at - 1]
-        c = np.zeros(len(at), np.int64)
-        c[place[at] >= 0] = triples[place[at][place[at] >= 0]]
-        full[at] = np.where(c > 0, np.log10(np.maximum(c - DISCOUNT, 0.1) / np.maximum(pairs[context], 1)), upper[context] + full[at])
-        known = (seen[seq] > 0).astype(np.int64)
-        known[starts] = 0
+    return pa.table({f: pa.array(list(c), types[t]) for (f, t), c in zip(fields, columns, strict=True)})
+
+
+def _sent(blocks: DataFrame, parts: int) -> DataFrame:
+    """A block's n-grams and their counts in training texts, cut by part."""
+
+    def run(batches):
+        let_go()
+        for batch in batches:
+            for i in range(batch.num_rows):
+                block = Block(batch.slice(i, 1))
+                outside = np.repeat(block.held, block.sizes)
+                rows: list[list] = [[p, block.number] for p in range(parts)]
+                for level in LEVELS:
+                    places, names = block.grams(level)
+                    marked = np.sort(names << np.uint64(1) | outside[places])
+                    names = marked >> np.uint64(1)
+                    first = np.flatnonzero(np.concatenate([[True], names[1:] != names[:-1]]))
+                    counts = np.add.reduceat(marked & np.uint64(1) == 0, first, dtype=np.int32)
+                    names = names[first]
+                    cuts = _cuts(names, parts).tolist()
+                    for row, a, b in zip(rows, cuts[:-1], cuts[1:], strict=True):
+                        row += [b - a, _packed(np.diff(names[a:b], prepend=np.uint64(0))), _packed(counts[a:b])]
+                yield from _table([tuple(r) for r in rows if r[2] or r[5] or r[8]], _SENT).to_batches()
+
+    return blocks.mapInArrow(run, _SENT)
+
+
+def _summed(rows: pa.Table) -> pa.Table:
+    """Answers to what the blocks of one part sent: totals of every n-gram, and how many words training texts have."""
+    part, blocks = rows.column("part")[0].as_py(), rows.column("block").to_pylist()
+    out: list[list] = [[part, b, 0] for b in blocks]
+    for level in LEVELS:
+        sizes = rows.column(f"n{level}").to_pylist()
+        raw = zip(rows.column(f"names{level}").to_pylist(), rows.column(f"counts{level}").to_pylist(), sizes, strict=True)
+        names, counts = zip(*((np.cumsum(_unpacked(x, n, np.uint64), dtype=np.uint64), _unpacked(c, n, np.int32)) for x, c, n in raw), strict=True)
+        names, counts = np.concatenate(names), np.concatenate(counts)
+        order = np.argsort(names, kind="stable")
+        ranked = names[order]
+        first = np.flatnonzero(np.concatenate([[len(ranked) > 0], ranked[1:] != ranked[:-1]]))
+        sums = np.add.reduceat(counts[order].astype(np.int64), first) if len(first) else np.zeros(0, np.int64)
+        totals = np.empty(len(names), np.int64)
+        totals[order] = np.repeat(sums, np.diff(np.append(first, len(ranked))))
+        if level == 1:
+            out[0][2] = int((sums > 0).sum())
+        ends = np.cumsum(sizes).tolist()
+        for row, n, b in zip(out, sizes, ends, strict=True):
+            row += [n, _packed(totals[b - n : b])]
+    return _table([tuple(r) for r in out], _TOTALS)
+
+
+def _scores(blocks: DataFrame, totals: DataFrame, texts: int, tokens: int, kinds: int, id_col: str, kind: str) -> DataFrame:
+    def score(row: pa.Table, answers: pa.Table) -> pa.Table:
+        block = Block(row)
+        order = np.argsort(answers.column("part").to_numpy())
+        divisor = tokens + ADD * (kinds + 1)
+
+        def counts(level: int) -> np.ndarray:
+            """Training count of the n-gram that ends at each place; 0 where none does."""
+            raw, n = answers.column(f"totals{level}"), answers.column(f"n{level}").to_numpy()
+            held = np.concatenate([np.zeros(0, np.int64), *(_unpacked(raw[i].as_py(), int(n[i]), np.int64) for i in order.tolist())])
+            places, names = block.grams(level)
+            out = np.zeros(len(block.seq), np.int64)
+            out[places] = held[np.unique(names, return_inverse=True)[1]]
+            return out
+
+        seen = counts(1)
+        known = (seen > 0).astype(np.int64)
+        p = (seen + ADD) / divisor
+        base = np.log10(p)
+        base[block.starts] = 0.0
+        seen[block.starts] = texts
+        pairs = counts(2)
+        p[1:] = (pairs[1:] + PULL * p[1:]) / (seen[:-1] + PULL)
+        first = np.zeros(len(p), bool)
+        first[block.starts] = first[block.starts + 1] = True  # nothing but a begin before: no triple ends here
+        triples = counts(3)
+        longer = (triples[1:] + PULL * p[1:]) / (pairs[:-1] + PULL)
+        p[1:] = np.where(first[1:], p[1:], longer)
+        full = np.log10(p)
+        full[block.starts] = 0.0
+        n = len(block.sizes)
         return pa.table(
             {
-                id_col: docs.column("id"), "held_out": docs.column("held"), "n_tokens": pa.array(sizes - 1),
-                "n_known": pa.array(np.add.reduceat(known, starts)), "train_tokens": pa.array([tokens] * len(sizes), pa.int64()),
-                "base_score": pa.array(np.add.reduceat(lone, starts)), "score": pa.array(np.add.reduceat(full, starts)),
+                id_col: row.column("ids").combine_chunks().values, "held_out": pa.array(block.held), "n_tokens": pa.array(block.sizes - 1),
+                "n_known": pa.array(np.add.reduceat(known, block.starts)), "train_tokens": pa.array([tokens] * n, pa.int64()),
+                "base_score": pa.array(np.add.reduceat(base, block.starts)), "score": pa.array(np.add.reduceat(full, block.starts)),
             }
         )
 
-    left = texts.select("block", "id", "held", "ids").groupBy("block")
-    return left.cogroup(answers.select("block", "kind", "level", "at", "n", "m", "k").groupBy("block")).applyInArrow(
+    return blocks.groupBy("block").cogroup(totals.groupBy("block")).applyInArrow(
         score, f"{id_col} {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     )
 
@@ -459,25 +309,11 @@ def score_texts(docs: DataFrame, held, id_col: str = "doc_id") -> DataFrame:
     spark = docs.sparkSession
     ship_code(spark)
     blocks = written(read_blocks(docs, held, id_col), "blocks")
-    texts, words = blocks.where("ids IS NOT NULL"), blocks.where("word IS NOT NULL")
-    sizes = {r.held: (r.texts, r.words) for r in texts.groupBy("held").agg(F.count(F.lit(1)).alias("texts"), F.sum("size").alias("words")).collect()}
-    n_texts, tokens = sizes.get(False, (0, 0))[0], sum(sizes.get(False, (0, 0)))
-    parts = sum(map(sum, sizes.values())) // PART_GRAMS + 1
-    by_word = Window.partitionBy("word")
-    met = words.select("block", "word", "local", "seen", F.monotonically_increasing_id().alias("nth"))
-    met = met.select("block", "local", "nth", F.sum("seen").over(by_word).alias("c"), F.min("nth").over(by_word).alias("word"))
-    counts = written(met.select("block", "local", "word", "c", (F.col("nth") == F.col("word")).alias("fresh")), "counts")
-    release(spark)
-    kinds = counts.where("fresh AND c > 0").count() + (n_texts > 0)
-    texts = written(texts, "texts")
-    drop_written(blocks)
-    docs_of = texts.select("block", "held", "ids").groupBy("block")
-    words = counts.select("block", "local", "word", "c").groupBy("block")
-    pairs, pair_sums, seen = _level(docs_of.cogroup(words).applyInArrow(_send_pairs(n_texts, parts), _PACKED), 2, parts)
-    drop_written(counts)
-    known = pairs.select("block", "at", "x", "n").groupBy("block")
-    triples, triple_sums = _level(docs_of.cogroup(known).applyInArrow(_send_triples(parts), _PACKED), 3, parts)
+    each = blocks.select(F.explode(F.arrays_zip("held", "sizes")).alias("x")).select("x.held", "x.sizes")
+    sizes = {r.held: (r.texts, r.words) for r in each.groupBy("held").agg(F.count(F.lit(1)).alias("texts"), F.sum("sizes").alias("words")).collect()}
+    texts, tokens = sizes.get(False, (0, 0))[0], sum(sizes.get(False, (0, 0)))
+    parts = 2 * sum(map(sum, sizes.values())) // PART_GRAMS + 1
+    totals = written(_sent(blocks, parts).groupBy("part").applyInArrow(_summed, _TOTALS), "totals")
     release(spark)
-    seen = seen.withColumns({"level": F.lit(1), "k": F.lit(None).cast("binary")}).select(*pairs.columns)
-    answers = pairs.unionByName(pair_sums).unionByName(triples).unionByName(triple_sums).unionByName(seen)
-    return _scores(texts, answers, tokens, kinds, id_col, docs.schema[id_col].dataType.simpleString())
+    kinds = totals.agg(F.sum("kinds")).collect()[0][0] or 0
+    return _scores(blocks, totals.drop("kinds"), texts, tokens, kinds, id_col, docs.schema[id_col].dataType.simpleString())

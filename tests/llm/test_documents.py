@@ -248,37 +248,25 @@ def test_scores(spark, odd, odd_rows, empty):
     assert scoring.score_texts(empty, held).count() == 0
 
 
-def test_states_sum_to_one():
-    symbols = {b"a": 2, b"b": 3, b"c": 4}
-    tokens = [[2, 3, 4, 2, 3], [2, 3, 2, 3, 4], [4, 4, 2, 3]]
-    seqs = [[scoring.BEGIN, *t, scoring.END] for t in tokens]
-    pairs, triples, single = Counter(), Counter(), Counter()
+def _counted(seqs):
+    single, pairs, triples = Counter(), Counter(), Counter()
     for s in seqs:
         single.update(s[1:])
-        pairs.update((a, b) for a, b in zip(s, s[1:]))
-        triples.update((a, b, c) for a, b, c in zip(s, s[1:], s[2:]))
-    context = {**single, scoring.BEGIN: len(seqs)}
-    n = sum(single.values())
-    m = scoring.build_automaton(symbols, context, n, len(single), len(seqs), {k: c for k, c in pairs.items() if c > 1}, {k: c for k, c in triples.items() if c > 1})
-    base = {w: 10 ** float(m.unigram(c)) for w, c in single.items()}
-    assert sum(base.values()) + 10 ** float(m.unigram(0)) == pytest.approx(1)
-    for s in range(len(m.fail)):
+        pairs.update(zip(s, s[1:], strict=False))
+        triples.update(zip(s, s[1:], s[2:], strict=False))
+    return single, pairs, triples, len(seqs)
 
-        def p(w, s=s):
-            total = 0.0
-            while True:
-                arc = m.arcs.get(s << 20 | w)
-                if arc:
-                    return 10 ** (total + arc[0])
-                if s == 0:
-                    return 10**total * base[w]
-                total += m.weight[s]
-                s = m.fail[s]
 
-        assert sum(p(w) for w in base) + 10 ** (m.to_root[s] + float(m.unigram(0))) == pytest.approx(1)
+def test_states_sum_to_one():
+    tokens = [[2, 3, 4, 2, 3], [2, 3, 2, 3, 4], [4, 4, 2, 3], [5]]
+    single, *rest = _counted([[scoring.BEGIN, *t, scoring.END] for t in tokens])
+    m = scoring.build_automaton(single, *rest)
+    assert len(m.fail) > 8
+    for s in range(len(m.fail)):
+        assert sum(10 ** m.step(s, w)[0] for w in [*single, -1]) == pytest.approx(1)
 
 
-def test_all_repeated_ngrams_are_kept_whatever_the_corpus(spark, monkeypatch):
+def test_scores_equal_the_automaton(spark, monkeypatch):
     import random
 
     monkeypatch.setattr(scoring, "BLOCK_BYTES", 3000)
@@ -288,17 +276,19 @@ def test_all_repeated_ngrams_are_kept_whatever_the_corpus(spark, monkeypatch):
     texts = [*fill, "rare pair here", "rare pair here", "rare pair there", "", None]
     rows = [(i, t, i % 9 == 4) for i, t in enumerate(texts)] + [(5000, "a rare pair here w1 w2 never", True)]
     got = {r.doc_id: r.score for r in scoring.score_texts(spark.createDataFrame(rows, "doc_id long, text string, held boolean").repartition(5), F.col("held")).collect()}
-    single, pairs, triples, names = Counter(), Counter(), Counter(), {}
+    names: dict = {}
     seqs = {i: [names.setdefault(w, scoring.FIRST_WORD + len(names)) for w in (t or "").split()] for i, t, _ in rows}
-    train = [[scoring.BEGIN, *seqs[i], scoring.END] for i, _, h in rows if not h]
-    for s in train:
-        single.update(s[1:])
-        pairs.update(zip(s, s[1:], strict=False))
-        triples.update(zip(s, s[1:], s[2:], strict=False))
-    n = sum(single.values())
-    keep = [{k: c for k, c in some.items() if c > 1} for some in (pairs, triples)]
-    m = scoring.build_automaton({}, {**single, scoring.BEGIN: len(train)}, n, len(single), len(train), *keep)
+    m = scoring.build_automaton(*_counted([[scoring.BEGIN, *seqs[i], scoring.END] for i, _, h in rows if not h]))
     for i, s in seqs.items():
-        whole = [*s, scoring.END]
-        assert got[i] == pytest.approx(m.score([w if single[w] else -1 for w in whole], [float(m.unigram(single[w])) for w in whole]), abs=1e-6)
-    assert len(got) == len(rows) and n > 40_000
+        assert got[i] == pytest.approx(m.score([*s, scoring.END]), abs=1e-6)
+    assert len(got) == len(rows)
+
+
+def test_a_text_that_occurs_twice_scores_higher(spark):
+    import random
+
+    rng = random.Random(5)
+    texts = [" ".join(f"w{rng.randint(0, 500)}" for _ in range(80)) for _ in range(400)]
+    rows = [(i, t) for i, t in enumerate([*texts, *texts[:40]])]
+    got = {r.doc_id: r.score - r.base_score for r in scoring.score_texts(spark.createDataFrame(rows, "doc_id long, text string"), F.lit(False)).collect()}
+    assert min(got[i] for i in range(40)) > max(got[i] for i in range(40, 400))
