@@ -63,8 +63,12 @@ def drop_written(*frames: DataFrame) -> None:
 
 
 def release(spark: SparkSession) -> None:
-    """Let Spark delete the shuffle files of steps whose results are written."""
+    """Let Spark delete the shuffle files of steps whose results are written.
+
+    The scheduler holds on to its last job until the next one, so a job of one row comes before the JVM's collection.
+    """
     gc.collect()
+    spark.range(1).count()
     spark._jvm.System.gc()
 
 

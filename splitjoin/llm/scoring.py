@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytewords import mix64
-from .common import drop_written, let_go, release, ship_code, written
+from .common import let_go, release, ship_code, written
 from .grouped import slices
 
 ADD = 0.1
