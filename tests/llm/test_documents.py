@@ -228,7 +228,27 @@ def test_broken_expressions(text):
 def test_every_tag_of_a_line_is_read():
     tag = "SPDX-License-Identifier:"
     got = licenses.scan(f"{tag} MIT some prose {tag} AND {tag} (GPL-2.0-only OR ISC) */ {tag} MPL-2.0\n{tag} Unlicense".encode())
-    assert got[5:] == ("gpl-2,isc,mit,mpl-2,unlicense", 1.0, ["MIT", "GPL-2.0-only ISC or", "MPL-2.0", "Unlicense"])
+    assert got[5:] == ("gpl-2,isc,mit,mpl-2,unlicense", 1.0, ["MIT", "GPL-2.0-only ISC or", "MPL-2.0", "Unlicense"], False)
+
+
+def test_expressions_with_very_many_alternatives():
+    text = " AND ".join(f"(A{i}-1.0 OR B{i}-1.0)" for i in range(40))
+    labels = licenses.scan(f"SPDX-License-Identifier: {text}".encode())[5].split(",")
+    assert sorted(labels) == sorted(f"{x}{i}-1.0" for i in range(40) for x in "ab")
+    postfix = licenses.to_postfix("GPL-2.0-only WITH Classpath-exception-2.0 OR (MIT. AND ISC)")
+    assert licenses.licences(postfix) == ["gpl-2 with classpath-exception-2.0", "mit", "isc"]
+    assert licenses.satisfied(postfix) and not licenses.satisfied(postfix, frozenset({"mit"})) and licenses.satisfied(postfix, frozenset({"gpl-2"}))
+    deep = licenses.to_postfix("(" * 5000 + "MIT" + ")" * 5000 + " OR ISC" * 5000)
+    assert licenses.licences(deep) == ["mit", "isc"] and licenses.satisfied(deep)
+
+
+def test_time_follows_the_length_of_a_text():
+    import time
+
+    text = b"under the MIT License. CC BY NC " * 100_000
+    began = time.perf_counter()
+    got = licenses.scan(text)
+    assert got[1] == 200_000 and got[3] == 699_997 and time.perf_counter() - began < 5
 
 
 def test_scores(spark, odd, odd_rows, empty):
