@@ -5,11 +5,13 @@ is cut off goes to the others by weight. Inside a source every document has a fi
 by source and by the leading bits of the hash; the running sum names the bucket where a budget ends; only
 that bucket is summed again by its next bits, and so on until one hash is left. A document is then taken by
 comparing its hash with its source's threshold: nothing is sorted, and a smaller budget takes a subset of
-what a larger one takes.
+what a larger one takes. Rows of one id and size have one hash; where a budget ends among them, they are told
+apart by a second hash, of their place in the table, and refined by its bits in the same way.
 
-Defined cases: null text has size 0; a null source is a source of its own, last in order; rows of one hash
-(repeated rows, or null ids of one size) are taken together or not at all, whichever is nearer; a source of
-size 0 has target 0; an empty table gives an empty result; other columns are ignored.
+Defined cases: null text has size 0; a null source is a source of its own, last in order; of rows of one id and
+size (repeated rows, or null ids) as many are taken as come nearest to the budget, so a rerun over a stored table
+gives the same rows; a source of size 0 has target 0; an empty table gives an empty result; other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -64,19 +66,27 @@ def source_targets(sizes: DataFrame, shares: list[float], weights: list[float],
     )
 
 
-def thresholds(slim: DataFrame, targets: DataFrame) -> DataFrame:
-    """Refine bucket by bucket: ``targets`` with column ``threshold``; a hash below it is taken once more."""
-    state = targets.select("source", "budget", "need", F.lit(0).cast("long").alias("prefix"))
-    shift, done = HASH_BITS, []
+def place_hash() -> F.Column:
+    """60 bits that tell the rows of a stored table apart."""
+    return F.shiftrightunsigned(F.xxhash64(F.monotonically_increasing_id()), 64 - HASH_BITS)
+
+
+def _refined(rows: DataFrame, state: DataFrame, by: list[str], h: str) -> DataFrame:
+    """source, budget, need, words, hash, n: the hash where each budget of ``state`` ends, what it still needs there, and its rows.
+
+    Buckets of ``h`` are summed level by level; only the bucket in which a budget ends is looked into again.
+    """
+    state, shift, done = state.withColumn("prefix", F.lit(0).cast("long")), HASH_BITS, []
     while shift > 0:
         step = min(LEVEL_BITS, shift)
         below = shift - step
-        held = state.withColumnRenamed("source", "of")
-        inside = slim.where("size > 0").join(
-            broadcast_if_small(held), F.col("source").eqNullSafe(F.col("of")) & (F.shiftright("h", shift) == F.col("prefix")), "inner"
-        )
-        sums = inside.groupBy("source", "budget", "need", F.shiftright("h", below).alias("bucket")).agg(
-            F.sum("size").alias("words"), F.min("h").alias("least"), F.max("h").alias("most")
+        held = state.select(*[F.col(c).alias(f"of_{c}") for c in by], *[c for c in ("budget", "need", "prefix") if c not in by])
+        same = F.shiftright(h, shift) == F.col("prefix")
+        for c in by:
+            same = same & F.col(c).eqNullSafe(F.col(f"of_{c}"))
+        inside = rows.where("size > 0").join(broadcast_if_small(held), same, "inner")
+        sums = inside.groupBy("source", "budget", "need", F.shiftright(h, below).alias("bucket")).agg(
+            F.sum("size").alias("words"), F.min(h).alias("hash"), F.max(h).alias("most"), F.count(F.lit(1)).alias("n")
         )
         run = Window.partitionBy("source", "budget").orderBy("bucket")
         past = sums.withColumn("upto", F.sum("words").over(run)).where(F.col("upto") > F.col("need"))
@@ -84,7 +94,7 @@ def thresholds(slim: DataFrame, targets: DataFrame) -> DataFrame:
         level = written(
             first.select(
                 "source", "budget", (F.col("need") - (F.col("upto") - F.col("words"))).alias("need"), F.col("bucket").alias("prefix"),
-                "words", "least", (F.col("least") == F.col("most")).alias("single"),
+                "words", "hash", "n", (F.col("hash") == F.col("most")).alias("single"),
             ),
             "mix-level",
         )
@@ -96,17 +106,31 @@ def thresholds(slim: DataFrame, targets: DataFrame) -> DataFrame:
     found = done[0]
     for d in done[1:]:
         found = found.unionByName(d)
-    found = found.select(
-        F.col("source").alias("of"), F.col("budget").alias("for_budget"),
-        (F.col("least") + F.when(F.col("need") * 2 >= F.col("words"), 1).otherwise(0)).alias("edge"),
-    )
+    return found.select("source", "budget", "need", "words", "hash", "n")
+
+
+def thresholds(slim: DataFrame, targets: DataFrame) -> DataFrame:
+    """``targets`` with columns ``threshold`` and ``place``: a row is taken once more if its two hashes are below them."""
+    ends = _refined(slim, targets.select("source", "budget", "need"), ["source"], "h")
+    nearest = F.when(F.col("need") * 2 >= F.col("words"), 1).otherwise(0)
+    found = ends.where("n = 1").select("source", "budget", (F.col("hash") + nearest).alias("edge"), F.lit(0).cast("long").alias("at"))
+    ties = ends.where("n > 1")
+    if ties.take(1):
+        of = broadcast_if_small(ties.select(F.col("source").alias("of"), "budget", "hash"))
+        rows = slim.join(of, F.col("source").eqNullSafe(F.col("of")) & (F.col("h") == F.col("hash")), "inner").select("source", "budget", "size", "place")
+        inner = _refined(rows, ties.select("source", "budget", "need"), ["source", "budget"], "place")
+        inner = inner.select(F.col("source").alias("of"), F.col("budget").alias("for"), (F.col("hash") + nearest).alias("at"))
+        joined = ties.join(inner, F.col("source").eqNullSafe(F.col("of")) & (F.col("budget") == F.col("for")))
+        found = found.unionByName(joined.select("source", "budget", F.col("hash").alias("edge"), "at"))
+    found = found.select(F.col("source").alias("of"), F.col("budget").alias("for_budget"), "edge", "at")
     joined = targets.join(found, F.col("source").eqNullSafe(F.col("of")) & (F.col("budget") == F.col("for_budget")), "left")
-    return joined.select(*targets.columns, F.coalesce("edge", F.lit(0)).cast("long").alias("threshold"))
+    return joined.select(*targets.columns, *[F.coalesce(c, F.lit(0)).cast("long").alias(name) for c, name in (("edge", "threshold"), ("at", "place"))])
 
 
 def _plan(docs: DataFrame, shares, weights, stop: float, id_col: str) -> tuple[DataFrame, DataFrame]:
-    """(id, source, size, h of each row; a row for each source and budget with its targets and threshold)."""
-    slim = written(docs.select(F.col(id_col).alias("id"), "source", word_count(F.col("text")).alias("size")).withColumn("h", id_hash("id", "size")), "mix-sizes")
+    """(id, source, size, h, place of each row; a row for each source and budget with its targets and thresholds)."""
+    slim = docs.select(F.col(id_col).alias("id"), "source", word_count(F.col("text")).alias("size"), place_hash().alias("place"))
+    slim = written(slim.withColumn("h", id_hash("id", "size")), "mix-sizes")
     sizes = slim.groupBy("source").agg(F.sum("size").alias("source_size"))
     targets = written(source_targets(sizes, list(shares), list(weights), stop), "mix-targets")
     plan = written(thresholds(slim, targets), "mix-plan")
@@ -114,22 +138,24 @@ def _plan(docs: DataFrame, shares, weights, stop: float, id_col: str) -> tuple[D
     return slim, plan
 
 
-def _copies(hash_col: str) -> F.Column:
-    return F.col("whole") + (F.col(hash_col) < F.col("threshold")).cast("int")
+def _copies(h: str, place: str) -> F.Column:
+    below = (F.col(h) < F.col("threshold")) | ((F.col(h) == F.col("threshold")) & (F.col(place) < F.col("end_place")))
+    return F.col("whole") + below.cast("int")
 
 
 def mix(docs: DataFrame, shares=(1.5,), weights=(5.0, 2.0, 1.0), stop: float = 2.0, id_col: str = "doc_id") -> DataFrame:
     """A row for each document and budget: id, size, source_size, target, taken (= copies x size), copies, budget."""
     slim, plan = _plan(docs, shares, weights, stop, id_col)
-    small = broadcast_if_small(plan.withColumnRenamed("source", "of"))
-    out = slim.join(small, F.col("source").eqNullSafe(F.col("of")), "inner").withColumn("copies", _copies("h"))
+    small = broadcast_if_small(plan.withColumnsRenamed({"source": "of", "place": "end_place"}))
+    out = slim.join(small, F.col("source").eqNullSafe(F.col("of")), "inner").withColumn("copies", _copies("h", "place"))
     return out.select(F.col("id").alias(id_col), "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"), "copies", "budget")
 
 
 def mixed_documents(docs: DataFrame, share: float = 1.5, weights=(5.0, 2.0, 1.0), stop: float = 2.0, id_col: str = "doc_id") -> DataFrame:
     """The rows of ``docs``, each as often as the mix of one budget takes it."""
     _, plan = _plan(docs, (share,), weights, stop, id_col)
-    small = broadcast_if_small(plan.select(F.col("source").alias("of"), "whole", "threshold"))
-    keyed = docs.select(F.struct(*[F.col(c) for c in docs.columns]).alias("row"), F.col("source").alias("from"), F.col(id_col).alias("id"), word_count(F.col("text")).alias("size"))
-    rows = keyed.withColumn("h", id_hash("id", "size")).join(small, F.col("from").eqNullSafe(F.col("of")), "inner").withColumn("copies", _copies("h"))
+    small = broadcast_if_small(plan.select(F.col("source").alias("of"), "whole", "threshold", F.col("place").alias("end_place")))
+    row = F.struct(*[F.col(c) for c in docs.columns]).alias("row")
+    keyed = docs.select(row, F.col("source").alias("from"), F.col(id_col).alias("id"), word_count(F.col("text")).alias("size"), place_hash().alias("place"))
+    rows = keyed.withColumn("h", id_hash("id", "size")).join(small, F.col("from").eqNullSafe(F.col("of")), "inner").withColumn("copies", _copies("h", "place"))
     return rows.where("copies > 0").select("row", F.explode(F.expr("sequence(1, copies)"))).select("row.*")

@@ -47,16 +47,20 @@ WITH d AS (
 ), n AS (
   SELECT *, CASE WHEN source_size > 0 THEN floor(target / source_size) ELSE 0 END AS whole FROM t
 ), units AS (
-  SELECT h.source, h.h, sum(size) AS words FROM h WHERE size > 0 GROUP BY h.source, h.h
+  SELECT h.source, h.h, sum(size) AS words, max(size) AS each FROM h WHERE size > 0 GROUP BY h.source, h.h
 ), run AS (
   SELECT *, sum(words) OVER (PARTITION BY source ORDER BY h) AS upto FROM units
-), edge AS (
-  SELECT n.source, min_by(h + CASE WHEN 2 * (target - whole * source_size - (upto - words)) >= words THEN 1 ELSE 0 END, h) AS threshold
+), ends AS (
+  SELECT n.source, min(h) AS edge, min_by(target - whole * source_size - (upto - words), h) AS rest, min_by(each, h) AS each
   FROM run JOIN n ON run.source IS NOT DISTINCT FROM n.source WHERE upto > target - whole * source_size GROUP BY n.source
+), edges AS (
+  SELECT source, edge, floor(rest / each) + CASE WHEN 2 * (rest - each * floor(rest / each)) >= each THEN 1 ELSE 0 END AS of_edge FROM ends
+), numbered AS (
+  SELECT *, row_number() OVER (PARTITION BY source, h) AS nth FROM h
 )
 SELECT doc_id, size, n.source_size, n.target,
-  CAST(size * (whole + CASE WHEN h < COALESCE(threshold, 0) THEN 1 ELSE 0 END) AS BIGINT) AS taken
-FROM h JOIN n ON h.source IS NOT DISTINCT FROM n.source LEFT JOIN edge ON h.source IS NOT DISTINCT FROM edge.source
+  CAST(size * (whole + CASE WHEN h < COALESCE(edge, 0) OR (h = edge AND nth <= of_edge) THEN 1 ELSE 0 END) AS BIGINT) AS taken
+FROM numbered JOIN n ON numbered.source IS NOT DISTINCT FROM n.source LEFT JOIN edges ON numbered.source IS NOT DISTINCT FROM edges.source
 """
 
 

@@ -105,6 +105,26 @@ def test_mix(odd, odd_rows, empty):
     assert mixing.mixed_documents(odd).columns == odd.columns
 
 
+def test_mix_of_repeated_rows(spark, tmp_path):
+    import duckdb
+
+    from splitjoin.llm import queries
+
+    rows = [(7, "w " * 6, "en", "a", 0)] * 101 + [(None, "w " * 9, "en", "b", 0)] * 60 + [(i, "w " * i, "en", "b", 0) for i in range(10, 60)] + [(3, "", "en", None, 0)] * 3
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").repartition(4)
+    got = mixing.mix(docs, (0.5, 0.8, 1.3)).collect()
+    for budget in range(3):
+        for size in {r.source_size for r in got}:
+            own = [r for r in got if r.budget == budget and r.source_size == size]
+            assert abs(sum(r.taken for r in own) - own[0].target) <= 0.5 * max(r.size for r in own)
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    have = Counter(tuple(r) for r in queries.op1_mix(spark, str(tmp_path)).collect())
+    db = duckdb.connect()
+    db.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    assert have == Counter(db.execute(queries.OP1_SQL).fetchall())
+    assert mixing.mixed_documents(spark.read.parquet(f"{tmp_path}/documents.parquet")).count() > len(rows)
+
+
 def test_smaller_budget_takes_a_subset(spark):
     rows = [(i, "w " * (1 + i % 5), None, f"s{i % 3}", 0) for i in range(300)]
     got = mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long"), (0.3, 0.6, 0.9), stop=1.0).collect()
