@@ -1,6 +1,7 @@
 """Operators on documents against brute force, on rows that hold every odd case."""
 
 import math
+import random
 import zlib
 from collections import Counter
 
@@ -34,6 +35,29 @@ def test_log_takes_batches_one_after_the_other(spark, odd):
     assert {tuple(r) for r in got} == {tuple(r) for r in whole}
 
 
+def test_log_is_opened_again_and_its_runs_are_not_shuffled(spark, tmp_path):
+    rng = random.Random(12)
+    texts = [" ".join(f"w{rng.randint(0, 5000)}" for _ in range(rng.randint(60, 200))) for _ in range(300)]
+    rows = [(i, t) for i, t in enumerate([*texts, *texts[:200]])]
+    docs = spark.createDataFrame(rows, "doc_id string, text string").repartition(3)
+    first, second = (docs.where(f"int(doc_id) % 2 = {i}") for i in (0, 1))
+    log = substring.FingerprintLog(spark, f"file://{tmp_path}/log")
+    log.ingest(substring.fingerprints(first))
+    other = spark.newSession()
+    again = substring.FingerprintLog(other, f"file://{tmp_path}/log")
+    assert again.runs == log.runs and again.buckets == log.buckets
+    plan = again.fresh(substring.fingerprints(second))._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "Bucketed: true" in plan and plan.count("Exchange hashpartitioning") == 1
+    again.ingest(substring.fingerprints(second))
+    assert len(again.runs) == 2
+    want = Counter((d, n) for d, _, n, _ in brute.substring_dedup([(str(i), t) for i, t in rows]))
+    cuts = substring.removals(again, substring.fingerprints(docs), docs)
+    got = substring.remove(docs, cuts, "doc_id", ["doc_id"]).select("doc_id", "n_removed").collect()
+    assert Counter(map(tuple, got)) == want and sum(n for _, n in want) > 10_000
+    again.compact()
+    assert len(substring.FingerprintLog(spark, f"file://{tmp_path}/log").runs) == 1
+
+
 @pytest.mark.parametrize(("size", "percent"), [(3, 90), (5, 80)])
 def test_jaccard_join(odd, odd_rows, empty, size, percent):
     got = jaccard.jaccard_groups(odd, size, percent).collect()
@@ -48,6 +72,27 @@ def test_jaccard_join(odd, odd_rows, empty, size, percent):
     assert jaccard.jaccard_groups(empty, size, percent).count() == 0
 
 
+def test_large_components_are_verified_in_chunks(spark, monkeypatch):
+    monkeypatch.setattr(jaccard, "TILE_SETS", 4)
+    monkeypatch.setattr(jaccard, "SHARED", 2)
+    rng = random.Random(3)
+    base = [f"w{i}" for i in range(120)]
+    rows = []
+    for i in range(70):  # a chain: each text differs from the one before in one word, so far ones do not link
+        base[(7 * i) % 120] = f"x{i}"
+        rows.append((i, " ".join(base)))
+    rows += [(100 + i, " ".join([*base[:110], *(f"y{i}{j}" for j in range(10))])) for i in range(30)]
+    rng.shuffle(rows)
+    got = jaccard.jaccard_groups(spark.createDataFrame(rows, "doc_id long, text string"), 5, 80).collect()
+    assert sorted((r.doc, r.n_shingles, r.component_id) for r in got) == sorted(brute.jaccard(rows, 5, 80))
+
+
+def test_a_first_word_longer_than_a_part(spark):
+    rows = [(1, "z" * 1_500_000 + " a b c d"), (2, "z" * 1_500_000 + " a"), (3, "z" * 1_500_000 + " a")]
+    got = jaccard.jaccard_groups(spark.createDataFrame(rows, "doc_id long, text string"), 3, 90).collect()
+    assert sorted((r.doc, r.n_shingles, r.component_id) for r in got) == [(1, 3, 1), (2, 1, 2), (3, 1, 2)]
+
+
 def test_large_groups_are_tiled(spark, monkeypatch):
     monkeypatch.setattr(jaccard, "TILE_SETS", 8)
     base = [f"w{i}" for i in range(400)]
