@@ -3,11 +3,15 @@
 Each of several curves projects the vectors at random to few dimensions, scales every projection by its own
 quantiles, shifts them, and orders them along a Hilbert curve; so cells follow the rows, wherever these crowd
 and however far others lie, and rows of one cell are ordered by a further projection of their curve. The
-quantiles come from a hashed sample; they place rows and drop none. Spark range-partitions the order and every vector gets its rank. A query looks at the blocks
-of the order that lie within ``share`` of all ranks on either side of its own; the windows of all curves are
-merged and ranked again by exact distance on the original vectors. The windows are a share of the index
-because vectors without cluster structure keep no fixed number of true neighbours near them on a curve;
-recall is a matter of curves and share, and is measured against brute force.
+quantiles come from a hashed sample; they place rows and drop none. Spark range-partitions the order and every
+vector gets its rank. A query is compared with the rows whose rank is within ``share`` of all ranks, or
+``LEAST_ROWS``, on either side of its own; the windows of all curves are merged and ranked again by exact distance
+on the original vectors. The windows are a share of the index because vectors without cluster structure keep no
+fixed number of true neighbours near them on a curve: for 10,000 random vectors of 64 dimensions, no setting
+tried reaches a recall of 0.9 with less than two fifths of the index. Many curves with narrow windows find more
+for the same work than few with wide ones; the defaults make 0.8 comparisons for each row of the index, about half
+of them with rows that another curve brought as well. ``looked`` tells how many a query made. Recall is measured
+against brute force.
 
 Defined cases: vectors that are null, empty, zero or hold null or non-finite components, and rows with a
 null id, take no part; vectors of different lengths are not compared; rows equal in id and vector count
@@ -26,11 +30,12 @@ from .common import broadcast_if_small, release, ship_code, written
 from .grouped import groups
 from .vectors import is_valid, matrix, rotation
 
-CURVES = 20
-SHARE = 0.03
+CURVES = 40
+SHARE = 0.01
+LEAST_ROWS = 64
 CURVE_DIMS = 8
 BITS = 6
-BLOCK = 512
+BLOCK = 256
 #: Vectors of each length that quantiles are taken from, in the mean, and quantiles kept of each projection.
 SAMPLE, QUANTILES = 8192, 1024
 
@@ -143,8 +148,11 @@ def _ranked(placed: DataFrame) -> DataFrame:
     return ranked.select("curve", "dims", "node", (F.col("at") + F.col("before")).alias("rank"))
 
 
-def _best(rows: DataFrame, k: int) -> DataFrame:
-    """query, node, score: of every block, each query's k + 1 nearest vectors and those that tie with the last."""
+def _best(rows: DataFrame, k: int, reach: int) -> DataFrame:
+    """query, node, score: of every block, each query's k + 1 nearest vectors within ``reach`` ranks and those that tie with the last.
+
+    A row without a node tells how many vectors a query was compared with.
+    """
 
     def run(batches):
         for group in groups(batches, 3):
@@ -152,31 +160,36 @@ def _best(rows: DataFrame, k: int) -> DataFrame:
             if asks.all() or not asks.any():
                 continue
             d = group.column("dims")[0].as_py()
-            x, node = matrix(group.column("embedding"), d), group.column("node").to_numpy()
+            x, node, rank = matrix(group.column("embedding"), d), group.column("node").to_numpy(), group.column("rank").to_numpy()
             q, c, qn, cn = x[asks], x[~asks], node[asks], node[~asks]
+            low, high = (np.searchsorted(rank[~asks], rank[asks] + r, side) for r, side in ((-reach, "left"), (reach, "right")))
             square = (c * c).sum(1)
             out = []
-            for i in range(len(q)):
-                rough = square - 2 * (c @ q[i])
-                if len(c) > k + 1:
+            for i, (a, b) in enumerate(zip(low.tolist(), high.tolist(), strict=True)):
+                if a == b:
+                    continue
+                rough = square[a:b] - 2 * (c[a:b] @ q[i])
+                if b - a > k + 1:
                     last = np.partition(rough, k)[k]
-                    near = np.flatnonzero(rough <= last + 1e-9 * (abs(last) + float((q[i] * q[i]).sum())))
+                    near = a + np.flatnonzero(rough <= last + 1e-9 * (abs(last) + float((q[i] * q[i]).sum())))
                 else:
-                    near = np.arange(len(c))
+                    near = np.arange(a, b)
                 score = np.sqrt(((c[near] - q[i]) ** 2).sum(1))
                 if len(near) > k + 1:
                     fit = score <= np.partition(score, k)[k]
                     near, score = near[fit], score[fit]
-                out.append((np.full(len(near), qn[i]), cn[near], score))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(p)) for p in zip(*out, strict=True)], names=["query", "node", "score"])
+                out.append((np.full(len(near) + 1, qn[i]), np.append(cn[near], -1), np.append(score, b - a)))
+            if out:
+                query, found, score = (np.concatenate(p) for p in zip(*out, strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array(query), pa.array(found, mask=found < 0), pa.array(score)], names=["query", "node", "score"])
 
     keys = ["curve", "dims", "block"]
-    rows = rows.select(*keys, "asks", "node", "embedding")
-    return rows.repartition(*keys).sortWithinPartitions(*keys, "asks", "node").mapInArrow(run, "query long, node long, score double")
+    rows = rows.select(*keys, "asks", "rank", "node", "embedding")
+    return rows.repartition(*keys).sortWithinPartitions(*keys, "asks", "rank").mapInArrow(run, "query long, node long, score double")
 
 
 def nearest(vectors: DataFrame, queries, k: int = 10, curves: int = CURVES, share: float = SHARE, id_col: str = "vec_id", vector: str = "embedding") -> DataFrame:
-    """query_id, rank, vec_id, score: the k nearest found of each row for which ``queries`` holds."""
+    """query_id, rank, vec_id, score, looked: the k nearest found of each row for which ``queries`` holds."""
     spark = vectors.sparkSession
     ship_code(spark)
     rows = vectors.where(is_valid(vector) & F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(vector).alias("embedding"), queries.alias("asks"))
@@ -186,19 +199,21 @@ def nearest(vectors: DataFrame, queries, k: int = 10, curves: int = CURVES, shar
     classes = few.groupBy("embedding").agg(F.sort_array(F.collect_list("id")).alias("ids"))
     classes = written(classes.withColumn("node", F.monotonically_increasing_id()), "vectors")
     asked = written(rows.where("asks").join(classes.select("embedding", "node"), "embedding").select("id", "node"), "asked")
-    size = classes.count()
+    reach = max(int(classes.count() * share), LEAST_ROWS)
     ranked = written(_ranked(_placed(classes, curves)).withColumn("block", F.floor(F.col("rank") / BLOCK)), "ranked")
     release(spark)
-    reach = -(-max(int(size * share), 1) // BLOCK)
-    ask = ranked.join(asked.select("node").distinct(), "node").withColumn("block", F.explode(F.sequence(F.col("block") - reach, F.col("block") + reach)))
-    ask = ask.select("curve", "dims", "block", F.lit(True).alias("asks"), "node")
+    first, last = (F.floor((F.col("rank") + r) / BLOCK) for r in (-reach, reach))
+    ask = ranked.join(asked.select("node").distinct(), "node").withColumn("block", F.explode(F.sequence(first, last)))
+    ask = ask.select("curve", "dims", "block", F.lit(True).alias("asks"), "rank", "node")
     looked = ranked.join(ask.select("curve", "dims", "block").distinct(), ["curve", "dims", "block"], "left_semi")
-    both = looked.select("curve", "dims", "block", F.lit(False).alias("asks"), "node").unionByName(ask)
-    found = written(_best(both.join(classes.select("node", "embedding"), "node"), k), "nearest")
+    both = looked.select("curve", "dims", "block", F.lit(False).alias("asks"), "rank", "node").unionByName(ask)
+    found = written(_best(both.join(classes.select("node", "embedding"), "node"), k, reach), "nearest")
     release(spark)
-    top = found.groupBy("query", "node").agg(F.min("score").alias("score"))
+    compared = found.where("node IS NULL").groupBy("query").agg(F.sum("score").cast("long").alias("looked"))
+    top = found.where("node IS NOT NULL").groupBy("query", "node").agg(F.min("score").alias("score"))
     top = top.withColumn("place", F.rank().over(Window.partitionBy("query").orderBy("score"))).where(F.col("place") <= k + 1)
-    named = top.join(classes.select("node", F.explode("ids").alias("vec_id")), "node").join(asked.select(F.col("id").alias("query_id"), F.col("node").alias("query")), "query")
+    asked = asked.select(F.col("id").alias("query_id"), F.col("node").alias("query")).join(compared, "query")
+    named = top.join(classes.select("node", F.explode("ids").alias("vec_id")), "node").join(asked, "query")
     named = named.where("vec_id <> query_id")
     named = named.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))).where(F.col("rank") <= k)
-    return named.select("query_id", "rank", F.col("vec_id"), "score")
+    return named.select("query_id", "rank", F.col("vec_id"), "score", "looked")

@@ -79,6 +79,7 @@ def test_recall_on_the_given_table(spark):
     got = {}
     for r in curve_search.nearest(df, F.col("vec_id") % 100 == 0).collect():
         got.setdefault(r.query_id, set()).add(r.vec_id)
+        assert r.looked <= 40 * 129
     data = df.collect()
     ids, x = np.array([r.vec_id for r in data]), np.array([r.embedding for r in data], "f8")
     hits = 0
@@ -89,8 +90,21 @@ def test_recall_on_the_given_table(spark):
     assert hits / (10 * len(got)) >= 0.9
 
 
-def test_recall_in_a_tight_group_and_beside_huge_vectors(spark, monkeypatch):
-    monkeypatch.setattr(curve_search, "BLOCK", 16)  # windows of 3 % of the ranks, not of a block
+def test_recall_with_less_work_than_a_scan(spark):
+    x = np.random.default_rng(9).standard_normal((12_000, 64)).astype("f4")
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    rows = curve_search.nearest(df, F.col("vec_id") % 400 == 0).collect()
+    got = {q: {r.vec_id for r in rows if r.query_id == q} for q in range(0, 12_000, 400)}
+    assert max(r.looked for r in rows) < 0.85 * len(x)
+    hits = 0
+    for q, mine in got.items():
+        d = ((x.astype("f8") - x[q]) ** 2).sum(1)
+        d[q] = np.inf
+        hits += len(set(np.argsort(d, kind="stable")[:10].tolist()) & mine)
+    assert hits / (10 * len(got)) >= 0.9
+
+
+def test_recall_in_a_tight_group_and_beside_huge_vectors(spark):
     rng = np.random.default_rng(6)
     x = rng.standard_normal((6000, 32))
     x[:2000] = x[0] + 2e-4 * rng.standard_normal((2000, 6)) @ rng.standard_normal((6, 32))
