@@ -3,8 +3,8 @@
 The file's model merges neighbouring symbols, best piece first. A row of pieces is its result exactly when
 every two neighbours are compatible: merging their joined characters gives the two pieces back. So each
 prefix of a text has one surviving last piece, found from the prefixes up to the longest piece before it:
-a Viterbi lattice with one backpointer a position, whose window is the longest piece. Paths that later
-positions can still extend end in that window; as soon as all of them run through one boundary, the ids
+a Viterbi lattice with one backpointer a position, whose window is the longest piece; an automaton over all
+pieces finds those that end at a position. Paths that later positions can still extend end in that window; as soon as all of them run through one boundary, the ids
 before it are committed and their states dropped. Memory does not grow with the text.
 
 No piece continues from a letter into a white-space mark and none holds a line's end beside another character
@@ -33,14 +33,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StringType
 
-from .common import added, ship_code
+from .common import added, let_go, ship_code
 from .grouped import slices
 
 MARK = "▁"
-#: Positions between two looks for a common boundary.
+#: Characters held from which a common boundary is looked for.
 STRIDE = 64
 #: What a worker remembers of the latest segments and pairs of pieces, twice over.
-REMEMBERED_SEGMENTS = 100_000
+REMEMBERED_SEGMENTS = 150_000
 REMEMBERED_PAIRS = 150_000
 #: Rows whose texts are decoded at once.
 DECODED_ROWS = 256
@@ -69,6 +69,7 @@ class Codec:
     """Ids of a SentencePiece merge model with byte fallback."""
 
     def __init__(self, path: str):
+        import ahocorasick
         import sentencepiece
 
         sp = sentencepiece.SentencePieceProcessor(model_file=path)
@@ -93,15 +94,14 @@ class Codec:
         self.cuts = not any(MARK in p.lstrip(MARK) for p in self.id_of)
         self.line_cuts = not any("\n" in p for p in self.id_of if len(p) > 1)
         self.parts: dict[str, tuple[str, str]] = {}
-        self.trie: dict = {}
+        self.ends = ahocorasick.Automaton()
         for piece in self.id_of:
             split = self._last_merge(piece)
             if split is not None:
                 self.parts[piece] = split
-                node = self.trie
-                for c in piece:
-                    node = node.setdefault(c, {})
-                node[""] = piece
+                if len(piece) > 1:
+                    self.ends.add_word(piece, (len(piece), piece))
+        self.ends.make_automaton()
         self.fits = _Recent(lambda pair: self._compatible(*pair), REMEMBERED_PAIRS)
         self.known = _Recent(self._segment_ids, REMEMBERED_SEGMENTS)
         self.word = _Recent(lambda w: self._segment_ids(MARK + w), REMEMBERED_SEGMENTS)
@@ -160,68 +160,55 @@ class Codec:
     def stream(self, chunks):
         """Ids of a segment that comes in chunks of characters, each as soon as it is certain.
 
-        A position is closed once the longest piece that starts there has been read. Closed positions and the
-        open ones that pieces from them reach are the window; ids before the one boundary that all of these
-        have in common leave it.
+        An automaton over all pieces names those that end at a position, longest first. After a chunk every prefix
+        has its last piece; pieces yet to come start within the longest piece's length of its end. Ids before the
+        one boundary that all paths to these starts have in common leave the window.
         """
-        trie, fits, longest = self.trie, self.fits, self.longest
-        text, at, start, last = "", 0, [0], [None]  # backpointer and last piece of each prefix of what is held
-        chunks = iter(chunks)
-        ended = False
-        while not ended:
-            chunk = next(chunks, None)
-            ended = chunk is None
-            if not ended:
-                text += chunk
-                start += [0] * len(chunk)
-                last += [None] * len(chunk)
-            n = len(text)
-            closed = n if ended else n - longest
-            while at < closed:
-                stop = min(closed, at + STRIDE)
-                while at < stop:
+        fits = self.fits
+        text, start, last = "", [0], [None]  # backpointer and last piece of each prefix of what is held
+        for chunk in chunks:
+            again = max(0, len(text) - self.longest + 1)  # pieces that end in the chunk may start before it
+            text += chunk
+            start += [0] * len(chunk)
+            last += [None] * len(chunk)
+            for end, (size, piece) in self.ends.iter(text[again:] if again else text):
+                end += 1 + again
+                if last[end] is None:
+                    at = end - size
                     before = last[at]
                     if before is None and at:
-                        start[at], before = at - 1, text[at - 1]
-                        last[at] = before
-                    node, k = trie, at
-                    while k < n:
-                        node = node.get(text[k])
-                        if node is None:
-                            break
-                        k += 1
-                        if "" in node and last[k] is None:
-                            piece = node[""]
-                            if before is None or fits[before, piece]:
-                                start[k], last[k] = at, piece
-                    at += 1
-                if at < n or not ended:
-                    border = self._common(start, last, at, n)
-                    if border:
-                        yield from self._path(start, last, border)
-                        text, at = text[border:], at - border
-                        start, last = [max(0, x - border) for x in start[border:]], last[border:]
-                        n, closed = n - border, closed - border
-        if last[n] is None and n:
-            start[n], last[n] = n - 1, text[n - 1]
-        yield from self._path(start, last, n)
-
-    def _common(self, start: list[int], last: list, at: int, n: int) -> int:
-        """The last boundary that every path goes through which may still be extended: from ``at``, or from beyond it."""
-        live = {at if last[at] is not None else max(0, at - 1)}
-        live.update(start[k] for k in range(at + 1, min(n, at + self.longest) + 1) if last[k] is not None)
+                        start[at] = at - 1
+                        before = last[at] = text[at - 1]
+                    if before is None or fits[before, piece]:
+                        start[end], last[end] = at, piece
+            if len(text) > STRIDE:
+                border = self._common(text, start, last)
+                if border:
+                    yield from self._path(text, start, last, border)
+                    text, start, last = text[border:], [x - border for x in start[border:]], last[border:]
+        yield from self._path(text, start, last, len(text))
+
+    def _common(self, text: str, start: list[int], last: list) -> int:
+        """The last boundary that the paths to all starts of later pieces go through; it has a last piece."""
+        live = set(range(max(0, len(text) - self.longest + 1), len(text) + 1))
         while len(live) > 1:
             top = max(live)
             live.discard(top)
-            live.add(start[top])
+            live.add(top - 1 if last[top] is None else start[top])
         (border,) = live
+        if border and last[border] is None:
+            start[border], last[border] = border - 1, text[border - 1]
         return border
 
-    def _path(self, start: list[int], last: list, upto: int) -> list[int]:
+    def _path(self, text: str, start: list[int], last: list, upto: int) -> list[int]:
         out = []
-        while upto and last[upto] is not None:
-            out.append(last[upto])
-            upto = start[upto]
+        while upto:
+            if last[upto] is None:
+                out.append(text[upto - 1])
+                upto -= 1
+            else:
+                out.append(last[upto])
+                upto = start[upto]
         return [i for piece in reversed(out) for i in self._spelled(piece)]
 
     def _segment_ids(self, s: str) -> bytes:
@@ -272,6 +259,7 @@ def encode_texts(docs: DataFrame, path: str, keep: list[str], name: str = "ids")
     schema = added(docs, keep, **{name: ArrayType(IntegerType())})
 
     def run(batches):
+        let_go()
         encode = codec(path).encode
         for batch in slices(batches, -1):
             blobs = [encode(t.as_py()) for t in batch.column(batch.num_columns - 1)]
@@ -304,6 +292,7 @@ def encoding_report(docs: DataFrame, path: str, id_col: str = "doc_id") -> DataF
     schema = added(docs, [id_col], n_bytes=LongType(), n_tokens=LongType(), ids_sha256=StringType(), round_trip=BooleanType())
 
     def run(batches):
+        let_go()
         c = codec(path)
         for batch in slices(batches, 1):
             rows = []

@@ -193,7 +193,28 @@ def test_token_counts_equal_the_library(odd, odd_rows, empty):
     assert Counter((r.doc_id, r.n_bytes, r.n_tokens, r.over_limit) for r in got) == Counter(
         (r[0], len((r[1] or "").encode()), len(e.ids), len(e.ids) > 2048) for r, e in zip(odd_rows, lib.encode_batch([r[1] or "" for r in odd_rows], add_special_tokens=False), strict=True)
     )
-    assert token_counts.token_counts(empty, path).count() == 0
+    assert counter.ascii_fits and token_counts.token_counts(empty, path).count() == 0
+
+
+def test_a_tokenizer_file_of_another_kind(tmp_path):
+    import json
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    for change in ({"lstrip": True}, {"normalized": True}):
+        spec = json.load(open(path))
+        spec["added_tokens"][0] |= change
+        other = tmp_path / f"{next(iter(change))}.json"
+        other.write_text(json.dumps(spec))
+        with pytest.raises(ValueError):
+            token_counts.ShortcutCounter(str(other))
+    from tokenizers import Tokenizer
+
+    spec = json.load(open(path))
+    spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"] = r"[\p{L}\p{N}]+|[^\s\p{L}\p{N}]+"
+    (tmp_path / "words.json").write_text(json.dumps(spec))
+    counter, lib = token_counts.ShortcutCounter(str(tmp_path / "words.json")), Tokenizer.from_file(str(tmp_path / "words.json"))
+    texts = ["it's a B2B deal 2024", "don't, we'll (see) x9y"]
+    assert not counter.ascii_fits and [counter.count(t.encode()) for t in texts] == [len(e.ids) for e in lib.encode_batch(texts, add_special_tokens=False)]
 
 
 def test_pieces_equal_the_library(odd, odd_rows, empty):
