@@ -35,7 +35,7 @@ SHARE = 0.01
 LEAST_ROWS = 64
 CURVE_DIMS = 8
 BITS = 6
-BLOCK = 256
+BLOCK = 1024
 #: Vectors of each length that quantiles are taken from, in the mean, and quantiles kept of each projection.
 SAMPLE, QUANTILES = 8192, 1024
 
