@@ -9,7 +9,8 @@ Special strings (added tokens) are cut out of the raw text before normalisation
 library does by default; no begin, end or added tokens, no truncation, no padding.
 
 Defined cases: null and empty texts have 0 bytes and 0 tokens; rows are independent, so repeated rows and
-repeated ids give repeated results; other columns are ignored; an empty table gives an empty result.
+repeated ids give repeated results; other columns are ignored; an empty table gives an empty result. A file whose
+pattern, normaliser or added tokens work otherwise than this needs is refused when it is loaded.
 """
 
 from __future__ import annotations
@@ -22,11 +23,14 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import ship_code
+from .common import let_go, ship_code
+from .grouped import slices
 
 #: Distinct chunks that a worker remembers; others are cut and merged again when they come back.
 MEMO = 400_000
-#: Fixed value: the contractions, letters, digits and signs of the file's pattern, for ASCII chunks in lower case.
+#: The pattern of the file that the shortcut for ASCII is made for, and that pattern's contractions, letters, digits and signs
+#: for ASCII chunks in lower case. A file with another pattern, or one that does not lower ASCII letters alone, goes without the shortcut.
+FILE_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 ASCII_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^a-z0-9]+"
 
 
@@ -65,9 +69,16 @@ class ShortcutCounter:
             raise ValueError("this counter needs a file whose pre-tokens are the matches of one pattern")
         self.cut = regex.compile(steps[0]["pattern"]["Regex"]).findall
         self.cut_ascii = re.compile(ASCII_PATTERN).findall
-        self.normalize = self.tokenizer.normalizer.normalize_str
+        normalizer = self.tokenizer.normalizer
+        self.normalize = normalizer.normalize_str if normalizer else str
+        printable = "".join(map(chr, range(0x21, 0x7F)))
+        self.ascii_fits = steps[0]["pattern"]["Regex"] == FILE_PATTERN and self.normalize(printable) == printable.lower()
         self.merge = self.tokenizer.model.tokenize
         self.letters = {b: c for c, b in _byte_letters().items()}
+        if any(t["lstrip"] or t["rstrip"] or t["single_word"] or t["normalized"] for t in spec["added_tokens"]):
+            raise ValueError("this counter needs added tokens that are cut out of the raw text as they stand")
+        if any(self.cut(x) != [] or x.split() for x in ("\t", " ", "\n", "\x0b", "\f", "\r")):
+            raise ValueError("this counter needs a pattern that leaves white space out")
         added = sorted((t["content"] for t in spec["added_tokens"]), key=len, reverse=True)
         self.added = re.compile(b"|".join(re.escape(a.encode()) for a in added)) if added else None
         self.whole = self.prove()
@@ -78,7 +89,7 @@ class ShortcutCounter:
 
     def _chunk(self, chunk: bytes) -> int:
         text = chunk.decode("utf-8")
-        words = self.cut_ascii(text.lower()) if text.isascii() else self.cut(self.normalize(text))
+        words = self.cut_ascii(text.lower()) if self.ascii_fits and text.isascii() else self.cut(self.normalize(text))
         whole = self.whole
         return sum(1 if w in whole else self._merged(w) for w in words)
 
@@ -132,8 +143,9 @@ def token_counts(docs: DataFrame, path: str, limit: int = 2048, id_col: str = "d
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches):
+        let_go()
         count = counter(path).count
-        for batch in batches:
+        for batch in slices(batches, 1):
             texts = batch.column(1).cast(pa.large_binary()).to_pylist()
             n = [count(t) for t in texts]
             yield pa.RecordBatch.from_arrays(
