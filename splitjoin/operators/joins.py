@@ -3,10 +3,13 @@
 All take (inner, outer, on, how, ctx, bits): ``inner`` is the smaller side and is built, ``outer`` probes.
 ``how``: inner, left (keep outer tuples), right (keep inner tuples), full, semi, anti (of outer tuples).
 ``on``: names of key columns that both sides have. Results have the key once, then the outer's and the
-inner's other columns. Null keys match nothing and stay where ``how`` keeps their side.
+inner's other columns. Keys of unlike types are compared in their common type, which the result's key has.
+Null keys match nothing and stay where ``how`` keeps their side. Columns that begin with ``__sj_`` are refused;
+all other names are the caller's.
 
 A tuple belongs to one fragment (bucket, site) and one pass, equal keys to the same, so any ``how`` may be
-applied fragment by fragment and the parts united.
+applied fragment by fragment and the parts united. Exchanges are left to the join: inputs that lie together
+already are not moved, and adaptive execution sets the number of partitions by bytes and splits hot ones.
 """
 
 from __future__ import annotations
@@ -14,19 +17,24 @@ from __future__ import annotations
 from collections.abc import Callable
 from fractions import Fraction
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DataType, NumericType, StringType
 
 from ..functions.hashing import PASS_SEEDS, P, key_hash
-from ..plans.budget import bucket_count, bucket_floor, choose_policy, site_capacity
+from ..plans.budget import bucket_count, bucket_floor, choose_policy, site_capacity, tune_buckets
 from ..plans.context import JoinContext
 from ..plans.filters import BitFilterSpec, apply_filter, build_filter, preserves_outer
-from ..plans.overflow import BANDS, augment, band_of, cutoff_prefix
+from ..plans.overflow import augment, band_of, cutoff_prefix, spill_disk
 from ..plans.routing import hybrid_table, joining_table, route_by, staged_table
 from ..plans.scratch import spill
 
 _SPARK_HOW = {"inner": "inner", "left": "left_outer", "right": "right_outer", "full": "full_outer", "semi": "left_semi", "anti": "left_anti"}
-_ROUTE = ("bucket", "site")
+_OWN = "__sj_"
+BUCKET, SITE, BAND, SALT = (f"{_OWN}{c}" for c in ("bucket", "site", "band", "salt"))
+_ROUTE = (BUCKET, SITE)
+#: A fragment overflows beyond this many times its site's capacity: less is the chance of a hash.
+HEADROOM = Fraction(11, 10)
 
 
 def _checked(how: str) -> str:
@@ -35,6 +43,34 @@ def _checked(how: str) -> str:
     return _SPARK_HOW[how]
 
 
+def _common_type(inner: DataFrame, outer: DataFrame, column: str) -> DataType:
+    """The type in which two keys are compared: numbers and dates are widened, a string is read as the other side's type."""
+    types = [df.schema[column].dataType for df in (inner, outer)]
+    if types[0] == types[1]:
+        return types[0]
+    other = [t for t in types if not isinstance(t, StringType)]
+    if len(other) == 1:
+        return other[0]
+    if isinstance(types[0], NumericType) != isinstance(types[1], NumericType):
+        raise ValueError(f"keys {column!r} of types {types[0].simpleString()} and {types[1].simpleString()} cannot be compared")
+    return inner.select(column).limit(0).unionAll(outer.select(column).limit(0)).schema[0].dataType
+
+
+def _aligned(inner: DataFrame, outer: DataFrame, on: list[str], how: str) -> tuple[DataFrame, DataFrame]:
+    """Both sides with keys of one type, so that equal keys hash equally."""
+    _checked(how)
+    for df in (inner, outer):
+        if taken := [c for c in df.columns if c.startswith(_OWN)]:
+            raise ValueError(f"columns {', '.join(taken)} have a name that the joins use")
+    kinds = {c: _common_type(inner, outer, c) for c in on}
+
+    def cast(df: DataFrame) -> DataFrame:
+        change = {c: F.col(c).cast(k) for c, k in kinds.items() if df.schema[c].dataType != k}
+        return df.withColumns(change) if change else df
+
+    return cast(inner), cast(outer)
+
+
 def _join(outer: DataFrame, inner: DataFrame, on: list[str], how: str, hint: str | None) -> DataFrame:
     """A join by one strategy. A hash join that must keep the built side's tuples is left to Spark where it has no such form."""
     return outer.join(inner.hint(hint) if hint else inner, on, _checked(how))
@@ -57,7 +93,7 @@ def _padded(outer: DataFrame, inner: DataFrame, on: list[str], how: str) -> Data
 
 
 def _routed(df: DataFrame, on: list[str], table, ctx: JoinContext, seed: int | None = None) -> DataFrame:
-    return route_by(df, table, key_hash(df.schema, on, ctx.seed if seed is None else seed, ctx.hash))
+    return route_by(df, table, key_hash(df.schema, on, ctx.seed if seed is None else seed, ctx.hash), _ROUTE)
 
 
 def _filtered(
@@ -73,8 +109,39 @@ def _filtered(
     return passed, dropped
 
 
-def _parts(ctx: JoinContext, n: int) -> int:
-    return max(1, n)
+def _filter_by(bits: BitFilterSpec | None) -> tuple[str, ...]:
+    """One filter for the whole join has a bitmap a site; else each bucket has its own."""
+    return (SITE,) if bits is not None and bits.scope == "join" else _ROUTE
+
+
+def measured_bytes(df: DataFrame) -> tuple[int, int]:
+    """(rows, bytes) of a side: texts, binaries and nested values by their lengths, the rest by their types' sizes."""
+    fixed, long = 16, []
+    for f in df.schema.fields:
+        kind = f.dataType.typeName()
+        if kind in ("string", "binary"):
+            long.append(F.octet_length(f.name))
+        elif kind in ("array", "map", "struct", "variant"):
+            long.append(F.octet_length(F.to_json(F.struct(f.name))))
+        fixed += 8
+    width = sum((F.coalesce(x, F.lit(0)) for x in long), F.lit(fixed)).cast("long")
+    row = df.agg(F.count(F.lit(1)), F.sum(width)).collect()[0]
+    return row[0], row[1] or 0
+
+
+def _range_cut(mine: DataFrame, other: DataFrame, key: str) -> DataFrame:
+    """Tuples of a side that its site's merge may reach: within the other side's keys, first overall, then at each site.
+
+    The overall bounds are two values of a plan, which a scan can use to skip; the bounds of sites are a row each.
+    """
+    low, high = other.agg(F.min(key), F.max(key)).collect()[0]
+    if low is None:
+        return mine.where("false")
+    span = other.groupBy(SITE).agg(F.min(key).alias(f"{_OWN}low"), F.max(key).alias(f"{_OWN}high"))
+    kind = mine.schema[key].dataType
+    inside = mine.where((F.col(key) >= F.lit(low).cast(kind)) & (F.col(key) <= F.lit(high).cast(kind)))
+    near = inside.join(F.broadcast(span), SITE, "inner")  # a row for each site
+    return near.where((F.col(key) >= F.col(f"{_OWN}low")) & (F.col(key) <= F.col(f"{_OWN}high"))).select(*mine.columns)
 
 
 def sorted_merge(
@@ -82,23 +149,26 @@ def sorted_merge(
 ) -> DataFrame:
     """Redistribute both sides by hash over the disk sites, sort each site's part, merge site by site.
 
-    ``range_cut``: outer tuples outside the inner's key range are not read on (only where they may be dropped).
-    ``order``: with ``inner_first`` the filter waits for the inner; ``concurrent`` redistributes without one.
+    ``range_cut``: tuples outside the other side's key range at their site are not sorted (only on sides that may
+    lose tuples). ``order``: with ``inner_first`` the filter is ready when the outer is read, so what it drops is
+    not redistributed; with ``concurrent`` both sides move at once and it drops tuples where they have arrived.
     """
     ctx = ctx or JoinContext()
     if ctx.config != "local":
         raise ValueError("the merge runs on the disk sites only")
-    _checked(how)
+    if order not in ("inner_first", "concurrent"):
+        raise ValueError("order is inner_first or concurrent")
+    inner, outer = _aligned(inner, outer, on, how)
     sites = joining_table(ctx.disks)
     r, s = _routed(inner, on, sites, ctx), _routed(outer, on, sites, ctx)
-    if range_cut and not preserves_outer(how):
-        key = on[0]
-        span = inner.agg(F.min(key).alias("_low"), F.max(key).alias("_high"))
-        s = s.join(F.broadcast(span), (F.col(key) >= F.col("_low")) & (F.col(key) <= F.col("_high")), "inner").drop("_low", "_high")
-    s, lost = _filtered(r, s, on, how, bits if order == "inner_first" else None, ("site",), ctx)
-    n = _parts(ctx, ctx.disks)
-    left, right = s.drop(*_ROUTE), r.drop(*_ROUTE)
-    out = _join(left.repartition(n, *on), right.repartition(n, *on), on, how, "merge")
+    if range_cut:
+        cut_s = s if preserves_outer(how) else _range_cut(s, r, on[0])
+        r = r if how in ("right", "full") else _range_cut(r, s, on[0])
+        s = cut_s
+    if order == "concurrent":
+        s = s.repartition(*on)
+    s, lost = _filtered(r, s, on, how, bits, (SITE,), ctx)
+    out = _join(s.drop(*_ROUTE), r.drop(*_ROUTE), on, how, "merge")
     return out if lost is None else out.unionByName(_padded(lost.drop(*_ROUTE), inner, on, how))
 
 
@@ -116,23 +186,29 @@ def looping_hash(
 ) -> DataFrame:
     """Build what fits at each joining site, spill the rest by a cutoff on the hash, repeat on the spill.
 
-    Each pass collects one row a site (arrived, kept, cutoff); both spills are written, so a pass starts from
-    files. Without ``reseed`` a pass hashes as the one before, and only that site's leftovers go on. A pass
-    that keeps nothing (one key larger than a site) ends the loop: the rest is merged.
+    Each pass collects one row a site (arrived, kept, cutoff); both spills are written, a site's on the disk that
+    ``ctx.spill_mode`` names, so a pass starts from files. Without ``reseed`` a pass hashes as the one before, and
+    only that site's leftovers go on. A pass that keeps nothing (one key larger than a site) ends the loop: the
+    rest is merged. A filter of scope ``join`` is built and tested once, else each pass has its own.
     """
     ctx = ctx or JoinContext()
-    _checked(how)
-    capacity = site_capacity(inner.count(), ctx) if capacity is None else capacity
+    inner, outer = _aligned(inner, outer, on, how)
     sites, first = joining_table(ctx.join_sites, ctx.first_join_site), ctx.first_join_site
     parts, r, s = [], inner, outer
+    drop = (*_ROUTE, BAND)
+    if bits is not None and bits.scope == "join":
+        s, lost = _filtered(_routed(r, on, sites, ctx), _routed(s, on, sites, ctx), on, how, bits, (SITE,), ctx)
+        s, bits = s.drop(*_ROUTE), None
+        if lost is not None:
+            parts.append(_padded(lost.drop(*_ROUTE), inner, on, how))
     for turn in range(ctx.max_passes):
         seed = PASS_SEEDS[turn % len(PASS_SEEDS)] if reseed else ctx.seed
         # without a new seed the bands are counted on another hash, or nothing would ever spill differently
         band_seed = seed if reseed else PASS_SEEDS[turn % len(PASS_SEEDS)]
-        rr, ss = (
-            _routed(df, on, sites, ctx, seed).withColumn("band", band_of(key_hash(df.schema, on, band_seed, ctx.hash))) for df in (r, s)
-        )
-        found = cutoff_prefix(rr, capacity).collect()
+        rr, ss = (_routed(df, on, sites, ctx, seed).withColumn(BAND, band_of(key_hash(df.schema, on, band_seed, ctx.hash))) for df in (r, s))
+        if capacity is None:
+            capacity = site_capacity(inner.count(), ctx)
+        found = cutoff_prefix(rr.select(F.col(SITE).alias("site"), F.col(BAND).alias("band")), capacity).collect()
         cut = {x.site: x.cutoff for x in found}
         spilled, kept = sum(x.spilled for x in found), sum(x.kept for x in found)
         if trace is not None:
@@ -142,55 +218,116 @@ def looping_hash(
                 raise RuntimeError("a key does not fit in a joining site")
             parts.append(sorted_merge(r, s, on, how, ctx.but(config="local")))
             break
-        below = F.col("band") < augment(cut, first, ctx.join_sites)
+        below = F.col(BAND) < augment(cut, first, ctx.join_sites, site=SITE)
         build, probe = (rr.where(below), ss.where(below)) if spilled else (rr, ss)
-        probe, lost = _filtered(build, probe, on, how, bits, ("site",), ctx)
-        drop = (*_ROUTE, "band")
+        probe, lost = _filtered(build, probe, on, how, bits, (SITE,), ctx)
         parts.append(_join(probe.drop(*drop), build.drop(*drop), on, how, "shuffle_hash"))
         if lost is not None:
             parts.append(_padded(lost.drop(*drop), inner, on, how))
         if not spilled:
             break
-        r, s = spill(rr.where(~below).drop(*drop), "inner-spill"), spill(ss.where(~below).drop(*drop), "outer-spill")
+        r, s = (_spilled(df.where(~below), name, ctx, on).drop(*drop) for df, name in ((rr, "inner-spill"), (ss, "outer-spill")))
     else:
         parts.append(sorted_merge(r, s, on, how, ctx.but(config="local")))
     return _united(parts)
 
 
-def _bucket_joins(r: DataFrame, s: DataFrame, on: list[str], how: str, ctx: JoinContext, buckets: list[int]) -> DataFrame:
-    """Join stored buckets: all in one plan, or one after the other from files."""
+def _spilled(df: DataFrame, name: str, ctx: JoinContext, on: list[str]) -> DataFrame:
+    """A spill, in a folder for each disk that holds some of it."""
+    disk = f"{_OWN}disk"
+    h = key_hash(df.schema, on, PASS_SEEDS[1], ctx.hash)
+    return spill(df.withColumn(disk, spill_disk(SITE, ctx.disks, ctx.spill_mode, h)), name, [disk]).drop(disk)
+
+
+def _bucket_joins(r: DataFrame, s: DataFrame, on: list[str], how: str, ctx: JoinContext, buckets: list[int], join=None) -> DataFrame:
+    """Join stored buckets: all in one plan, or one after the other, each written before the next begins.
+
+    A key has one bucket, so a plan of all buckets joins by the key alone: inputs that lie by their key stay.
+    """
+
+    def one(left: DataFrame, right: DataFrame) -> DataFrame:
+        return _join(left.drop(*_ROUTE), right.drop(*_ROUTE), on, how, "shuffle_hash")
+
     if ctx.schedule == "single_plan":
-        n = _parts(ctx, len(buckets) * ctx.disks)
-        keys = ["bucket", *on]
-        return _join(s.drop("site").repartition(n, *keys), r.drop("site").repartition(n, *keys), keys, how, "shuffle_hash").drop("bucket")
-    r, s = spill(r, "inner-buckets", ["bucket"]), spill(s, "outer-buckets", ["bucket"])
-    parts = [
-        _join(s.where(F.col("bucket") == b).drop(*_ROUTE), r.where(F.col("bucket") == b).drop(*_ROUTE), on, how, "shuffle_hash") for b in buckets
-    ]
-    return _united(parts)
+        return one(s, r)
+    r, s = spill(r, "inner-buckets", [BUCKET]), spill(s, "outer-buckets", [BUCKET])
+    return _united([spill(one(s.where(F.col(BUCKET) == b), r.where(F.col(BUCKET) == b)), f"bucket-{b}") for b in buckets])
+
+
+def fragment_sizes(routed: DataFrame) -> dict[tuple[int, int], int]:
+    """Tuples of each (bucket, site): one row a fragment."""
+    return {(x[0], x[1]): x[2] for x in routed.groupBy(*_ROUTE).agg(F.count(F.lit(1))).collect()}
+
+
+def _stored(r: DataFrame, s: DataFrame, on: list[str], how: str, ctx: JoinContext, buckets: list[int], sizes: dict, rows: int, trace: list | None) -> list[DataFrame]:
+    """Joins of stored buckets: those whose fragments fit in one go, each other one through the overflow resolver."""
+    capacity = site_capacity(rows, ctx)
+    over = sorted({b for (b, _), n in sizes.items() if b in buckets and n > capacity * HEADROOM})
+    fit = [b for b in buckets if b not in over]
+    parts = []
+    if fit or not buckets:
+        inside = (df.where(F.col(BUCKET).isin(fit)) for df in (r, s)) if over else (r, s)
+        parts.append(_bucket_joins(*inside, on, how, ctx, fit))
+    for b in over:
+        passes: list = []
+        rb, sb = (df.where(F.col(BUCKET) == b).drop(*_ROUTE) for df in (r, s))
+        parts.append(resolve_overflow(rb, sb, on, how, ctx, capacity, passes))
+        if trace is not None:
+            trace.extend((b, *p) for p in passes)
+    return parts
+
+
+def _tuned(r: DataFrame, s: DataFrame, n: int, sizes: dict, capacity: int) -> tuple[DataFrame, DataFrame, list[int], dict]:
+    """Many small buckets combined into groups that fit: routes and sizes by group."""
+    held: dict[int, int] = {}
+    for (b, _), c in sizes.items():
+        held[b] = held.get(b, 0) + c
+    group = tune_buckets({b: held.get(b, 0) for b in range(1, n + 1)}, capacity)
+    at = F.element_at(F.array(*[F.lit(group[b]) for b in range(1, n + 1)]), F.col(BUCKET).cast("int")).cast("long")
+    merged: dict[tuple[int, int], int] = {}
+    for (b, site), c in sizes.items():
+        merged[group[b], site] = merged.get((group[b], site), 0) + c
+    return r.withColumn(BUCKET, at), s.withColumn(BUCKET, at), sorted(set(group.values())), merged
 
 
 def staged_bucket(
-    inner: DataFrame, outer: DataFrame, on: list[str], how: str = "inner", ctx: JoinContext | None = None, bits: BitFilterSpec | None = None, buckets: int | None = None, extra: int = 0
+    inner: DataFrame,
+    outer: DataFrame,
+    on: list[str],
+    how: str = "inner",
+    ctx: JoinContext | None = None,
+    bits: BitFilterSpec | None = None,
+    buckets: int | None = None,
+    extra: int = 0,
+    tune: int = 0,
+    trace: list | None = None,
 ) -> DataFrame:
     """Write both sides into buckets first, then hash-join bucket by bucket.
 
-    One shuffle over bucket x disk partitions forms all buckets; fragment (bucket, site) of the inner meets
-    only its twin. With filters at ``form`` the outer is tested before it is written, at ``join`` after.
+    Fragment (bucket, site) of the inner meets only its twin. Fragments are counted once; a bucket with one that
+    its site cannot hold is joined by the looping method, pass by pass (``trace`` gets bucket and pass rows).
+    ``extra``: more buckets than memory asks for. ``tune``: form that many times as many buckets and combine them
+    by size into as few groups as fit. With filters at ``form`` the outer is tested before it is written, at
+    ``join`` after; of scope ``join`` they are shared by all buckets.
     """
     ctx = ctx or JoinContext()
-    _checked(how)
+    inner, outer = _aligned(inner, outer, on, how)
     n = buckets or bucket_count(ctx.memory, extra)
+    n *= tune or 1
     table = staged_table(n, ctx.disks)
     r, s = _routed(inner, on, table, ctx), _routed(outer, on, table, ctx)
     lost = None
-    if bits is not None and bits.at == "form":
-        s, lost = _filtered(r, s, on, how, bits, _ROUTE, ctx, n)
-    elif bits is not None:
-        stored = spill(s, "outer-buckets", ["bucket"])
-        s, lost = _filtered(r, stored, on, how, bits, _ROUTE, ctx, n)
-    out = _bucket_joins(r, s, on, how, ctx, list(range(1, n + 1)))
-    return out if lost is None else out.unionByName(_padded(lost.drop(*_ROUTE), inner, on, how))
+    if bits is not None:
+        tested = s if bits.at == "form" else spill(s, "outer-buckets", [BUCKET])
+        s, lost = _filtered(r, tested, on, how, bits, _filter_by(bits), ctx, n)
+    sizes = fragment_sizes(r)
+    rows, numbers = sum(sizes.values()), list(range(1, n + 1))
+    if tune:
+        r, s, numbers, sizes = _tuned(r, s, n, sizes, site_capacity(rows, ctx) * ctx.join_sites)
+    parts = _stored(r, s, on, how, ctx, numbers, sizes, rows, trace)
+    if lost is not None:
+        parts.append(_padded(lost.drop(*_ROUTE), inner, on, how))
+    return _united(parts)
 
 
 def hybrid_bucket(
@@ -203,44 +340,53 @@ def hybrid_bucket(
     buckets: int | None = None,
     policy: str = "extra_bucket",
     first_share: Fraction | None = None,
+    trace: list | None = None,
 ) -> DataFrame:
     """As staged, but bucket 1 is joined while the others are formed.
 
     Bucket 1 of the inner is broadcast to the map stage that reads the outer, so its part of the outer is
-    never shuffled; beyond ``ctx.broadcast_bytes`` it is a shuffled hash join like the others. ``policy``:
-    ``extra_bucket`` or ``overflow`` (fewer buckets; what a site cannot hold goes through the looping method)
-    or ``auto``. ``first_share`` sets the size of bucket 1 by hash range instead of one of equal buckets.
+    never shuffled; beyond ``ctx.broadcast_bytes``, as measured, it is a shuffled hash join like the others.
+    ``policy``: ``extra_bucket`` or ``overflow`` (fewer buckets) or ``auto``. Whatever the policy, a bucket with a
+    fragment that its site cannot hold goes through the looping method (``trace`` gets bucket and pass rows).
+    ``first_share`` sets the size of bucket 1 by hash range instead of one of equal buckets.
     """
     ctx = ctx or JoinContext()
-    _checked(how)
+    inner, outer = _aligned(inner, outer, on, how)
     policy = choose_policy(Fraction(ctx.memory)) if policy == "auto" else policy
     n = buckets or (bucket_floor(ctx.memory) if policy == "overflow" else bucket_count(ctx.memory))
     table = hybrid_table(n, ctx.disks, ctx.join_sites, ctx.first_join_site)
     r, s = _routed(inner, on, table, ctx), _routed(outer, on, table, ctx)
     if first_share is not None and n > 1:
         low = F.lit(int(P * first_share))
-        for_first = {c: key_hash(df.schema, on, ctx.seed + 2, ctx.hash) < low for c, df in (("r", inner), ("s", outer))}
         rest = staged_table(n - 1, ctx.disks)
-        r = _routed(inner, on, rest, ctx).withColumn("bucket", F.when(for_first["r"], 1).otherwise(F.col("bucket") + 1).cast("long"))
-        s = _routed(outer, on, rest, ctx).withColumn("bucket", F.when(for_first["s"], 1).otherwise(F.col("bucket") + 1).cast("long"))
-    s, lost = _filtered(r, s, on, how, bits, _ROUTE, ctx, n)
-    r1, s1 = (df.where("bucket = 1").drop(*_ROUTE) for df in (r, s))
-    if policy == "overflow":
-        parts = [looping_hash(r1, s1, on, how, ctx, capacity=site_capacity(inner.count(), ctx))]
+
+        def uneven(df: DataFrame) -> DataFrame:
+            now: Column = key_hash(df.schema, on, ctx.seed + 2, ctx.hash) < low
+            return _routed(df, on, rest, ctx).withColumn(BUCKET, F.when(now, 1).otherwise(F.col(BUCKET) + 1).cast("long"))
+
+        r, s = uneven(inner), uneven(outer)
+    s, lost = _filtered(r, s, on, how, bits, _filter_by(bits), ctx, n)
+    sizes = fragment_sizes(r)
+    rows = sum(sizes.values())
+    capacity = site_capacity(rows, ctx)
+    first = {k: c for k, c in sizes.items() if k[0] == 1}
+    if any(c > capacity * HEADROOM for c in first.values()):
+        parts = _stored(*(df.where(F.col(BUCKET) == 1) for df in (r, s)), on, how, ctx, [1], first, rows, trace)
     else:
-        fits = r1.count() * ctx.row_bytes <= ctx.broadcast_bytes
+        r1, s1 = (df.where(F.col(BUCKET) == 1).drop(*_ROUTE) for df in (r, s))
+        fits = measured_bytes(r1)[1] <= ctx.broadcast_bytes
         parts = [_join(s1, r1, on, how, "broadcast" if fits else "shuffle_hash")]
     if n > 1:
-        rest = (df.where("bucket > 1") for df in (r, s))
-        parts.append(_bucket_joins(*rest, on, how, ctx, list(range(2, n + 1))))
+        rest = (df.where(F.col(BUCKET) > 1) for df in (r, s))
+        parts += _stored(*rest, on, how, ctx, list(range(2, n + 1)), sizes, rows, trace)
     if lost is not None:
         parts.append(_padded(lost.drop(*_ROUTE), inner, on, how))
     return _united(parts)
 
 
-def resolve_overflow(inner: DataFrame, outer: DataFrame, on: list[str], how: str, ctx: JoinContext, capacity: int) -> DataFrame:
-    """Join a fragment that does not fit by the looping method."""
-    return looping_hash(inner, outer, on, how, ctx, capacity=capacity)
+def resolve_overflow(inner: DataFrame, outer: DataFrame, on: list[str], how: str, ctx: JoinContext, capacity: int, trace: list | None = None) -> DataFrame:
+    """Join a bucket with fragments that do not fit, by the looping method; what no site can ever hold is merged, which spills."""
+    return looping_hash(inner, outer, on, how, ctx, capacity=capacity, trace=trace)
 
 
 METHODS: dict[str, Callable[..., DataFrame]] = {
@@ -250,16 +396,17 @@ METHODS: dict[str, Callable[..., DataFrame]] = {
 
 def nested_loop(inner: DataFrame, outer: DataFrame, on: list[str], most: int = 50_000_000) -> DataFrame:
     """Every pair compared: the reference for small inputs only; refuses more than ``most`` pairs."""
+    inner, outer = _aligned(inner, outer, on, "inner")
     pairs = inner.count() * outer.count()
     if pairs > most:
         raise ValueError(f"{pairs} pairs are too many for nested loops")
-    r = inner.select(*[F.col(c).alias(f"_r_{c}") for c in inner.columns])
-    same = [F.col(c) == F.col(f"_r_{c}") for c in on]
+    r = inner.select(*[F.col(c).alias(f"{_OWN}{c}") for c in inner.columns])
+    same = [F.col(c) == F.col(f"{_OWN}{c}") for c in on]
     cond = same[0]
     for c in same[1:]:
         cond = cond & c
     out = outer.join(r.hint("shuffle_replicate_nl"), cond, "inner")
-    rest = [F.col(f"_r_{c}").alias(c) for c in inner.columns if c not in on]
+    rest = [F.col(f"{_OWN}{c}").alias(c) for c in inner.columns if c not in on]
     return out.select(*on, *[c for c in outer.columns if c not in on], *rest)
 
 
@@ -269,14 +416,15 @@ def spark_default(inner: DataFrame, outer: DataFrame, on: list[str], how: str =
 
 
 def broadcast_join(inner: DataFrame, outer: DataFrame, on: list[str], how: str = "inner", ctx: JoinContext | None = None) -> DataFrame:
-    """The inner on every executor, if its counted size allows it; else Spark's choice."""
+    """The inner on every executor, if its measured size allows it; else Spark's choice."""
     ctx = ctx or JoinContext()
-    fits = inner.count() * ctx.row_bytes <= ctx.broadcast_bytes
+    fits = measured_bytes(inner)[1] <= ctx.broadcast_bytes
     return _join(outer, inner, on, how, "broadcast" if fits else None)
 
 
 def salted_join(inner: DataFrame, outer: DataFrame, on: list[str], salts: int) -> DataFrame:
     """Inner join with hot keys: an outer tuple draws one salt, an inner tuple is sent to all."""
-    s = outer.withColumn("_salt", F.pmod(F.xxhash64(*outer.columns), F.lit(salts)).cast("int"))
-    r = inner.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    return _join(s, r, [*on, "_salt"], "inner", None).drop("_salt")
+    inner, outer = _aligned(inner, outer, on, "inner")
+    s = outer.withColumn(SALT, F.pmod(F.xxhash64(*outer.columns), F.lit(salts)).cast("int"))
+    r = inner.withColumn(SALT, F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    return _join(s, r, [*on, SALT], "inner", None).drop(SALT)

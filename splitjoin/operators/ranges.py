@@ -40,3 +40,16 @@ def star_join(fact: DataFrame, dimensions: list[tuple[DataFrame, str, str]]) ->
     for dim, fk, dk in dimensions:
         fact = fact.join(dim, fact[fk] == dim[dk])
     return fact
+
+
+def contains_join(texts: DataFrame, passages: DataFrame, text: str, passage: str, block_bytes: int = 32 << 20) -> DataFrame:
+    """Pairs of a text and a passage in it: passages go to all executors in blocks of bounded size, cut by hash and measured first."""
+    from .joins import measured_bytes
+
+    blocks = max(1, -(-measured_bytes(passages)[1] // block_bytes))
+    out = None
+    for b in range(blocks):
+        some = passages.where(F.pmod(F.xxhash64(*passages.columns), F.lit(blocks)) == b) if blocks > 1 else passages
+        found = texts.join(F.broadcast(some), F.col(text).contains(F.col(passage)))
+        out = found if out is None else out.unionAll(found)
+    return out

@@ -50,8 +50,9 @@ def apply_filter(
 ) -> DataFrame:
     """Outer tuples whose bit is set (``left_semi``) or not (``left_anti``). ``most``: bound on the filter's rows."""
     small = F.broadcast(bits) if most is not None and most <= BROADCAST_BITS else bits
-    tested = outer.withColumn("bit", bit_of(outer.schema, on, size, kind))
-    return tested.join(small, [*by, "bit"], keep).select(*outer.columns)
+    own = "__sj_bit"  # the outer may have a column of the name that filters use
+    tested = outer.withColumn(own, bit_of(outer.schema, on, size, kind))
+    return tested.join(small.withColumnRenamed("bit", own), [*by, own], keep).select(*outer.columns)
 
 
 def preserves_outer(how: str) -> bool:

@@ -46,7 +46,10 @@ def bucket_sizes(df: DataFrame, key: str, method: str, n: int, ctx: JoinContext,
 
 
 def spill_ledger(inner: DataFrame, outer: DataFrame, key: str, method: str, n: int, ctx: JoinContext) -> DataFrame:
-    """method, n_buckets, side, tuples_written, tuples_read, pages_written, pages_read: temporary files of bucket methods and of the merge."""
+    """method, n_buckets, side, tuples_written, tuples_read, pages_written, pages_read: bucket files of the bucket methods, redistributed files of the merge.
+
+    What the looping method writes depends on its cutoffs (:func:`looping_spills`), what the merge's sorts write on memory (:func:`merge_spills`).
+    """
     parts = []
     for side, df in (("inner", inner), ("outer", outer)):
         r = route(df, partition_table(method, n, ctx), key, ctx.seed)
@@ -94,6 +97,38 @@ def overflow_ledger(inner: DataFrame, key: str, capacity: int, ctx: JoinContext,
     return out.withColumns({"pass": F.col("pass").cast("long"), "capacity": F.col("capacity").cast("long")})
 
 
+def looping_spills(inner: DataFrame, outer: DataFrame, key: str, capacity: int, ctx: JoinContext, passes: int) -> DataFrame:
+    """pass, side, tuples_read, tuples_written of the first passes: a pass reads what the one before wrote.
+
+    The inner's cutoffs, a row for each site, divide the outer too.
+    """
+    parts, r, s = [], inner, outer
+    for turn in range(passes):
+        routed = []
+        for df in (r, s):
+            rr = route(df, joining_table(ctx.join_sites, ctx.first_join_site), key, PASS_SEEDS[turn])
+            routed.append(rr.withColumn("band", band_of(key_hash(df.schema, [key], PASS_SEEDS[turn]))))
+        cut = F.broadcast(cutoff_prefix(routed[0], capacity).select("site", "cutoff"))
+        left = []
+        for side, df, rr in (("inner", inner, routed[0]), ("outer", outer, routed[1])):
+            goes_on = F.col("band") >= F.coalesce("cutoff", F.lit(BANDS))
+            marked = rr.join(cut, "site", "left")
+            parts.append(_one(marked.agg(F.count(F.lit(1)).alias("tuples_read"), F.count_if(goes_on).alias("tuples_written")), **{"pass": turn + 1, "side": side}))
+            left.append(marked.where(goes_on).select(*df.columns))
+        r, s = left
+    return _union(parts).withColumn("pass", F.col("pass").cast("long"))
+
+
+def merge_spills(df: DataFrame, key: str, buffers: int, ctx: JoinContext, side: str) -> DataFrame:
+    """side, site, tuples, pages, passes, pages_written: sorted runs of ``buffers`` pages and every merge pass but the last write a site's pages."""
+    by = route(df.select(key), joining_table(ctx.disks), key, ctx.seed).groupBy("site").agg(F.count(F.lit(1)).alias("tuples"))
+    by = by.withColumn("pages", pages(F.col("tuples"), ctx)).withColumn("runs", F.ceil(F.col("pages") / buffers))
+    levels = F.ceil(F.round(F.log(F.col("runs").cast("double")) / F.log(F.lit(float(max(2, buffers - 1)))), 9))
+    by = by.withColumn("passes", F.when(F.col("runs") > 1, levels).otherwise(0).cast("long"))
+    written = F.when(F.col("runs") > 1, F.col("pages") * F.col("passes")).otherwise(0).cast("long")
+    return _one(by.select("site", "tuples", "pages", "passes", written.alias("pages_written")), side=side)
+
+
 def filter_ledger(inner: DataFrame, outer: DataFrame, key: str, n: int, bits: int, ctx: JoinContext) -> DataFrame:
     """bucket, site, bits, bits_set, outer_in, outer_dropped, joining_passed, false_passed."""
     table = staged_table(n, ctx.disks)

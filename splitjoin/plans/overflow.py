@@ -31,10 +31,10 @@ def cutoff_prefix(routed: DataFrame, capacity: int, bands: int = BANDS) -> DataF
     ).select("site", "arrived", "kept", (F.col("arrived") - F.col("kept")).alias("spilled"), "cutoff")
 
 
-def augment(cutoffs: dict[int, int], first: int, sites: int, bands: int = BANDS) -> Column:
+def augment(cutoffs: dict[int, int], first: int, sites: int, bands: int = BANDS, site: str = "site") -> Column:
     """The cutoff of the tuple's site as an expression: the joining split table carries one number more an entry."""
     values = F.array(*[F.lit(cutoffs.get(s, bands)) for s in range(first, first + sites)])
-    return F.element_at(values, (F.col("site") - first + 1).cast("int"))
+    return F.element_at(values, (F.col(site) - first + 1).cast("int"))
 
 
 def spill_disk(site: Column | str, disks: int, mode: str = "site", h: Column | None = None) -> Column:

@@ -55,10 +55,10 @@ def hybrid_table(buckets: int, disks: int, sites: int, first: int = 0) -> SplitT
     )
 
 
-def route_by(df: DataFrame, table: SplitTable, h: Column) -> DataFrame:
-    """``df`` with columns bucket and site of a hash value."""
+def route_by(df: DataFrame, table: SplitTable, h: Column, names: tuple[str, str] = ("bucket", "site")) -> DataFrame:
+    """``df`` with columns bucket and site of a hash value, under these names."""
     entry = h % len(table)
-    return df.withColumns({"bucket": _pick(table.buckets, entry), "site": _pick(table.sites, entry)})
+    return df.withColumns({names[0]: _pick(table.buckets, entry), names[1]: _pick(table.sites, entry)})
 
 
 def _pick(values: tuple[int, ...], entry: Column) -> Column:

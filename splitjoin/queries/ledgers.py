@@ -112,8 +112,9 @@ def _with(place, cases):
 
 _transfer("q_transfer_hpja", _with("key_a", _LOCAL))
 _transfer("q_transfer_scattered", _with("key_b", _LOCAL))
-_transfer("q_fig5_ledger", _with("key_a", [(m, n, "local", 8) for m in ("staged_bucket", "hybrid_bucket") for n in (1, 2, 4, 6)]))
-_transfer("q_fig6_ledger", _with("key_b", [(m, n, "local", 8) for m in ("staged_bucket", "hybrid_bucket") for n in (1, 2, 4, 6)]))
+_EVERY = [("sorted_merge", 1, "local", 8), ("looping_hash", 1, "local", 8)] + [(m, n, "local", 8) for m in ("staged_bucket", "hybrid_bucket") for n in range(1, 8)]
+_transfer("q_fig5_ledger", _with("key_a", _EVERY))
+_transfer("q_fig6_ledger", _with("key_b", _EVERY))
 _transfer("q_fig14_ledger", _with("key_a", _FAR) + _with("key_b", _FAR))
 _transfer("q_fig15_ledger", _with("key_a", _LOCAL[1:] + _FAR))
 _transfer("q_fig16_ledger", _with("key_b", _LOCAL[1:] + _FAR))
@@ -176,6 +177,46 @@ def _overflows(key, den, passes):
     return run
 
 
+def _looping_sql(key: str, den: int, passes: int) -> str:
+    seeds, ctes, prev, body = (7, 8, 10, 11), [], ("b", "a"), []
+    for p in range(passes):
+        for side, rel, k in (("r", prev[0], key), ("s", prev[1], "key_a")):
+            ctes.append(f"{side}{p} AS (SELECT {k if p == 0 else 'k'} AS k, {q.mix(k if p == 0 else 'k', seeds[p])} AS h FROM {rel})")
+        ctes.append(f"n{p} AS (SELECT *, sum(n) OVER (PARTITION BY site ORDER BY band) AS upto FROM (SELECT h % 8 AS site, CAST(floor(h * 64 / {q.P}) AS BIGINT) AS band, count(*) AS n FROM r{p} GROUP BY 1, 2))")
+        ctes.append(f"c{p} AS (SELECT site, COALESCE(min(band) FILTER (WHERE upto > (SELECT ceil(count(*) / {den}.0) FROM b)), 64) AS cutoff FROM n{p} GROUP BY 1)")
+        for side in "rs":
+            ctes.append(f"{side}{p}x AS (SELECT k FROM {side}{p} x LEFT JOIN c{p} ON x.h % 8 = c{p}.site WHERE CAST(floor(x.h * 64 / {q.P}) AS BIGINT) >= COALESCE(cutoff, 64))")
+            name = "inner" if side == "r" else "outer"
+            body.append(f"SELECT {p + 1}::BIGINT AS pass, '{name}' AS side, (SELECT count(*) FROM {side}{p}) AS tuples_read, (SELECT count(*) FROM {side}{p}x) AS tuples_written")
+        prev = (f"r{p}x", f"s{p}x")
+    return f"WITH {q.fixtures('nk' in key)}, {', '.join(ctes)} {' UNION ALL '.join(body)}"
+
+
+def _looping_spills(key, den, passes):
+    def run(s, d):
+        r, o = fx.pair(s, d, "key_a", key)
+        return ledger.looping_spills(r.select("k"), o.select("k"), "k", -(-r.count() // den), CTX, passes)
+
+    return run
+
+
+for _n in (2, 3, 4):
+    query(f"q_looping_spills_{_n}", _looping_sql("key_a", 8 * _n, 3))(_looping_spills("key_a", 8 * _n, 3))
+query("q_looping_spills_skewed", _looping_sql("nk", 48, 3))(_looping_spills("nk", 48, 3))
+
+
+def _merge_spills(s, d):
+    r, o = _ab(s, d)
+    pages = -(-r.count() // (39 * 8))
+    parts = [ledger.merge_spills(df, "k", max(3, pages // n), CTX, side).withColumn("n_buckets", F.lit(n).cast("long")) for n in _N for side, df in (("inner", r), ("outer", o))]
+    return _united(parts)
+
+
+query("q_merge_spills", q.with_fixtures(f"""SELECT n_buckets, side, site, tuples, pages, CASE WHEN runs > 1 THEN levels ELSE 0 END::BIGINT AS passes, CASE WHEN runs > 1 THEN pages * levels ELSE 0 END::BIGINT AS pages_written FROM
+(SELECT *, CASE WHEN runs > 1 THEN CAST(ceil(round(ln(runs) / ln(greatest(2, buffers - 1)), 9)) AS BIGINT) ELSE 0 END AS levels FROM
+(SELECT *, CAST(ceil(pages / buffers::DOUBLE) AS BIGINT) AS runs FROM
+(SELECT n_buckets, side, site, tuples, CAST(ceil(tuples / 39.0) AS BIGINT) AS pages, greatest(3, (SELECT CAST(ceil(count(*) / 312.0) AS BIGINT) FROM b) // n_buckets) AS buffers FROM range(1, 8) t(n_buckets),
+(SELECT 'inner' AS side, {q.mix('key_a', 7)} % 8 AS site, count(*) AS tuples FROM b GROUP BY 2 UNION ALL SELECT 'outer', {q.mix('key_a', 7)} % 8, count(*) FROM a GROUP BY 2))))"""))(_merge_spills)
 query("q_overflow_ledger", _overflow_sql("key_a", "(SELECT ceil(count(*) / 16.0) FROM b)", 3))(_overflows("key_a", 16, 3))
 query("q_overflow_skewed", _overflow_sql("nk", "(SELECT ceil(count(*) / 16.0) FROM b)", 2))(_overflows("nk", 16, 2))
 query("q_fixed_memory", q.with_fixtures(" UNION ALL ".join(
@@ -223,6 +264,7 @@ _filtered("q_fig8_ledger", [("UU", "key_a", "key_a", n, 296) for n in (1, 2, 4,
 _filtered("q_fig9_ledger", [("scattered", "key_a", "key_a", n, 296) for n in (1, 4)])
 _filtered("q_fig10_13_ledger", [(m, "key_a", "key_a", n, 296) for m, n in (("sorted_merge", 1), ("looping_hash", 1), ("staged_bucket", 4), ("hybrid_bucket", 4))])
 _filtered("q_tab3_ledger", [(n, o, i, 1, 296) for n, o, i in _GRID])
+_filtered("q_tab3_ledger_short", [(n, o, i, 6, 296) for n, o, i in _GRID[:3]] + [("NU one bucket more", "key_a", "nk", 7, 296)])
 _filtered("q_tab4_ledger", [(n, o, i, b, 296) for n, o, i in _GRID[:3] for b in (1, 6)])
 query("q_chain_stats", q.with_fixtures("SELECT count(*) AS distinct_keys, sum(n)::BIGINT AS tuples, max(n) AS max_chain, round(sum(n) / count(*), 4)::DOUBLE AS mean_chain FROM (SELECT nk, count(*) AS n FROM b GROUP BY nk)", True))(
     lambda s, d: ledger.chain_stats(fx.pair(s, d, "key_a", "nk")[0], "k"))

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from .. import fixtures as fx
 from ..functions.hashing import key_hash, mix
+from ..operators import auto
 from ..operators import joins as J
 from ..plans import budget, chooser, filters, overflow, placement, routing
 from ..plans.context import JoinContext
@@ -127,6 +128,10 @@ for _name, _method, _options in (
     ("q_sorted_merge_concurrent", "sorted_merge", {"bits": _FORM, "order": "concurrent"}),
     ("q_merge_range_cut", "sorted_merge", {"range_cut": True}),
     ("q_sorted_merge_filtered", "sorted_merge", {"bits": _FORM}),
+    ("q_looping_filter_scope_join", "looping_hash", {"ctx": CTX.but(memory=Fr(1, 2)), "bits": filters.BitFilterSpec(0, "join")}),
+    ("q_looping_spread_spill", "looping_hash", {"ctx": CTX.but(memory=Fr(1, 2), spill_mode="spread")}),
+    ("q_staged_filter_scope_join", "staged_bucket", {"ctx": CTX.but(memory=Fr(1, 3)), "bits": filters.BitFilterSpec(0, "join")}),
+    ("q_staged_tuned", "staged_bucket", {"ctx": CTX.but(memory=Fr(1, 3)), "tune": 4}),
     ("q_looping_hash", "looping_hash", {"ctx": CTX.but(memory=Fr(1, 2))}),
     ("q_looping_hash_sixth", "looping_hash", {"ctx": SIXTH}),
     ("q_looping_single", "looping_hash", {"ctx": _ONE.but(memory=Fr(1, 2))}),
@@ -173,6 +178,8 @@ def _skew_sql(sk: str, rk: str) -> str:
 
 
 query("q_sorted_merge_dups", _skew_sql("nk", "nk"))(_summed(_run("sorted_merge", "nk", "nk")))
+query("q_staged_nu", _skew_sql("key_a", "nk"))(_summed(_run("staged_bucket", "key_a", "nk", ctx=CTX.but(memory=Fr(1, 6)))))
+query("q_hybrid_nu_stored", _skew_sql("key_a", "nk"))(_summed(_run("hybrid_bucket", "key_a", "nk", ctx=CTX.but(memory=Fr(1, 4)))))
 query("q_hybrid_nu", _skew_sql("key_a", "nk"))(_summed(_run("hybrid_bucket", "key_a", "nk", ctx=CTX.but(memory=Fr(1, 2)), policy="overflow")))
 for _n, _m, _s, _r in (("uu", "hybrid_bucket", "key_a", "key_a"), ("nu", "staged_bucket", "key_a", "nk"), ("un", "hybrid_bucket", "nk", "key_a"), ("nn", "sorted_merge", "nk", "nk")):
     query(f"q_skew_{_n}", _skew_sql(_s, _r))(_summed(_run(_m, _s, _r, ctx=SIXTH if _m != "sorted_merge" else CTX)))
@@ -195,12 +202,7 @@ query("q_spark_default", _PLAIN)(lambda s, d: J.spark_default(*fx.pair(s, d), ["
 query("q_broadcast_join", _PLAIN)(lambda s, d: J.broadcast_join(*fx.pair(s, d), ["k"]))
 
 
-def _small(spark, d):
-    inner, outer = fx.pair(spark, d)
-    return inner.where("k < 300"), outer.where("k < 300")
-
-
-query("q_nested_loop", q.with_fixtures(q.JOIN.format(s="key_a", r="key_a") + " WHERE s.key_a < 300"))(lambda s, d: J.nested_loop(*_small(s, d), ["k"]).select("k", "s_a", "s_b", "ten", "r_a", "r_b"))
+query("q_nested_loop", _PLAIN)(lambda s, d: J.nested_loop(*fx.pair(s, d), ["k"], most=10**12).select("k", "s_a", "s_b", "ten", "r_a", "r_b"))
 
 
 def _stall(spark, d):
@@ -223,7 +225,7 @@ _HOWS = {"inner": "JOIN", "left": "LEFT JOIN", "right": "RIGHT JOIN", "full": "F
 def _how(method: str, how: str):
     def run(spark, d):
         outer = fx.read(spark, d, "documents").select("doc_id", "lang", "n_chars")
-        inner = fx.read(spark, d, "labels").where("doc_id % 3 <> 0").select("doc_id", "quality", "toxic").unionByName(spark.range(1).select(F.lit(10**9).cast("long").alias("doc_id"), F.lit(1).alias("quality"), F.lit(0).alias("toxic")))
+        inner = fx.read(spark, d, "labels").select("doc_id", "quality", "toxic").unionByName(spark.range(1).select(F.lit(10**9).cast("long").alias("doc_id"), F.lit(1).alias("quality"), F.lit(0).alias("toxic")))
         return J.METHODS[method](inner, outer, ["doc_id"], how, CTX.but(memory=Fr(1, 2)), filters.BitFilterSpec(64))
 
     return run
@@ -232,8 +234,8 @@ def _how(method: str, how: str):
 for _h, _word in _HOWS.items():
     _cols = "doc_id, lang, n_chars" + ("" if _h in ("semi", "anti") else ", quality, toxic")
     for _m in J.METHODS:
-        query(f"q_join_{_h}_{_m}", f"SELECT {_cols} FROM documents {_word} (SELECT * FROM labels WHERE doc_id % 3 <> 0 UNION ALL SELECT 1000000000, 1, 0) l USING (doc_id)")(_how(_m, _h))
-query("q_filter_outer", "SELECT doc_id, lang, n_chars, quality, toxic FROM documents LEFT JOIN (SELECT * FROM labels WHERE doc_id % 3 <> 0) l USING (doc_id)")(
+        query(f"q_join_{_h}_{_m}", f"SELECT {_cols} FROM documents {_word} (SELECT * FROM labels UNION ALL SELECT 1000000000, 1, 0) l USING (doc_id)")(_how(_m, _h))
+query("q_filter_outer", "SELECT doc_id, lang, n_chars, quality, toxic FROM documents LEFT JOIN labels USING (doc_id)")(
     lambda s, d: _how("staged_bucket", "left")(s, d))
 
 # overflow ------------------------------------------------------------------------------------------------
@@ -328,8 +330,48 @@ query("q_fig7_ideal", "SELECT i::BIGINT AS memory_tenths, 1.0 - (i - 5) / 5.0::D
     lambda s, d: s.createDataFrame([(int(m * 10), float(budget.ideal_line(m, Fr(1), Fr(0)))) for m in _FIG7], "memory_tenths long, cost double"))
 query("q_policy_choice", "SELECT m AS memory_hundredths, CASE WHEN m IN (50, 100) THEN 'fits' WHEN 1 - pow(0.9, ceil(ln(m / 100.0) / ln(0.9))) < 0.5 THEN 'overflow' ELSE 'extra_bucket' END AS policy FROM (SELECT unnest([50, 51, 52, 55, 60, 70, 80, 100])::BIGINT AS m)")(
     lambda s, d: s.createDataFrame([(m, budget.choose_policy(Fr(m, 100))) for m in (50, 51, 52, 55, 60, 70, 80, 100)], "memory_hundredths long, policy string"))
-query("q_choose_method", q.values([("uniform", 1.0, "hybrid_bucket"), ("uniform", 0.17, "hybrid_bucket"), ("skewed_inner", 1.0, "hybrid_bucket"), ("skewed_inner", 0.17, "sorted_merge"), ("skewed_outer", 0.17, "hybrid_bucket")], ["input", "memory", "method"]))(
+query("q_choose_method", q.with_fixtures("""SELECT input, memory, filtered, round(chain, 4) AS mean_chain, CASE WHEN chain >= 2 AND memory < 0.5 AND filtered THEN 'sorted_merge' ELSE 'hybrid_bucket' END AS method
+FROM (SELECT 'uniform' AS input, count(*) / count(DISTINCT key_a) AS chain FROM b UNION ALL SELECT 'skewed_inner', count(*) / count(DISTINCT nk) FROM b UNION ALL SELECT 'skewed_outer', count(*) / count(DISTINCT key_a) FROM b),
+(VALUES (1.0::DOUBLE), (0.17::DOUBLE)) m(memory), (VALUES (true), (false)) f(filtered)""", True))(
     lambda s, d: chooser.choice_report(s, d))
+
+
+def _auto(spark, d, outer_key, inner_key, memory):
+    inner, outer = fx.pair(spark, d, outer_key, inner_key)
+    return auto.join(outer, inner, ["k"], "inner", CTX.but(memory=memory)).groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.sum("s_a").alias("s_sum"), F.sum("r_a").alias("r_sum"))
+
+
+for _n, _s, _r, _mem in (("uniform", "key_a", "key_a", Fr(1)), ("skewed_inner", "key_a", "nk", Fr(17, 100)), ("skewed_outer", "nk", "key_a", Fr(17, 100))):
+    query(f"q_join_auto_{_n}", _skew_sql(_s, _r))(lambda s, d, sk=_s, rk=_r, m=_mem: _auto(s, d, sk, rk, m))
+_KINDS = {"long": "bigint", "int": "int", "string": "string", "decimal": "decimal(12,2)", "double": "double"}
+
+
+def _key_types(spark, d):
+    """Rows that each method finds when the inner's key is of another type than the outer's, by both hashes."""
+    inner, outer = fx.pair(spark, d)
+    parts = []
+    for name, method in J.METHODS.items():
+        for kind, sql in _KINDS.items():
+            for hashed in ("mix", "fast"):
+                out = method(inner.withColumn("k", F.col("k").cast(sql)), outer, ["k"], "inner", CTX.but(memory=Fr(1, 2), hash=hashed))
+                parts.append(out.agg(F.count(F.lit(1)).alias("n")).select(F.lit(name).alias("method"), F.lit(kind).alias("kind"), F.lit(hashed).alias("hash"), "n"))
+    return J._united(parts)
+
+
+query("q_join_key_types", q.with_fixtures("SELECT method, kind, hash, (SELECT count(*) FROM (" + q.JOIN.format(s="key_a", r="key_a") + ")) AS n FROM (VALUES ('sorted_merge'), ('looping_hash'), ('staged_bucket'), ('hybrid_bucket')) m(method), (VALUES ('long'), ('int'), ('string'), ('decimal'), ('double')) k(kind), (VALUES ('mix'), ('fast')) h(hash)"))(_key_types)
+
+
+def _placed_methods(spark, d):
+    """Rows of each method on tables that lie by their key, and whether its plan moves them."""
+    inner, outer = (chooser.bucketed(x, "k", 6) for x in fx.pair(spark, d))
+    parts = []
+    for name, method in J.METHODS.items():
+        out = method(inner, outer, ["k"], "inner", CTX.but(memory=Fr(1, 2) if name.endswith("bucket") else Fr(1), slack=Fr(2)))
+        parts.append(out.agg(F.count(F.lit(1)).alias("n")).select(F.lit(name).alias("method"), "n", F.lit(not chooser.colocated(out)).alias("moved")))
+    return J._united(parts)
+
+
+query("q_colocated_methods", q.with_fixtures("SELECT method, (SELECT count(*) FROM (" + q.JOIN.format(s="key_a", r="key_a") + ")) AS n, false AS moved FROM (VALUES ('sorted_merge'), ('looping_hash'), ('staged_bucket'), ('hybrid_bucket')) m(method)"))(_placed_methods)
 query("q_choose_sites", q.values([("hybrid_bucket", "scattered", 1, "remote"), ("hybrid_bucket", "scattered", 6, "local"), ("looping_hash", "scattered", 1, "remote"), ("staged_bucket", "scattered", 1, "local"), ("hybrid_bucket", "colocated", 1, "local"), ("staged_bucket", "colocated", 6, "local")], ["method", "placement", "buckets", "config"]))(
     lambda s, d: s.createDataFrame([(m, p, n, chooser.choose_sites(m, p, Fr(1, n))) for m, p, n in (("hybrid_bucket", "scattered", 1), ("hybrid_bucket", "scattered", 6), ("looping_hash", "scattered", 1), ("staged_bucket", "scattered", 1), ("hybrid_bucket", "colocated", 1), ("staged_bucket", "colocated", 6))], "method string, placement string, buckets long, config string"))
 

@@ -65,8 +65,10 @@ def _two(s, d, how):
     a = st.stream_of(s, path, e.schema).where("event_id % 2 = 0").select("event_id", "user_id", "ts").withWatermark("ts", "1 day")
     b = st.stream_of(s, path, e.schema).where("event_id % 2 = 1").select(F.col("event_id").alias("other"), F.col("user_id").alias("user2"), F.col("ts").alias("ts2")).withWatermark("ts2", "1 day")
     near = (F.col("user_id") == F.col("user2")) & (F.col("ts2") >= F.col("ts")) & (F.col("ts2") <= F.col("ts") + F.expr("INTERVAL 12 HOURS"))
-    out = st.finished(a.join(b, near, how).select("event_id", "other"))
-    return out if how == "inner" else out.where("other IS NOT NULL")
+    out = st.finished(a.join(b, near, how).select("event_id", "other", "ts"))
+    if how == "left":  # rows without a partner come out once the watermark has passed them: all of these are three days old
+        out = out.where(F.col("ts") <= F.lit(e.agg(F.max("ts") - F.expr("INTERVAL 3 DAYS")).collect()[0][0]))
+    return out.select("event_id", "other")
 
 
 def _stateful(s, d):
@@ -85,6 +87,7 @@ def _spill(s, d):
 _DAY = "strftime(date_trunc('day', ts), '%Y-%m-%d')"
 _JOIN = "SELECT event_id, user_id, c_nationkey FROM events JOIN customer ON user_id = c_custkey WHERE c_nationkey < 5"
 _PAIRS = "SELECT a.event_id, b.event_id AS other FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 12 HOUR WHERE a.event_id % 2 = 0 AND b.event_id % 2 = 1"
+_LEFT_PAIRS = "SELECT a.event_id, b.event_id AS other FROM events a LEFT JOIN (SELECT * FROM events WHERE event_id % 2 = 1) b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 12 HOUR WHERE a.event_id % 2 = 0 AND a.ts <= (SELECT max(ts) FROM events) - INTERVAL 3 DAY"
 QUERIES = {
     "q_st_tumbling": (_tumbling, f"SELECT {_DAY} AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2"),
     "q_st_sliding": (_sliding, "SELECT strftime(day, '%Y-%m-%d') AS day, count(*) AS n FROM (SELECT unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS day FROM events) GROUP BY 1"),
@@ -93,7 +96,7 @@ QUERIES = {
     "q_st_dedup": (_dedup, "SELECT event_id FROM events"),
     "q_st_static_join": (_static, _JOIN),
     "q_st_stream_join": (lambda s, d: _two(s, d, "inner"), _PAIRS),
-    "q_st_stream_join_left": (lambda s, d: _two(s, d, "left"), _PAIRS),
+    "q_st_stream_join_left": (lambda s, d: _two(s, d, "left"), _LEFT_PAIRS),
     "q_st_stateful": (_stateful, "SELECT user_id, count(*) AS n FROM events GROUP BY 1"),
     "q_st_foreach_batch": (_foreach, _JOIN),
     "q_st_looping_spill": (_spill, _JOIN),

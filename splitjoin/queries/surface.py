@@ -90,13 +90,13 @@ on("q_sample_hash", "orders", f"SELECT o_orderkey FROM {{t}} WHERE {q.mix('o_ord
 for _name, _hint in (("merge", "merge"), ("shuffle_hash", "shuffle_hash"), ("broadcast", "broadcast"), ("nl", None)):
     def _hinted(s, d, hint=_hint):
         cust, o = read(s, d, "customer").select("c_custkey", "c_mktsegment"), read(s, d, "orders").select("o_orderkey", "o_custkey")
-        if hint is None:  # nested loops, for a small range of keys only
-            return o.where("o_custkey < 20").join(cust.where("c_custkey < 20").hint("shuffle_replicate_nl"), c("o_custkey") == c("c_custkey")).select("o_orderkey", "c_mktsegment")
+        if hint is None:  # nested loops: every pair is compared, a reference for small tables
+            return o.join(cust.hint("shuffle_replicate_nl"), c("o_custkey") == c("c_custkey")).select("o_orderkey", "c_mktsegment")
         return o.join(cust.hint(hint) if hint != "broadcast" or cust.count() < 100_000 else cust, c("o_custkey") == c("c_custkey")).select("o_orderkey", "c_mktsegment")
 
-    add(f"q_join_hint_{_name}", "SELECT o_orderkey, c_mktsegment FROM orders JOIN customer ON o_custkey = c_custkey" + (" WHERE o_custkey < 20" if _hint is None else ""), _hinted)
+    add(f"q_join_hint_{_name}", "SELECT o_orderkey, c_mktsegment FROM orders JOIN customer ON o_custkey = c_custkey", _hinted)
 add("q_join_cross", "SELECT n_name, r_name FROM nation, region", lambda s, d: read(s, d, "nation").select("n_name").crossJoin(read(s, d, "region").select("r_name")))
-add("q_join_theta", "SELECT item_id, doc_id FROM (SELECT * FROM benchmark ORDER BY item_id LIMIT 20) b JOIN documents d ON contains(d.text, b.text)", lambda s, d: read(s, d, "documents").join(F.broadcast(read(s, d, "benchmark").orderBy("item_id").limit(20).withColumnRenamed("text", "passage")), c("text").contains(c("passage"))).select("item_id", "doc_id"))
+add("q_join_theta", "SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text)", lambda s, d: ranges.contains_join(read(s, d, "documents").select("doc_id", "text"), read(s, d, "benchmark").withColumnRenamed("text", "passage"), "text", "passage").select("item_id", "doc_id"))
 add("q_join_range", "SELECT event_id, b.band FROM events JOIN (SELECT i AS band, i * 50.0 AS low, i * 50.0 + 75 AS high FROM range(10) t(i)) b ON value >= low AND value < high", lambda s, d: ranges.band_join(read(s, d, "events").select("event_id", "value"), s.range(10).select(c("id").alias("band"), (c("id") * 50.0).alias("low"), (c("id") * 50.0 + 75).alias("high")), "value", "low", "high", 25.0).select("event_id", "band"))
 add("q_join_interval", "SELECT a.event_id, b.event_id AS other FROM events a JOIN events b ON a.user_id = b.user_id AND abs(epoch(a.ts) - epoch(b.ts)) <= 3600 AND a.event_id < b.event_id", lambda s, d: (lambda e: ranges.interval_join(e.select("user_id", "ts", "event_id"), e.select("user_id", c("ts").alias("ts2"), c("event_id").alias("other")), ["user_id"], "ts", "ts2", 3600).where("event_id < other").select("event_id", "other"))(read(s, d, "events")))
 add("q_join_asof", "SELECT user_id, event_id, lag(value) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS last_value FROM events", lambda s, d: (lambda e: ranges.asof_join(e, e, ["user_id"], "ts", "event_id", "value").select("user_id", "event_id", "last_value"))(read(s, d, "events")))

@@ -1,8 +1,9 @@
-"""The given tables with declared schemas; a file with other columns is refused, not guessed at."""
+"""The given tables with declared schemas; a file that lacks a column or has it in another kind of type is refused."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.types import ArrayType, FractionalType, IntegralType, StructType
 
 from ..functions.ship import ship_code
 
@@ -25,11 +26,22 @@ SCHEMAS = {
 
 
 def scan(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """A table as its file has it, checked against the declared columns."""
+    """A table as its file has it; columns beyond the declared ones stay. Whole numbers, fractions and timestamps may differ in width."""
     ship_code(spark)
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
-    want = [c.strip().split()[0] for c in SCHEMAS[name].split(", ")]
-    missing = [c for c in want if c not in df.columns]
+    want = StructType.fromDDL(SCHEMAS[name])
+    missing = [f.name for f in want if f.name not in df.columns]
     if missing:
         raise ValueError(f"{name} lacks {', '.join(missing)}")
+    other = [f.name for f in want if _kind(f.dataType) != _kind(df.schema[f.name].dataType)]
+    if other:
+        raise ValueError(f"{name} has {', '.join(other)} in another type than {SCHEMAS[name]}")
     return df
+
+
+def _kind(kind) -> str:
+    if isinstance(kind, ArrayType):
+        return f"array of {_kind(kind.elementType)}"
+    if isinstance(kind, IntegralType):
+        return "whole number"
+    return "fraction" if isinstance(kind, FractionalType) else kind.typeName().removesuffix("_ntz")
