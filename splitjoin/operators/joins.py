@@ -186,8 +186,8 @@ def looping_hash(
 ) -> DataFrame:
     """Build what fits at each joining site, spill the rest by a cutoff on the hash, repeat on the spill.
 
-    Each pass collects one row a site (arrived, kept, cutoff); both spills are written, a site's on the disk that
-    ``ctx.spill_mode`` names, so a pass starts from files. Without ``reseed`` a pass hashes as the one before, and
+    Each pass collects one row a site (arrived, kept, cutoff); both spills are written, placed as ``ctx.spill_mode``
+    says, so a pass starts from files. Without ``reseed`` a pass hashes as the one before, and
     only that site's leftovers go on. A pass that keeps nothing (one key larger than a site) ends the loop: the
     rest is merged. A filter of scope ``join`` is built and tested once, else each pass has its own.
     """
@@ -233,7 +233,9 @@ def looping_hash(
 
 
 def _spilled(df: DataFrame, name: str, ctx: JoinContext, on: list[str]) -> DataFrame:
-    """A spill, in a folder for each disk that holds some of it."""
+    """A spill; where placement is asked for, in a folder for each disk that holds some of it."""
+    if ctx.spill_mode is None:
+        return spill(df, name)
     disk = f"{_OWN}disk"
     h = key_hash(df.schema, on, PASS_SEEDS[1], ctx.hash)
     return spill(df.withColumn(disk, spill_disk(SITE, ctx.disks, ctx.spill_mode, h)), name, [disk]).drop(disk)

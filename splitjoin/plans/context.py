@@ -27,8 +27,8 @@ class JoinContext:
     seed: int = 7
     schedule: str = "single_plan"
     max_passes: int = 32
-    #: Where a site's spill lies: on one disk, or spread over all.
-    spill_mode: str = "site"
+    #: Where a site's spill lies: ``site`` on one disk, ``spread`` over all, or where the file system puts it.
+    spill_mode: str | None = None
     #: The largest side that may be broadcast.
     broadcast_bytes: int = 64 << 20
 
@@ -37,7 +37,7 @@ class JoinContext:
             raise ValueError(f"no configuration named {self.config!r}")
         if self.schedule not in ("single_plan", "serial"):
             raise ValueError(f"no schedule named {self.schedule!r}")
-        if self.spill_mode not in ("site", "spread"):
+        if self.spill_mode not in (None, "site", "spread"):
             raise ValueError(f"no place for spills named {self.spill_mode!r}")
         if self.disks < 1 or self.join_sites < 1 or self.memory <= 0:
             raise ValueError("sites and memory must be positive")

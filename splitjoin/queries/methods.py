@@ -129,6 +129,7 @@ for _name, _method, _options in (
     ("q_merge_range_cut", "sorted_merge", {"range_cut": True}),
     ("q_sorted_merge_filtered", "sorted_merge", {"bits": _FORM}),
     ("q_looping_filter_scope_join", "looping_hash", {"ctx": CTX.but(memory=Fr(1, 2)), "bits": filters.BitFilterSpec(0, "join")}),
+    ("q_looping_site_spill", "looping_hash", {"ctx": CTX.but(memory=Fr(1, 2), spill_mode="site")}),
     ("q_looping_spread_spill", "looping_hash", {"ctx": CTX.but(memory=Fr(1, 2), spill_mode="spread")}),
     ("q_staged_filter_scope_join", "staged_bucket", {"ctx": CTX.but(memory=Fr(1, 3)), "bits": filters.BitFilterSpec(0, "join")}),
     ("q_staged_tuned", "staged_bucket", {"ctx": CTX.but(memory=Fr(1, 3)), "tune": 4}),
