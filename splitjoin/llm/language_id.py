@@ -25,7 +25,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType
 
-from .common import added, held, ship_code
+from .common import added, held, let_go, ship_code
+from .grouped import slices
 
 SEGMENT = 40
 DOCS_PER_LANG = 256
@@ -236,7 +237,8 @@ def train(docs: DataFrame, usable, id_col: str = "doc_id", **fit) -> ByteGru | N
     rows = docs.join(picks, (F.col(id_col) == F.col("pick")) & (F.col("lang") == F.col("as_lang"))).select("lang", "text", id_col)
 
     def cut(batches):
-        for batch in batches:
+        let_go()
+        for batch in slices(batches, 1):
             langs, parts = [], []
             for lang, text, key in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 segs = segments_of((text or "").encode())
@@ -266,7 +268,7 @@ def label_languages(docs: DataFrame, net: ByteGru | None, keep: list[str], prefi
 
     def run(batches):
         labeller = labeller_of(net) if net else None
-        for batch in batches:
+        for batch in slices(batches, -1):
             texts = batch.column(batch.num_columns - 1).cast(pa.large_binary()).to_pylist()
             preds, scores = ["und"] * len(texts), [0.0] * len(texts)
             readable = [i for i, t in enumerate(texts) if labeller and t and _LETTER.search(t.decode("utf-8", "replace"))]

@@ -25,7 +25,6 @@ from __future__ import annotations
 import hashlib
 import re
 from array import array
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -33,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StringType
 
-from .common import added, let_go, ship_code
+from .common import added, held, ship_code
 from .grouped import slices
 
 MARK = "▁"
@@ -248,9 +247,9 @@ class Codec:
         return text[1:] if text[:1] == " " else text
 
 
-@lru_cache(maxsize=2)
 def codec(path: str) -> Codec:
-    return Codec(path)
+    """The worker's codec: it stays from task to task, and goes when another operator needs the room."""
+    return held("codec", path, lambda: Codec(path))
 
 
 def encode_texts(docs: DataFrame, path: str, keep: list[str], name: str = "ids") -> DataFrame:
@@ -259,7 +258,6 @@ def encode_texts(docs: DataFrame, path: str, keep: list[str], name: str = "ids")
     schema = added(docs, keep, **{name: ArrayType(IntegerType())})
 
     def run(batches):
-        let_go()
         encode = codec(path).encode
         for batch in slices(batches, -1):
             blobs = [encode(t.as_py()) for t in batch.column(batch.num_columns - 1)]
@@ -292,7 +290,6 @@ def encoding_report(docs: DataFrame, path: str, id_col: str = "doc_id") -> DataF
     schema = added(docs, [id_col], n_bytes=LongType(), n_tokens=LongType(), ids_sha256=StringType(), round_trip=BooleanType())
 
     def run(batches):
-        let_go()
         c = codec(path)
         for batch in slices(batches, 1):
             rows = []

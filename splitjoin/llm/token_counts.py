@@ -17,13 +17,12 @@ from __future__ import annotations
 
 import json
 import re
-from functools import lru_cache
 
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import let_go, ship_code
+from .common import held, ship_code
 from .grouped import slices
 
 #: Distinct chunks that a worker remembers; others are cut and merged again when they come back.
@@ -132,9 +131,9 @@ def _byte_letters() -> dict[str, int]:
     return {chr(b): b for b in printable} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
-@lru_cache(maxsize=4)
 def counter(path: str) -> ShortcutCounter:
-    return ShortcutCounter(path)
+    """The worker's counter: it stays from task to task, and goes when another operator needs the room."""
+    return held("counter", path, lambda: ShortcutCounter(path))
 
 
 def token_counts(docs: DataFrame, path: str, limit: int = 2048, id_col: str = "doc_id") -> DataFrame:
@@ -143,7 +142,6 @@ def token_counts(docs: DataFrame, path: str, limit: int = 2048, id_col: str = "d
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches):
-        let_go()
         count = counter(path).count
         for batch in slices(batches, 1):
             texts = batch.column(1).cast(pa.large_binary()).to_pylist()
