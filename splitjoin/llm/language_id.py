@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType
 
-from .common import added, held, let_go, ship_code
+from .common import added, held, let_go, ship_code, with_text
 from .grouped import slices
 
 SEGMENT = 40
@@ -265,11 +265,13 @@ def label_languages(docs: DataFrame, net: ByteGru | None, keep: list[str], prefi
     spark = docs.sparkSession
     ship_code(spark)
     schema = added(docs, keep, **{f"{prefix}lang_pred": StringType(), f"{prefix}score": DoubleType()})
+    rows, place = with_text(docs, keep)
+    kept = len(keep)
 
     def run(batches):
         labeller = labeller_of(net) if net else None
-        for batch in slices(batches, -1):
-            texts = batch.column(batch.num_columns - 1).cast(pa.large_binary()).to_pylist()
+        for batch in slices(batches, place):
+            texts = batch.column(place).cast(pa.large_binary()).to_pylist()
             preds, scores = ["und"] * len(texts), [0.0] * len(texts)
             readable = [i for i, t in enumerate(texts) if labeller and t and _LETTER.search(t.decode("utf-8", "replace"))]
             at = 0
@@ -283,7 +285,7 @@ def label_languages(docs: DataFrame, net: ByteGru | None, keep: list[str], prefi
                     best = int(row.argmax())
                     preds[i], scores[i] = labeller.net.labels[best], min(1.0, float(row[best]))
             yield pa.RecordBatch.from_arrays(
-                [*batch.columns[:-1], pa.array(preds, pa.string()), pa.array(scores, pa.float64())], names=schema.names
+                [*batch.columns[:kept], pa.array(preds, pa.string()), pa.array(scores, pa.float64())], names=schema.names
             )
 
-    return docs.select(*[F.col(c) for c in keep], F.col("text").alias("_read")).mapInArrow(run, schema)
+    return rows.mapInArrow(run, schema)

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StringType
 
-from .common import added, held, ship_code
+from .common import added, held, ship_code, with_text
 from .grouped import slices
 
 MARK = "▁"
@@ -256,16 +256,18 @@ def encode_texts(docs: DataFrame, path: str, keep: list[str], name: str = "ids")
     """The columns ``keep`` of ``docs`` and their texts' ids as a column ``name``."""
     ship_code(docs.sparkSession)
     schema = added(docs, keep, **{name: ArrayType(IntegerType())})
+    rows, place = with_text(docs, keep)
+    kept = len(keep)
 
     def run(batches):
         encode = codec(path).encode
-        for batch in slices(batches, -1):
-            blobs = [encode(t.as_py()) for t in batch.column(batch.num_columns - 1)]
+        for batch in slices(batches, place):
+            blobs = [encode(t.as_py()) for t in batch.column(place)]
             offsets = np.concatenate([[0], np.cumsum([len(b) // 4 for b in blobs])]).astype(np.int32)
             ids = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(blobs), np.int32)))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], ids], names=schema.names)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:kept], ids], names=schema.names)
 
-    return docs.select(*keep, F.col("text").alias("_text")).mapInArrow(run, schema)
+    return rows.mapInArrow(run, schema)
 
 
 def decode_ids(rows: DataFrame, path: str, keep: list[str]) -> DataFrame:

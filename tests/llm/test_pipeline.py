@@ -35,3 +35,32 @@ def test_empty_table(spark, empty):
 def test_every_operator_is_registered():
     assert sorted(int(k[2:].split("_")[0]) for k in queries.queries()) == list(range(1, 11))
     assert _tokenizer_assets.path(corpus_pipeline.PIECES)
+
+
+def test_a_memo_that_refers_to_itself_goes_at_once():
+    import gc
+    import weakref
+
+    from splitjoin.llm import common, sentencepieces
+
+    codec = sentencepieces.codec(_tokenizer_assets.path(corpus_pipeline.PIECES))
+    codec.encode("some words of a text")
+    ref = weakref.ref(codec)
+    del codec
+    gc.disable()
+    try:
+        common.held("labeller", b"", list)
+        assert ref() is None
+    finally:
+        gc.enable()
+        common.let_go()
+
+
+def test_texts_go_to_workers_once(odd):
+    from splitjoin.llm import language_id, sentencepieces
+
+    for out in (language_id.label_languages(odd, None, odd.columns, "_"), sentencepieces.encode_texts(odd, _tokenizer_assets.path(corpus_pipeline.PIECES), odd.columns)):
+        assert out._jdf.queryExecution().analyzed().children().head().output().size() == len(odd.columns)
+        assert sorted(map(str, (r.text for r in out.collect()))) == sorted(map(str, (r.text for r in odd.collect())))
+    lang = language_id.label_languages(odd.select("lang", "text", "doc_id"), None, ["doc_id", "lang"])
+    assert lang.columns == ["doc_id", "lang", "lang_pred", "score"]
